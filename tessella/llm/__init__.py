@@ -1,0 +1,11 @@
+"""Operators for preparing training text. Nothing else in the library imports this subpackage.
+
+Functions that run in Python workers travel by value, so executors need not have
+the repository on their path.
+"""
+
+import sys
+
+from pyspark import cloudpickle
+
+cloudpickle.register_pickle_by_value(sys.modules[__name__])
