@@ -67,23 +67,51 @@ def lines(docs: DataFrame) -> DataFrame:
     return rows.where(F.length(F.btrim("line", F.lit(" \t\r\x0b\x0c"))) > 0).withColumns({"h1": h1, "h2": h2})
 
 
-def edit_distance(edits: int) -> Column:
-    """Edit distance of two strings of nearly equal length, or more than `edits` if it is more.
+def edit_distance(a: Column, b: Column, edits: int) -> Column:
+    """Edit distance of two strings whose lengths differ by `edits` at most, or more than `edits` if it is more.
 
-    Over the columns `p` and `q`, the characters of the longer and of the other string. The
-    band of the dynamic program around the diagonal, 2 * edits + 1 cells wide, moves down by
+    Halves, quarters and so on that the strings have in common at their ends are taken off.
+    Every step binds its values in a one-element array, so that each is made once.
+    """
+    longer = F.length(a) >= F.length(b)
+    held = F.array(F.struct(F.when(longer, a).otherwise(b).alias("p"), F.when(longer, b).otherwise(a).alias("q")))
+
+    def off(share: int, front: bool):
+        def cut(h: Column) -> Column:
+            n = F.floor(F.length(h["q"]) / share).cast("int")
+            part = F.left if front else F.right
+            rest = (lambda x: F.substring(x, n + 1, F.length(x))) if front else (lambda x: F.left(x, F.length(x) - n))
+            same = part(h["p"], n) == part(h["q"], n)
+            return F.struct(*[F.when(same, rest(h[x])).otherwise(h[x]).alias(x) for x in "pq"])
+
+        return cut
+
+    for share in (2, 2, 2, 2, 3, 4):
+        for front in (True, False):
+            held = F.transform(held, off(share, front))
+    # an equal tail changes no distance and leaves no string shorter than the band
+    cells = F.transform(held, lambda h: F.struct(*[F.split(F.concat(h[x], F.lit(" " * (edits + 1))), "").alias(x) for x in "pq"]))
+    # with one edit, each pair of cuts leaves at most half: strings of which more is left differ by more
+    most = F.greatest(F.length(a), F.length(b)) / 16 + 8 + edits if edits == 1 else F.lit(1 << 31)
+    return F.get(F.transform(cells, lambda h: F.when(F.size(h["p"]) > most, edits + 1).otherwise(_banded(h["p"], h["q"], edits))), 0)
+
+
+def _banded(p: Column, q: Column, edits: int) -> Column:
+    """The same over the characters of the longer and of the other string.
+
+    The band of the dynamic program around the diagonal, 2 * edits + 1 cells wide, moves down by
     one cell a step; its vertical differences are the bits of a number.
     """
     width = 2 * edits + 1
     full, top, second = (1 << width) - 1, 1 << (width - 1), 1 << (width - 2)
-    n, m = F.size("p"), F.size("q")
+    n, m = F.size(p), F.size(q)
     inverse = lambda x: F.lit(full).bitwiseXOR(x.bitwiseAND(F.lit(full)))
 
     def step(acc: Column, i: Column) -> Column:
         x = F.lit(0)
         for k in range(width):
             spot = i + (k - edits)
-            x = x.bitwiseOR(F.when((spot >= 0) & (spot < n) & F.get("p", spot).eqNullSafe(F.get("q", i)), 1 << k).otherwise(0))
+            x = x.bitwiseOR(F.when((spot >= 0) & (spot < n) & F.get(p, spot).eqNullSafe(F.get(q, i)), 1 << k).otherwise(0))
         vp, vn = acc["vp"], acc["vn"]
         d0 = (x.bitwiseAND(vp) + vp).bitwiseXOR(vp).bitwiseOR(x).bitwiseOR(vn).bitwiseAND(F.lit(full))
         hp, hn = vn.bitwiseOR(inverse(d0.bitwiseOR(vp))), d0.bitwiseAND(vp)
@@ -102,11 +130,9 @@ def _verified(pairs: DataFrame, texts: DataFrame, edits: int) -> DataFrame:
     """The pairs (u, v) whose texts are within the edits: the first places of the two."""
     held = pairs.join(texts.select(F.col("h1").alias("u"), F.struct("doc", "at", "line", "h2").alias("a")), "u").join(texts.select(F.col("h1").alias("v"), F.struct("doc", "at", "line", "h2").alias("b")), "v")
     near = held.where("a.line <> b.line").where(F.abs(F.length("a.line") - F.length("b.line")) <= edits)
-    longer = F.length("a.line") >= F.length("b.line")
-    cut = near.select("u", "v", "a", "b", F.split(F.when(longer, F.col("a.line")).otherwise(F.col("b.line")), "").alias("p"), F.split(F.when(longer, F.col("b.line")).otherwise(F.col("a.line")), "").alias("q"))
     first = F.struct("a.doc", "a.at") < F.struct("b.doc", "b.at")
     later = F.when(first, F.struct(F.col("v").alias("h1"), F.col("b.h2").alias("h2"))).otherwise(F.struct(F.col("u").alias("h1"), F.col("a.h2").alias("h2")))
-    return cut.where(edit_distance(edits) <= edits).select(later.alias("x")).select("x.*")
+    return near.where(edit_distance(F.col("a.line"), F.col("b.line"), edits) <= edits).select(later.alias("x")).select("x.*")
 
 
 def distinct_lines(docs: DataFrame, edits: int = EDITS, least: int = LEAST) -> DataFrame:
