@@ -17,6 +17,7 @@ import hashlib
 import json
 import re
 from collections.abc import Iterable, Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -26,7 +27,9 @@ from pyspark.sql import DataFrame
 from .common import byte_texts, slices, worker_cache
 
 #: Entries that a worker's caches hold before they are emptied.
-CACHE = 600_000
+CACHE = 1_200_000
+#: Marks that end a word: after letters they are a pre-token of their own.
+ENDS = (".", ",")
 #: The pattern of byte-level BPE, a fixed value.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
@@ -172,11 +175,16 @@ class Codec:
         find, words, cut = self.pattern.findall, self.words, {}
         for store, units, lead in ((self.after, fresh_after, " "), (self.first, fresh_first, "")):
             for u in units:
-                cut[lead, u] = find(lead + u)
+                if u.isalpha():
+                    cut[lead, u] = [lead + u]
+                elif u[-1:] in ENDS and u[:-1].isalpha():
+                    cut[lead, u] = [lead + u[:-1], u[-1]]
+                else:
+                    cut[lead, u] = find(lead + u)
         new = list({w for ws in cut.values() for w in ws} - words.keys())
         words.update(zip(new, map(tuple, self.vocabulary.encode_words([w.encode() for w in new])), strict=True))
         for (lead, u), ws in cut.items():
-            (self.after if lead else self.first)[u] = words[ws[0]] if len(ws) == 1 else tuple(t for w in ws for t in words[w])
+            (self.after if lead else self.first)[u] = words[ws[0]] if len(ws) == 1 else tuple(chain.from_iterable(map(words.__getitem__, ws)))
 
     def encode_batch(self, texts: list[str]) -> list[list[int]]:
         parts = [self.pieces(t) for t in texts]
@@ -194,8 +202,7 @@ class Codec:
                 k += 1
                 if u:
                     ids.extend(self.first[u[0]])
-                    for x in map(self.after.__getitem__, u[1:]):
-                        ids += x
+                    ids.extend(chain.from_iterable(map(self.after.__getitem__, u[1:])))
             out.append(ids)
         return out
 
