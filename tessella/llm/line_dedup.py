@@ -9,8 +9,7 @@ Every distinct line of L characters is cut into edits + 1 even segments and inde
 (L, segment, its text). A line probes the indexes of its own and of shorter
 lengths with the substrings that a multi-match argument leaves. What meets is
 verified with a banded bit-parallel edit distance. With one edit, buckets of more
-than `cap` lines are not paired: their lines meet in the texts that are left when one
-character is deleted.
+than `cap` lines are not paired but cut further, until what the lines differ in is short.
 
 Lines without a visible character stay and are never compared. A null text has no
 lines and stays null. Rows with equal id and text count as one document; rows
@@ -148,25 +147,63 @@ def distinct_lines(docs: DataFrame, edits: int = EDITS, least: int = LEAST) -> D
     return every.select("h1", "h2", "n", F.floor(F.col("place") / shift).cast("long").alias("doc"), (F.col("place") % shift).cast("long").alias("at"), F.array_compact(F.array(*named)).alias("keys"))
 
 
+def _listed(met: DataFrame) -> DataFrame:
+    """All pairs u, v of the members h1 of each key."""
+    lists = met.groupBy("key").agg(F.collect_list("h1").alias("p"))
+    return lists.select(F.posexplode("p").alias("i", "u"), "p").select("u", F.explode(F.slice("p", F.col("i") + 2, F.size("p"))).alias("v"))
+
+
+def _crowded(lines: DataFrame, cap: int, levels: int = 8) -> DataFrame:
+    """Candidate pairs u, v that hold all pairs within one edit among crowded lines.
+
+    One edit leaves a half of a line as it is, then a half of the other half, and so on: each
+    level keys the lines by all that they have in common so far, and only what is still
+    crowded goes to the next. At last the short piece that is left is keyed by its
+    variants without one character.
+    """
+    rows = lines.select("h1", F.lit(0).cast("long").alias("key"), F.col("line").alias("piece"))
+    out = lines.select(F.col("h1").alias("u"), F.col("h1").alias("v")).where("false")
+    for level in range(levels + 1):
+        size = F.length("piece")
+        cells = []
+        for less in (0, 1):
+            n = size - less
+            s = F.floor(n / 2).cast("int")
+            r = (n - s).cast("int")
+            for i, common, rest in ((0, F.left("piece", s), F.substring("piece", s + 1, size)), (1, F.right("piece", r), F.left("piece", size - r))):
+                cells.append(F.when(n >= 0, F.struct(F.xxhash64("key", n, F.lit(i), common).alias("key"), rest.alias("piece"))))
+        if level == levels:
+            drop = F.transform(F.sequence(F.lit(0), size), lambda i: F.struct(F.xxhash64("key", F.concat(F.substring("piece", F.lit(1), i), F.substring("piece", i + 2, F.length("piece")))).alias("key"), F.lit("").alias("piece")))
+            cells = [F.explode(drop)]
+        else:
+            cells = [F.explode(F.array_compact(F.array(*cells)))]
+        keyed = materialise(rows.select("h1", cells[0].alias("c")).select("h1", "c.*").distinct())
+        sizes = keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("h1").alias("u"), F.max("h1").alias("v")).where("u <> v").select("key", "n")
+        met = materialise(keyed.join(sizes, "key"))
+        last = level == levels
+        out = out.union(_listed(met if last else met.where(F.col("n") <= cap)))
+        rows = met.where(F.col("n") > cap).select("h1", "key", "piece")
+        if last or rows.isEmpty():
+            break
+    return out.distinct()
+
+
 def near_lines(docs: DataFrame, known: DataFrame, edits: int = EDITS, cap: int = CAP) -> DataFrame:
     """h1, h2 of the distinct lines with an earlier line within the edits."""
     keyed = known.select("h1", F.explode("keys").alias("key"))
     shared = materialise(keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("h1").alias("u"), F.max("h1").alias("v")).where("u <> v"))
     met = materialise(keyed.join(shared.where("n > 2").select("key", "n"), "key").distinct())
     limit = cap if edits == 1 else 1 << 30
-    lists = met.where(F.col("n") <= limit).groupBy("key").agg(F.collect_list("h1").alias("p"))
-    some = lists.select(F.posexplode("p").alias("i", "u"), "p").select("u", F.explode(F.slice("p", F.col("i") + 2, F.size("p"))).alias("v"))
+    some = _listed(met.where(F.col("n") <= limit))
     few = shared.where("n = 2").select("u", "v").unionByName(some).select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
     crowd = met.where(F.col("n") > limit).select("h1").distinct()
     wanted = few.select(F.col("u").alias("h1")).union(few.select("v")).union(crowd).distinct()
     spots = materialise(known.join(wanted, "h1", "left_semi").select("h1", "h2", "doc", "at"))
     where = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(2**63 - 1)).alias("doc"), "text")
-    found = where.join(spots, "doc").select("h1", "h2", "doc", "at", F.get(F.split("text", "\n"), F.col("at").cast("int")).alias("line"))
+    # a merge join at every size: what it moves is in proportion to the input
+    found = where.join(spots.hint("merge"), "doc").select("h1", "h2", "doc", "at", F.get(F.split("text", "\n"), F.col("at").cast("int")).alias("line"))
     texts = materialise(found.where((F.xxhash64("line") == F.col("h1")) & (F.xxhash64(F.lit(1), "line") == F.col("h2"))))
-    rest = F.transform(F.sequence(F.lit(0), F.length("line")), lambda i: F.xxhash64(F.concat(F.substring("line", F.lit(1), i), F.substring("line", i + 2, F.length("line")))))
-    left = texts.join(crowd, "h1", "left_semi").select("h1", F.explode(F.array_distinct(rest)).alias("key")).distinct()
-    lists = left.groupBy("key").agg(F.collect_list("h1").alias("p")).where(F.size("p") > 1)
-    more = lists.select(F.posexplode("p").alias("i", "u"), "p").select("u", F.explode(F.slice("p", F.col("i") + 2, F.size("p"))).alias("v"))
+    more = _crowded(texts.join(crowd, "h1", "left_semi"), cap)
     return _verified(few.union(more).distinct(), texts, edits).distinct()
 
 
