@@ -1,0 +1 @@
+"""Positional aggregation of large arrays on Spark."""
