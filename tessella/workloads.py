@@ -1,0 +1,314 @@
+"""Every method, baseline, measure and workload as a query over the given tables, with its SQL where there is any."""
+
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from . import oracles as O
+from . import views as V
+from .functions.aggs import AVG, COUNT, DISTINCT, FIVE, MAX, MEDIAN, MIN, SUM
+from .model import Slab
+from .operators import chunked, kmeans, rings
+from .operators.grid import grid_agg, grid_udaf, pairwise_difference, placed, trimmed_mean, two_phase
+from .operators.sliding import moving_average, sliding_agg, sliding_weighted
+from .plans import cost, measures, partition
+
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
+SQL: dict[str, str] = {}
+TWO = (COUNT, SUM)
+TILE = (10, 20)
+
+
+def add(name: str, query: Query, sql: str | None = None) -> None:
+    QUERIES[name] = query
+    if sql is not None:
+        SQL[name] = sql
+
+
+def _grids() -> None:
+    for name, view, size in (
+        ("grid_all_orders2d", "orders2d", TILE), ("grid_part1d", "part1d", (64,)), ("grid_cust1d", "cust1d", (37,)), ("grid_orders3d", "orders3d", (4, 10, 7)), ("grid_hist_ship2d", "ship2d", (30, 10)),
+        ("grid_lines2d", "lines2d", (50, 3)), ("grid_ev2d", "ev2d", (24, 10)), ("grid_conv2d", "conv2d", (10, 2)), ("grid_pages1d", "pages1d", (16,)), ("grid_embed2d", "embed2d", (50, 16)), ("w2_missing_docs", "docs1d_masked", (40,)),
+    ):
+        add(name, lambda s, d, v=view, z=size: grid_agg(getattr(V, v)(s, d), z, FIVE), O.grid(view, size))
+    o = V.orders2d
+    add("grid_sum_orders2d", lambda s, d: grid_agg(o(s, d), TILE, TWO, bounds=True), O.grid("orders2d", TILE, O.SIMPLE, bounds=True))
+    add("grid_edge_clip", lambda s, d: grid_agg(o(s, d), (7, 13), TWO, bounds=True), O.grid("orders2d", (7, 13), O.SIMPLE, bounds=True))
+    add("grid_edge_drop", lambda s, d: grid_agg(o(s, d), (7, 13), TWO, edge="drop"), O.grid("orders2d", (7, 13), O.SIMPLE, edge="drop"))
+    for share in (0.125, 0.25, 0.5, 1.0):
+        for size in ((2, 5), (5, 10), (10, 20)):
+            name = f"w4_grid_{size[0] * size[1]}_{str(share).replace('.', '_')}"
+            add(name, lambda s, d, h=share, z=size: (lambda v: grid_agg(v, z, FIVE, slab=v.slab.head(h)))(o(s, d)), O.grid("orders2d", size, head=share))
+    add("grid_slab_orders2d", lambda s, d: grid_agg(o(s, d), (5, 5), TWO, slab=Slab((3, 11), (12, 77))), "WITH cells AS (" + O.CELLS["orders2d"] + ") SELECT (x - 3) // 5 AS g0, (y - 11) // 5 AS g1, count(c) AS cnt, CAST(sum(c) AS BIGINT) AS total FROM cells WHERE x BETWEEN 3 AND 12 AND y BETWEEN 11 AND 77 GROUP BY ALL")
+    add("grid_filtered_orders2d", lambda s, d: grid_agg(o(s, d), TILE, FIVE, where=F.col("v") >= 250000), O.grid("orders2d", TILE, where="v >= 250000"))
+    add("w3_threshold", lambda s, d: grid_agg(o(s, d), (12, 10), FIVE, where=F.col("v") >= 250000), O.grid("orders2d", (12, 10), where="v >= 250000"))
+    add("grid_median", lambda s, d: grid_agg(o(s, d), TILE, (COUNT, MEDIAN)), O.grid("orders2d", TILE, ("cnt", "med")))
+    add("grid_distinct", lambda s, d: grid_agg(V.ev2d(s, d), (24, 10), (COUNT, DISTINCT), "n"), O.grid("ev2d", (24, 10), ("cnt", "distinct_values")).replace("(c)", "(n)").replace("DISTINCT c", "DISTINCT n"))
+    dev = F.round(F.stddev_samp("c") / 1e4, 4).alias("dev")
+    add("grid_stddev", lambda s, d: (lambda v: v.df.groupBy((F.col("x") - v.slab.lo[0]).cast("long").alias("g0")).agg(dev))(o(s, d)), O.cells("orders2d") + " SELECT x - lo0 AS g0, round(stddev_samp(c) / 1e4, 4) AS dev FROM cells, s GROUP BY 1")
+    add("grid_agg_filter", lambda s, d: o(s, d).df.groupBy((F.col("x") / 10).cast("long").alias("g0")).agg(F.count_if(F.col("v") > 200000).alias("n_high"), F.sum(F.when(F.col("y") < 50, F.col("c"))).alias("left_total")), "WITH cells AS (" + O.CELLS["orders2d"] + ") SELECT x // 10 AS g0, count(*) FILTER (WHERE v > 200000) AS n_high, CAST(sum(c) FILTER (WHERE y < 50) AS BIGINT) AS left_total FROM cells GROUP BY 1")
+    add("grid_having", lambda s, d: grid_agg(o(s, d), TILE, TWO).where("total > 5000000000"), O.grid("orders2d", TILE, O.SIMPLE, having=" HAVING sum(c) > 5000000000"))
+    add("grid_udaf_trimmed_mean", lambda s, d: grid_udaf(o(s, d), TILE, trimmed_mean, "trimmed"))
+    pairs = O.cells("orders2d") + ", b AS (SELECT (x - lo0) // 2 AS g0, (y - lo1) // 10 AS g1, c FROM cells, s), r AS (SELECT *, row_number() OVER (PARTITION BY g0, g1 ORDER BY c) AS i FROM b) SELECT a.g0, a.g1, CAST(sum(abs(a.c - b.c)) AS DOUBLE) AS spread FROM r a JOIN r b ON a.g0 = b.g0 AND a.g1 = b.g1 AND a.i < b.i GROUP BY ALL"
+    add("grid_pairwise_quadratic", lambda s, d: grid_udaf(o(s, d), (2, 10), pairwise_difference, "spread"), pairs)
+    add("value_grouping", lambda s, d: V.read(s, d, "orders").groupBy("o_orderpriority").agg(F.count("*").alias("n"), F.sum(V.cents("o_totalprice")).alias("total")), "SELECT o_orderpriority, count(*) AS n, CAST(sum(CAST(round(o_totalprice * 100) AS BIGINT)) AS BIGINT) AS total FROM orders GROUP BY 1")
+
+
+def _slides() -> None:
+    o = V.orders2d
+    for method in ("all_reuse", "naive", "data_reuse", "frame", "halo", "stitch"):
+        add(f"slide_{method}", lambda s, d, m=method: sliding_agg(o(s, d), 3, FIVE, method=m, chunk=25), O.slide("orders2d", (3, 3)))
+    three = (COUNT, SUM, AVG)
+    add("slide_prefix", lambda s, d: sliding_agg(o(s, d), 3, three, method="prefix"), O.slide("orders2d", (3, 3), ("cnt", "total", "mean")))
+    add("slide3x3_sum_orders2d", lambda s, d: sliding_agg(o(s, d), 3, TWO), O.slide("orders2d", (3, 3), O.SIMPLE))
+    add("slide_clip", lambda s, d: sliding_agg(o(s, d), 3, FIVE, edge="clip"), O.slide("orders2d", (3, 3), edge="clip"))
+    add("slide_stride2", lambda s, d: sliding_agg(o(s, d), (4, 3), FIVE, stride=2), O.slide("orders2d", (4, 3), stride=2))
+    add("slide_stride_dims", lambda s, d: sliding_agg(o(s, d), (4, 3), FIVE, stride=(3, 1)), O.slide("orders2d", (4, 3), stride=(3, 1)))
+    add("slide_stride_eq_size", lambda s, d: sliding_agg(o(s, d), (5, 10), FIVE, stride=(5, 10)), O.slide("orders2d", (5, 10), stride=(5, 10)))
+    add("slide_gap", lambda s, d: sliding_agg(o(s, d), (2, 3), FIVE, stride=(5, 7)), O.slide("orders2d", (2, 3), stride=(5, 7)))
+    add("slide_avg_part1d", lambda s, d: moving_average(V.part1d(s, d), 7, FIVE), O.slide("part1d", (7,), edge="clip"))
+    add("slide_avg_ev1d", lambda s, d: sliding_agg(V.ev1d(s, d), 24, FIVE, edge="valid"), O.slide("ev1d", (24,)))
+    add("slide_orders3d", lambda s, d: sliding_agg(V.orders3d(s, d), (2, 3, 4), FIVE, stride=(1, 2, 2)), O.slide("orders3d", (2, 3, 4), stride=(1, 2, 2)))
+    add("slide_median_naive", lambda s, d: sliding_agg(o(s, d), 3, (MEDIAN,), stride=3, method="naive"), O.slide("orders2d", (3, 3), ("med",), stride=3))
+    kernel = ((1, 2, 1), (2, 4, 2), (1, 2, 1))
+    weights = ", ".join(f"({i}, {j}, {w})" for i, r in enumerate(kernel) for j, w in enumerate(r))
+    add("slide_gauss3x3", lambda s, d: sliding_weighted(o(s, d), kernel), O.cells("orders2d", extra=f", k(i, j, w) AS (VALUES {weights})") + " SELECT x - i AS a0, y - j AS a1, CAST(sum(c * w) AS BIGINT) AS weighted, CAST(sum(w) AS BIGINT) AS weight, CAST(sum(c * w) AS BIGINT) / CAST(sum(w) AS BIGINT) AS smooth FROM cells, s, k WHERE x - i BETWEEN lo0 AND lo0 + n0 - 3 AND y - j BETWEEN lo1 AND lo1 + n1 - 3 GROUP BY ALL")
+    for g in (3, 5, 7):
+        for share in (0.125, 0.25, 0.5, 1.0):
+            for method in ("all_reuse", "halo", "stitch") if share == 1.0 else ("all_reuse",):
+                name = f"w5_slide_{g}_{str(share).replace('.', '_')}" + ("" if method == "all_reuse" else f"_{method}")
+                add(name, lambda s, d, g=g, h=share, m=method: (lambda v: sliding_agg(v, g, TWO, slab=v.slab.head(h), method=m, chunk=50))(o(s, d)), O.slide("orders2d", (g, g), O.SIMPLE, head=share))
+    for method in ("naive", "data_reuse", "all_reuse"):
+        add(f"w9_slide_{method}", lambda s, d, m=method: sliding_agg(V.embed2d(s, d), 5, TWO, method=m), O.slide("embed2d", (5, 5), O.SIMPLE))
+
+
+def _rings() -> None:
+    o, r = V.orders2d, (15, 10)
+    for method in ("all_reuse", "data_reuse", "naive"):
+        add(f"hier_{method}", lambda s, d, m=method: rings.hierarchical_agg(o(s, d), r, r, FIVE, method=m), O.nested("orders2d", r, r))
+        add(f"circ_{method}", lambda s, d, m=method: rings.circular_agg(o(s, d), r, r, FIVE, method=m), O.circular("orders2d", r, r))
+        big = dict(radius=(38, 26), step=(2, 1), max_levels=16)
+        add(f"w10_hier_{method}", lambda s, d, m=method: rings.hierarchical_agg(o(s, d), aggs=FIVE, method=m, **big), O.nested("orders2d", (38, 26), (2, 1), most=16))
+        add(f"w11_circ_{method}", lambda s, d, m=method: rings.circular_agg(o(s, d), aggs=FIVE, method=m, **big), O.circular("orders2d", (38, 26), (2, 1), most=16))
+    add("hier_sum_orders2d", lambda s, d: rings.hierarchical_agg(o(s, d), r, r, TWO), O.nested("orders2d", r, r, O.SIMPLE))
+    add("hier_minmax_embed2d", lambda s, d: rings.hierarchical_agg(V.embed2d(s, d), 4, 4, (MIN, MAX)), O.nested("embed2d", (4, 4), (4, 4), ("low", "high")))
+    add("hier_part1d", lambda s, d: rings.hierarchical_agg(V.part1d(s, d), 50, 50, FIVE), O.nested("part1d", (50,), (50,)))
+    add("circ_sum_orders2d", lambda s, d: rings.circular_agg(o(s, d), r, r, TWO), O.circular("orders2d", r, r, O.SIMPLE))
+    add("circ_table1_literal", lambda s, d: rings.circular_agg(o(s, d), r, r, TWO, include_core=False), O.circular("orders2d", r, r, O.SIMPLE, core=False))
+    add("circ_clip", lambda s, d: rings.circular_agg(o(s, d), (7, 9), (11, 6), FIVE, boundary="clip"), O.circular("orders2d", (7, 9), (11, 6), boundary="clip"))
+    add("circ_euclid_embed2d", lambda s, d: rings.circular_agg(V.embed2d(s, d), 3, 5, FIVE, metric="euclid"), O.circular("embed2d", (3, 3), (5, 5), metric="euclid"))
+    add("circ_orders3d", lambda s, d: rings.circular_agg(V.orders3d(s, d), (1, 4, 2), (1, 4, 2), FIVE), O.circular("orders3d", (1, 4, 2), (1, 4, 2)))
+    add("circ_by_difference", lambda s, d: rings.rings_by_difference(rings.hierarchical_agg(o(s, d), r, r, TWO)), O.circular("orders2d", r, r, O.SIMPLE))
+
+
+def _partitions() -> None:
+    o, n = V.orders2d, 4
+    ways = {"coarse": dict(strategy="coarse"), "rows": dict(strategy="coarse", cut="rows"), "fine": dict(strategy="fine"), "hybrid_coarse": dict(strategy="hybrid"), "hybrid_fine": dict(strategy="hybrid", leftover="fine")}
+    sql = {k: O.parts((12, 20), n, "hybrid" if k.startswith("hybrid") else k, "fine" if k.endswith("fine") else "coarse") for k in ways}
+    lab = lambda s, d, k, v=None: partition.label(v or o(s, d), (12, 20), n, **ways[k])
+    for k in ways:
+        add(f"part_{k}_map", lambda s, d, k=k: lab(s, d, k).groupBy("part", "g_ord").agg(F.count("*").alias("cells")), sql[k] + " SELECT part, g_ord, count(*) AS cells FROM p GROUP BY ALL")
+        add(f"grid_{k}", lambda s, d, k=k: two_phase(lab(s, d, k), ["g0", "g1"], FIVE), O.grid("orders2d", (12, 20)))
+        add(f"cut_tiles_{k}", lambda s, d, k=k: measures.cut_tiles(lab(s, d, k)), sql[k] + ", q AS (SELECT g_ord, count(DISTINCT part) AS p FROM p GROUP BY 1) SELECT count(*) FILTER (WHERE p > 1) AS cut_tiles, CAST(sum(p) AS BIGINT) AS partials, count(*) AS tiles FROM q")
+        add(f"contiguous_runs_{k}", lambda s, d, k=k: (lambda v: measures.contiguous_runs(v, lab(s, d, k, v)))(o(s, d)), sql[k] + ", q AS (SELECT part, o_orderkey - lag(o_orderkey) OVER (PARTITION BY part ORDER BY o_orderkey) AS gap FROM p) SELECT part, count(*) FILTER (WHERE gap IS NULL OR gap <> 1) AS runs FROM q GROUP BY 1")
+    add("two_phase_grid", lambda s, d: two_phase(placed(lab(s, d, "fine"), n), ["g0", "g1"], FIVE, reduce_on="one"), O.grid("orders2d", (12, 20)))
+    auto = lambda s, d, lvl="high": (lambda v: partition.label(v, (12, 20), n, "auto", separators=partition.auto(v, (12, 20), n, F.col("keep"), every=7)))(V.skewed(s, d, lvl))
+    add("grid_auto", lambda s, d: two_phase(auto(s, d).where("keep"), ["g0", "g1"], FIVE), O.grid("orders2d", (12, 20), where=O.keep("high")))
+    dens = O.parts((12, 20), n, "fine") + f", q AS (SELECT g_ord, count(*) AS n_samp, count(*) FILTER (WHERE {O.keep('high')}) AS n_pass FROM p WHERE o_orderkey % 7 = 0 GROUP BY 1)"
+    density = lambda s, d: partition.tile_density(V.skewed(s, d, "high"), (12, 20), F.col("keep"), 7)
+    add("sample_density", density, dens + " SELECT * FROM q")
+    costs = dens + ", m AS (SELECT max(tx * ty) AS m, max(n0 * n1) AS cells FROM p), z AS (SELECT sum(n_pass) / sum(n_samp) AS f FROM q), w AS (SELECT r.g_ord, CAST(round((coalesce(n_pass / n_samp, f, 1.0) * 1.0 + 12.2) * (cells / m) * 1000) AS BIGINT) AS cost_milli FROM (SELECT unnest(range((SELECT m FROM m))) AS g_ord) r LEFT JOIN q USING (g_ord), z, m)"
+    cost_of = lambda s, d: (lambda v: partition.tile_costs(v, (12, 20), partition.tile_density(v, (12, 20), F.col("keep"), 7)))(V.skewed(s, d, "high"))
+    add("tile_cost", cost_of, costs + " SELECT g_ord, cost_milli FROM w")
+    prefix = costs + f", y AS (SELECT *, sum(cost_milli) OVER (ORDER BY g_ord) - cost_milli AS pre, sum(cost_milli) OVER () AS t FROM w) SELECT g_ord, cost_milli, CAST(least({n - 1}, ((pre * 2 + cost_milli) * {n}) // (t * 2)) AS BIGINT) AS part FROM y"
+    add("split_greedy_prefix", lambda s, d: partition.split_greedy_rows(cost_of(s, d), n), prefix)
+    err = dens + f", e AS (SELECT g_ord, count(*) AS cells, count(*) FILTER (WHERE {O.keep('high')}) AS passing FROM p GROUP BY 1) SELECT g_ord, round(abs(n_pass / n_samp - passing / cells), 9) AS err FROM e JOIN q USING (g_ord)"
+    add("density_error", lambda s, d: (lambda v: partition.tile_density(v, (12, 20), F.col("keep"), 7).join(partition.label(v, (12, 20), n, "fine").groupBy("g_ord").agg(F.count("*").alias("cells"), F.count_if("keep").alias("passing")), "g_ord").select("g_ord", F.round(F.abs(F.col("n_pass") / F.col("n_samp") - F.col("passing") / F.col("cells")), 9).alias("err")))(V.skewed(s, d, "high")), err)
+
+    def dp(s: SparkSession, d: str) -> DataFrame:
+        rows = grid_agg(V.skewed(s, d, "high"), (10, 100), (COUNT,), where=F.col("keep")).orderBy("g0").collect()
+        full = {r.g0: r.cnt for r in rows}
+        costs = [full.get(i, 0) for i in range(max(full) + 1)]
+        return s.createDataFrame([(len(costs), int(partition.split_dp(costs, 4)[1]))], "tiles int, bottleneck long")
+
+    few = O.cells("orders2d") + f", g AS (SELECT (x - lo0) // 10 AS i, count(*) AS w FROM cells, s WHERE {O.keep('high')} GROUP BY 1), m AS (SELECT max(i) + 1 AS m FROM g), r AS (SELECT CAST(i AS BIGINT) AS i, coalesce(w, 0) AS w FROM (SELECT unnest(range((SELECT m FROM m))) AS i) LEFT JOIN g USING (i)), pre AS (SELECT i + 1 AS i, sum(w) OVER (ORDER BY i) AS t FROM r UNION ALL SELECT 0, 0) SELECT CAST(any_value(m) AS INT) AS tiles, CAST(min(greatest(a.t, b.t - a.t, c.t - b.t, e.t - c.t)) AS BIGINT) AS bottleneck FROM pre a, pre b, pre c, pre e, m WHERE a.i > 0 AND a.i < b.i AND b.i < c.i AND c.i < m AND e.i = m"
+    add("split_dp", dp, few)
+
+    def quality(s: SparkSession, d: str) -> DataFrame:
+        costs = [r.cost_milli for r in cost_of(s, d).orderBy("g_ord").collect()]
+        seps, best = partition.split_dp(costs, n)
+        cut = [0, *partition.split_greedy(costs, n), len(costs)]
+        greedy = max(sum(costs[a:b]) for a, b in zip(cut, cut[1:], strict=False))
+        return s.createDataFrame([(len(seps) + 1, float(best), float(greedy), greedy / best, best * n / sum(costs))], "parts int, dp double, greedy double, greedy_over_dp double, dp_over_mean double")
+
+    add("split_quality", quality)
+    add("split_greedy", lambda s, d: s.createDataFrame([(i,) for i in partition.split_greedy([r.cost_milli for r in cost_of(s, d).orderBy("g_ord").collect()], n)], "first_tile int"))
+    for lvl in V.SKEW:
+        parts = 2 if len(V.SKEW[lvl][1]) == 2 else 4
+        for k in ("coarse", "fine", "hybrid_coarse"):
+            base = O.parts((6, 10), parts, k.split("_")[0])
+            add(f"{'w1_' if parts == 2 else 'w2_' if lvl[0] == 'c' else 'w3_'}{lvl}_imbalance_{k}", lambda s, d, l=lvl, k=k, p=parts: measures.imbalance(partition.label(V.skewed(s, d, l), (6, 10), p, **ways[k]), F.col("keep")), base + f", q AS (SELECT part, count(*) FILTER (WHERE {O.keep(lvl)}) AS passing FROM p GROUP BY 1) SELECT max(passing) AS most, CAST(sum(passing) AS BIGINT) AS passing, count(*) AS parts, max(passing) * count(*) / CAST(sum(passing) AS BIGINT) AS imbalance FROM q")
+        rows = O.parts((6, 10), parts, "rows")
+        add(f"filter_factors_{lvl}", lambda s, d, l=lvl, p=parts: measures.filter_factors(partition.label(V.skewed(s, d, l), (6, 10), p, "coarse", cut="rows"), F.col("keep")), rows + f", q AS (SELECT part, count(*) AS cells, count(*) FILTER (WHERE {O.keep(lvl)}) AS passing FROM p GROUP BY 1), u2 AS (FROM q UNION ALL SELECT -1, CAST(sum(cells) AS BIGINT), CAST(sum(passing) AS BIGINT) FROM q) SELECT part, cells, passing, passing / cells AS share FROM u2")
+        for size in ((6, 10), (12, 10), (18, 10)) if parts == 2 else ((10, 20),):
+            add(f"w_{lvl}_grid_{size[0] * size[1]}", lambda s, d, l=lvl, z=size: grid_agg(V.skewed(s, d, l), z, FIVE, where=F.col("keep")), O.grid("orders2d", size, where=O.keep(lvl)))
+    add("w6_grid", lambda s, d: two_phase(lab(s, d, "coarse"), ["g0", "g1"], TWO), O.grid("orders2d", (12, 20), O.SIMPLE))
+
+
+def _clusters() -> None:
+    add("kmeans_grid_orders2d", lambda s, d: kmeans.kmeans_grid(V.orders2d(s, d), TILE, 3, 3), O.kmeans("orders2d", TILE, 3, 3))
+    add("w1_kmeans", lambda s, d: kmeans.kmeans_grid(V.skewed(s, d, "low"), TILE, 3, 4, where=F.col("keep")), O.kmeans("orders2d", TILE, 3, 4, O.keep("low")))
+    add("kmeans_local", lambda s, d: kmeans.kmeans_local(V.orders2d(s, d), TILE, 3, 3), O.kmeans("orders2d", TILE, 3, 3))
+    for lvl, rounds in (("extreme", 4), ("cloudlike", 12), ("terrainlike", 22)):
+        add(f"w_kmeans_{lvl}", lambda s, d, l=lvl, i=rounds: kmeans.kmeans_local(V.skewed(s, d, l), (12, 10), 20 if i > 4 else 30, i, where=F.col("keep")))
+    add("w7_kmeans", lambda s, d: kmeans.kmeans_local(V.orders2d(s, d), (30, 50), 20, 20))
+
+
+def _chunks() -> None:
+    def tiles(s: SparkSession, d: str, chunk: tuple[int, int] = (16, 25)):
+        v = V.orders2d(s, d)
+        m = 1
+        for e, c in zip(v.slab.extent, chunk, strict=True):
+            m *= -(-e // c)
+        return v, chunked.to_tiles(v, chunk), m
+
+    four = O.grid("orders2d", TILE, ("cnt", "total", "low", "high"))
+
+    def run(s: SparkSession, d: str, chunk: tuple[int, int], strategy: str | None) -> DataFrame:
+        v, t, m = tiles(s, d, chunk)
+        return chunked.chunked_grid_agg(t, v.slab, TILE, count=m, n=4 if strategy else None, strategy=strategy or "coarse")
+
+    for name, chunk, strategy in (("chunk_grid_coarse", (16, 25), "coarse"), ("chunk_grid_hybrid", (16, 25), "hybrid"), ("chunk_grid_splits", (16, 25), None), ("w4_chunk_grid", (10, 50), "coarse"), ("w8_chunk_grid", (50, 1), "coarse"), ("w8_chunk_grid_hybrid", (50, 1), "hybrid")):
+        add(name, lambda s, d, c=chunk, k=strategy: run(s, d, c, k), four)
+
+    def random_order(s: SparkSession, d: str) -> DataFrame:
+        v, t, _ = tiles(s, d)
+        return chunked.chunked_grid_agg(chunked.shuffled_chunks(t, 4).repartitionById(4, F.col("part").cast("int")), v.slab, TILE)
+
+    add("grid_random_chunks", random_order, four)
+    add("slide_chunked", lambda s, d: (lambda v, t, m: sliding_agg(type(v)(chunked.to_cells(t, v.dims), v.dims, v.slab), 3, FIVE))(*tiles(s, d)), O.slide("orders2d", (3, 3)))
+    for order in ("C", "F"):
+        add(f"tile_roundtrip_{order}", lambda s, d, o=order: chunked.to_cells(chunked.to_tiles(V.orders2d(s, d), (16, 25), order=o), ("x", "y"), order=o), O.cells("orders2d") + " SELECT x, y, c FROM cells")
+    ids = O.cells("orders2d") + ", t AS (SELECT DISTINCT (x - lo0) // 16 * ((n1 + 24) // 25) + (y - lo1) // 25 AS tile_id, (x - lo0) // 16 * 16 + lo0 AS ox, (y - lo1) // 25 * 25 + lo1 AS oy, n0, n1 FROM cells, s)"
+    add("chunk_lookup", lambda s, d: chunked.chunks_for(tiles(s, d)[1], Slab((5, 30), (20, 60))).select("tile_id"), ids + " SELECT tile_id FROM t WHERE ox <= 20 AND ox + 15 >= 5 AND oy <= 60 AND oy + 24 >= 30")
+    add("chunk_assign", lambda s, d: (lambda v, t, m: chunked.assign_chunks(t, m, 4).groupBy("part").agg(F.count("*").alias("chunks")))(*tiles(s, d)), ids + ", m AS (SELECT count(*) AS m FROM t) SELECT (tile_id * 4) // m AS part, count(*) AS chunks FROM t, m GROUP BY 1")
+    add("chunk_batches", lambda s, d: (lambda v, t, m: chunked.batches(chunked.assign_chunks(t, m, 4), 1200, 400))(*tiles(s, d)), ids + ", m AS (SELECT count(*) AS m FROM t), a AS (SELECT tile_id, (tile_id * 4) // m AS part FROM t, m) SELECT part, tile_id, (row_number() OVER (PARTITION BY part ORDER BY tile_id) - 1) // 3 AS batch FROM a")
+    for chunk, tag in (((16, 25), "16x25"), ((50, 1), "50x1")):
+        base = O.parts(TILE, 4, "rows")
+        cid = f"(x - lo0) // {chunk[0]} * ((n1 + {chunk[1] - 1}) // {chunk[1]}) + (y - lo1) // {chunk[1]}"
+        for reader in ("part", "g_ord"):
+            add(f"chunk_loads_{tag}_{reader}", lambda s, d, c=chunk, r=reader: (lambda v: measures.chunk_loads(v, partition.label(v, TILE, 4, "coarse", cut="rows"), r, c))(V.orders2d(s, d)), base + f", q AS (SELECT DISTINCT {reader} AS r, {cid} AS c2 FROM p) SELECT count(DISTINCT c2) AS chunks, count(*) AS loads, count(*) - count(DISTINCT c2) AS redundant FROM q")
+    add("grid_coarse_on_chunks", lambda s, d: (lambda v, t, m: two_phase(partition.label(type(v)(chunked.to_cells(t, v.dims), v.dims, v.slab), TILE, 4, "coarse"), ["g0", "g1"], FIVE))(*tiles(s, d, (50, 1))), O.grid("orders2d", TILE))
+
+
+#: Shares that pass in the coarse parts of each data set: whole, greatest part; fixed values.
+DATASETS = {"vlow": (0.5, 0.52), "low": (0.5, 0.6), "high": (0.5, 0.8), "extreme": (0.5, 1.0), "cloudlike": (0.7775, 1.0), "terrainlike": (0.525, 0.65)}
+
+
+def _costs() -> None:
+    def params(lvl: str, w: float) -> cost.CostParams:
+        g, m = DATASETS[lvl]
+        return cost.CostParams(n_glb=512000.0, n_glb_grids=128, n_procs=4, p_elem=w, f_glb=g, f_loc=(m,))
+
+    works = (1.0, 10.0, 100.0, 1000.0)
+    table = ", ".join(f"('{k}', {g}, {m})" for k, (g, m) in DATASETS.items())
+    totals = f"""WITH p(dataset, g, m) AS (VALUES {table}), w(work) AS (VALUES (1.0), (10.0), (100.0), (1000.0)),
+ q AS (SELECT dataset, CAST(work AS DOUBLE) AS work, CAST(g AS DOUBLE) AS g, CAST(m AS DOUBLE) AS m, 128000.0 AS n FROM p, w),
+ t AS (SELECT dataset, work, 'coarse' AS strategy, 12.2 * n + work * m * n AS cost FROM q UNION ALL SELECT dataset, work, 'fine', 19.5 * n + work * g * n FROM q
+ UNION ALL SELECT dataset, work, 'hybrid', 16 * n + work * g * n * 1.06 FROM q UNION ALL SELECT dataset, work, 'auto', (12.2 * n + work * g * n) * 1.06 + 2 FROM q)"""
+    add("cost_all", lambda s, d: s.createDataFrame([(k, w, x, round(cost.total(params(k, w), x), 3)) for k in DATASETS for w in works for x in cost.STRATEGIES], "dataset string, work double, strategy string, cost double"), totals + " SELECT dataset, work, strategy, round(CAST(cost AS DOUBLE), 3) AS cost FROM t")
+    add("decider_skew_sweep", lambda s, d: s.createDataFrame([(k, w, cost.decide(params(k, w))[0]) for k in DATASETS for w in works], "dataset string, work double, strategy string"), totals + " SELECT dataset, work, arg_min(strategy, cost) AS strategy FROM t GROUP BY 1, 2")
+    meets = f"""WITH p(dataset, g, m) AS (VALUES {table}), q AS (SELECT dataset, CAST(g AS DOUBLE) AS g, CAST(m AS DOUBLE) AS m FROM p),
+ t AS (SELECT dataset, 'coarse' AS a, 'auto' AS b, (12.2 * 1.06 - 12.2) / (m - 1.06 * g) AS work FROM q UNION ALL SELECT dataset, 'coarse', 'hybrid', (16 - 12.2) / (m - 1.06 * g) FROM q
+ UNION ALL SELECT dataset, 'coarse', 'fine', (19.5 - 12.2) / (m - g) FROM q UNION ALL SELECT dataset, 'auto', 'fine', (19.5 - 12.2 * 1.06) / (0.06 * g) FROM q)
+ SELECT dataset, a, b, CASE WHEN work > 0 THEN round(CAST(work AS DOUBLE), 4) END AS work FROM t"""
+    turn = lambda k, a, b: (lambda x: None if x is None else round(x, 4))(cost.crossover(a, b, params(k, 1.0)))
+    add("crossover_table", lambda s, d: s.createDataFrame([(k, a, b, turn(k, a, b)) for k in DATASETS for a, b in (("coarse", "auto"), ("coarse", "hybrid"), ("coarse", "fine"), ("auto", "fine"))], "dataset string, a string, b string, work double"), meets)
+    counts = O.cells("orders2d") + ", b(g) AS (VALUES (3), (5), (7)), q AS (SELECT g, (n0 - g + 1) * (n1 - g + 1) * g * g AS boxes, n0 * n1 AS cells FROM s, b) SELECT CAST(g AS INT) AS g, 'naive' AS method, boxes AS loads, boxes AS accesses, boxes AS updates FROM q UNION ALL SELECT g, 'data_reuse', cells, boxes, boxes FROM q UNION ALL SELECT g, 'all_reuse', cells, cells, boxes FROM q"
+    add("overlap_io_counts", lambda s, d: (lambda v: s.createDataFrame([(g, m, *x) for g in (3, 5, 7) for m, x in measures.io_counts(v, g).items()], "g int, method string, loads long, accesses long, updates long"))(V.orders2d(s, d)), counts)
+
+
+def _around() -> None:
+    o = V.orders2d
+    t = lambda s, d: grid_agg(o(s, d), TILE, FIVE)
+    tsql = f"WITH t AS ({O.grid('orders2d', TILE)}) "
+    slab = Slab((2, 10), (8, 40))
+    add("scan_slab", lambda s, d: o(s, d).cut(slab).df.select("x", "y", "c"), "WITH cells AS (" + O.CELLS["orders2d"] + ") SELECT x, y, c FROM cells WHERE x BETWEEN 2 AND 8 AND y BETWEEN 10 AND 40")
+    add("slab_cut", lambda s, d: o(s, d).cut(slab).df.agg(F.count("*").alias("n"), F.sum("c").alias("c")), "WITH cells AS (" + O.CELLS["orders2d"] + ") SELECT count(*) AS n, CAST(sum(c) AS BIGINT) AS c FROM cells WHERE x BETWEEN 2 AND 8 AND y BETWEEN 10 AND 40")
+    add("project_calc", lambda s, d: V.read(s, d, "lineitem").select("l_orderkey", F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")), 2).alias("net")), "SELECT l_orderkey, round(l_extendedprice * (1 - l_discount), 2) AS net FROM lineitem")
+    add("filter_threshold", lambda s, d: V.read(s, d, "orders").where((F.col("o_totalprice") >= 250000) & F.col("o_orderpriority").isin("1-URGENT", "2-HIGH") & ~F.col("o_orderstatus").like("P%")).select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE o_totalprice >= 250000 AND o_orderpriority IN ('1-URGENT', '2-HIGH') AND o_orderstatus NOT LIKE 'P%'")
+    add("filter_missing", lambda s, d: V.docs1d_masked(s, d).df.where("c IS NOT NULL").select("x", "c"), "WITH c AS (" + O.CELLS["docs1d_masked"] + ") SELECT x, c FROM c WHERE c IS NOT NULL")
+    add("join_cells", lambda s, d: V.part1d(s, d).df.join(V.cust1d(s, d).df.withColumnRenamed("c", "c2"), "x"), f"WITH a AS ({O.CELLS['part1d']}), b AS ({O.CELLS['cust1d']}) SELECT x, a.c, b.c AS c2 FROM a JOIN b USING (x)")
+    add("join_axis_labels", lambda s, d: V.read(s, d, "customer").groupBy("c_nationkey").agg(F.sum(V.cents("c_acctbal")).alias("total")).join(F.broadcast(V.read(s, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).join(F.broadcast(V.read(s, d, "region")), F.col("n_regionkey") == F.col("r_regionkey")).select("n_name", "r_name", "total"), "SELECT n_name, r_name, CAST(sum(CAST(round(c_acctbal * 100) AS BIGINT)) AS BIGINT) AS total FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ALL")
+
+    def asof(s: SparkSession, d: str) -> DataFrame:
+        """Each event with the last event of value 50 or more of its user, up to its time."""
+        e = V.read(s, d, "events")
+        w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, 0)
+        return e.select("event_id", F.last(F.when(F.col("value") >= 50, F.col("event_id")), ignorenulls=True).over(w).alias("last_high"))
+
+    add("asof_events", asof, "SELECT event_id, last_value(CASE WHEN value >= 50 THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS last_high FROM events")
+    add("semi_labelled", lambda s, d: V.read(s, d, "documents").join(V.read(s, d, "labels"), "doc_id", "left_semi").select("doc_id", "n_chars"), "SELECT doc_id, n_chars FROM documents WHERE doc_id IN (SELECT doc_id FROM labels)")
+    frame = lambda s, v: s.range(v.slab.extent[0]).select((F.col("id") + v.slab.lo[0]).alias("x"))
+    add("anti_empty_tiles", lambda s, d: (lambda v: frame(s, v).join(v.df, "x", "left_anti"))(V.ev1d(s, d)), f"WITH c AS ({O.CELLS['ev1d']}) SELECT x FROM (SELECT unnest(range((SELECT min(x) FROM c), (SELECT max(x) + 1 FROM c))) AS x) WHERE x NOT IN (SELECT x FROM c)")
+    add("densify_ev1d", lambda s, d: (lambda v: frame(s, v).join(v.df, "x", "left").select("x", F.coalesce("n", F.lit(0)).alias("n"), F.coalesce("c", F.lit(0)).alias("c")))(V.ev1d(s, d)), f"WITH c AS ({O.CELLS['ev1d']}) SELECT x, coalesce(n, 0) AS n, coalesce(c, 0) AS c FROM (SELECT unnest(range((SELECT min(x) FROM c), (SELECT max(x) + 1 FROM c))) AS x) LEFT JOIN c USING (x)")
+
+    def lateral(s: SparkSession, d: str) -> DataFrame:
+        o(s, d).df.createOrReplaceTempView("tessella_cells")
+        return s.sql("SELECT a, sum(c) AS total FROM tessella_cells LATERAL VIEW explode(sequence(greatest(0, x - 2), x)) e AS a GROUP BY a")
+
+    add("lateral_boxes", lateral, "WITH cells AS (" + O.CELLS["orders2d"] + ") SELECT x - i AS a, CAST(sum(c) AS BIGINT) AS total FROM cells, range(3) t(i) WHERE x - i >= 0 GROUP BY 1")
+    add("rollup_tiles", lambda s, d: t(s, d).rollup("g0", "g1").agg(F.sum("cnt").alias("cnt"), F.grouping_id().cast("long").alias("lvl")), tsql + "SELECT g0, g1, CAST(sum(cnt) AS BIGINT) AS cnt, CAST(grouping_id(g0, g1) AS BIGINT) AS lvl FROM t GROUP BY ROLLUP (g0, g1)")
+    add("cube_dims", lambda s, d: t(s, d).cube("g0", "g1").agg(F.sum("total").alias("total")), tsql + "SELECT g0, g1, CAST(sum(total) AS BIGINT) AS total FROM t GROUP BY CUBE (g0, g1)")
+    add("gsets_tiles", lambda s, d: t(s, d).groupingSets([["g0"], ["g1"]], "g0", "g1").agg(F.max("high").alias("high")), tsql + "SELECT g0, g1, max(high) AS high FROM t GROUP BY GROUPING SETS ((g0), (g1))")
+    add("pivot_grid", lambda s, d: grid_agg(o(s, d), (50, 50), (COUNT,)).groupBy("g0").pivot("g1", [0, 1]).agg(F.sum("cnt")).select("g0", F.col("0").alias("left_n"), F.col("1").alias("right_n")), f"WITH t AS ({O.grid('orders2d', (50, 50), ('cnt',))}) SELECT g0, CAST(sum(cnt) FILTER (WHERE g1 = 0) AS BIGINT) AS left_n, CAST(sum(cnt) FILTER (WHERE g1 = 1) AS BIGINT) AS right_n FROM t GROUP BY 1")
+    w = Window.partitionBy("g0").orderBy(F.desc("total"), "g1")
+    add("rank_tiles", lambda s, d: t(s, d).select("g0", "g1", F.row_number().over(w).cast("long").alias("rn"), F.rank().over(w).cast("long").alias("rk"), F.ntile(2).over(w).cast("long").alias("half"), F.round(F.percent_rank().over(w), 6).alias("pr")), tsql + "SELECT g0, g1, row_number() OVER w AS rn, rank() OVER w AS rk, ntile(2) OVER w AS half, round(percent_rank() OVER w, 6) AS pr FROM t WINDOW w AS (PARTITION BY g0 ORDER BY total DESC, g1)")
+    add("topk_tiles", lambda s, d: t(s, d).orderBy(F.desc("total"), "g0", "g1").limit(10).select("g0", "g1", "total"), tsql + "SELECT g0, g1, total FROM t ORDER BY total DESC, g0, g1 LIMIT 10")
+    add("except_methods_empty", lambda s, d: sliding_agg(o(s, d), 3, TWO).exceptAll(sliding_agg(o(s, d), 3, TWO, method="frame")).agg(F.count("*").alias("differences")), "SELECT CAST(0 AS BIGINT) AS differences")
+    add("union_slabs", lambda s, d: (lambda v: v.cut(Slab((0, 0), (3, 99))).df.select("x", "y").union(v.cut(Slab((2, 0), (5, 99))).df.select("x", "y")).distinct())(o(s, d)), "WITH c AS (" + O.CELLS["orders2d"] + ") SELECT x, y FROM c WHERE x <= 3 UNION SELECT x, y FROM c WHERE x BETWEEN 2 AND 5")
+    add("intersect_slabs", lambda s, d: (lambda v: v.cut(Slab((0, 0), (3, 99))).df.select("x", "y").intersect(v.cut(Slab((2, 0), (5, 99))).df.select("x", "y")))(o(s, d)), "WITH c AS (" + O.CELLS["orders2d"] + ") SELECT x, y FROM c WHERE x <= 3 INTERSECT SELECT x, y FROM c WHERE x BETWEEN 2 AND 5")
+    add("fn_math", lambda s, d: V.part1d(s, d).df.select("x", F.expr("c div 7").alias("q"), F.pmod("c", F.lit(11)).alias("m"), F.floor(F.sqrt("c")).cast("long").alias("r"), F.greatest("c", F.lit(100000)).alias("g")), f"WITH c AS ({O.CELLS['part1d']}) SELECT x, c // 7 AS q, c % 11 AS m, CAST(floor(sqrt(c)) AS BIGINT) AS r, greatest(c, 100000) AS g FROM c")
+    add("fn_array", lambda s, d: V.read(s, d, "embeddings").select("vec_id", F.size("embedding").cast("long").alias("n"), F.size(F.filter("embedding", lambda x: x > 0)).cast("long").alias("pos"), F.array_max(F.transform(F.slice("embedding", 1, 8), lambda x: F.floor(x.cast("double") * 1000).cast("long"))).alias("top")), "SELECT vec_id, CAST(len(embedding) AS BIGINT) AS n, CAST(len(list_filter(embedding, lambda x: x > 0)) AS BIGINT) AS pos, list_max(list_transform(embedding[1:8], lambda x: CAST(floor(CAST(x AS DOUBLE) * 1000) AS BIGINT))) AS top FROM embeddings")
+    add("fn_json", lambda s, d: V.read(s, d, "events").select("event_id", F.from_json("props", "k long")["k"].alias("k")), "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")
+    add("fn_string", lambda s, d: V.read(s, d, "pages").select("page_id", F.length("url").cast("long").alias("n"), F.substring("url", 1, 7).alias("head"), F.regexp_extract("url", "//([^/]+)/", 1).alias("host")), "SELECT page_id, CAST(length(url) AS BIGINT) AS n, substr(url, 1, 7) AS head, regexp_extract(url, '//([^/]+)/', 1) AS host FROM pages")
+    add("fn_date", lambda s, d: V.read(s, d, "orders").groupBy(F.year("o_orderdate").cast("long").alias("y"), F.month("o_orderdate").cast("long").alias("m")).agg(F.count("*").alias("n")), "SELECT year(o_orderdate) AS y, month(o_orderdate) AS m, count(*) AS n FROM orders GROUP BY 1, 2")
+    add("fn_null", lambda s, d: V.docs1d_masked(s, d).df.select("x", F.coalesce("c", F.lit(-1)).alias("c"), F.nullif(F.coalesce("c", F.lit(0)), F.lit(0)).alias("z")), f"WITH c AS ({O.CELLS['docs1d_masked']}) SELECT x, coalesce(c, -1) AS c, nullif(coalesce(c, 0), 0) AS z FROM c")
+    add("fn_cast", lambda s, d: V.read(s, d, "part").select("p_partkey", F.col("p_retailprice").cast("decimal(12,2)").cast("string").alias("price"), F.expr("try_cast(p_name AS int)").alias("none")), "SELECT p_partkey, CAST(CAST(p_retailprice AS DECIMAL(12,2)) AS VARCHAR) AS price, TRY_CAST(p_name AS INT) AS none FROM part")
+
+    def sql_surface(s: SparkSession, d: str) -> DataFrame:
+        o(s, d).df.createOrReplaceTempView("tessella_cells")
+        return s.sql("SELECT x div 10 AS g0, y div 20 AS g1, count(c) AS cnt, sum(c) AS total FROM tessella_cells GROUP BY 1, 2")
+
+    add("sql_surface", sql_surface, O.grid("orders2d", TILE, O.SIMPLE))
+
+    def udtf(s: SparkSession, d: str) -> DataFrame:
+        @F.udtf(returnType="a long")
+        class CoveringBoxes:
+            def eval(self, x: int, g: int):
+                for a in range(max(0, x - g + 1), x + 1):
+                    yield (a,)
+
+        s.udtf.register("covering_boxes", CoveringBoxes)
+        V.part1d(s, d).df.createOrReplaceTempView("tessella_line")
+        return s.sql("SELECT a, count(*) AS cnt, sum(c) AS total FROM tessella_line, LATERAL covering_boxes(x, 3) GROUP BY a")
+
+    add("udtf_boxes", udtf, f"WITH c AS ({O.CELLS['part1d']}) SELECT x - i AS a, count(*) AS cnt, CAST(sum(c) AS BIGINT) AS total FROM c, range(3) t(i) WHERE x - i >= 0 GROUP BY 1")
+
+
+def _times() -> None:
+    from .streaming import events as E
+
+    ev = lambda s, d: V.read(s, d, "events")
+    add("stream_tumbling", lambda s, d: E.tumbling(ev(s, d)).select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "n", "c"), "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS c FROM events GROUP BY 1")
+    add("stream_sliding", lambda s, d: E.sliding(ev(s, d)).select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "n"), "SELECT strftime(date_trunc('hour', ts) - to_hours(CAST(i AS INT)), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM events, range(6) t(i) GROUP BY 1")
+    gaps = "WITH g AS (SELECT *, CASE WHEN ts < lag(ts) OVER w + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS f FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)), h AS (SELECT *, sum(f) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS k FROM g) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM h GROUP BY user_id, k"
+    add("stream_session", lambda s, d: E.sessions(ev(s, d)).select("user_id", F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "n"), gaps)
+
+
+for _build in (_grids, _slides, _rings, _partitions, _clusters, _chunks, _costs, _around, _times):
+    _build()
