@@ -239,7 +239,7 @@ def _around() -> None:
     slab = Slab((2, 10), (8, 40))
     add("scan_slab", lambda s, d: o(s, d).cut(slab).df.select("x", "y", "c"), "WITH cells AS (" + O.CELLS["orders2d"] + ") SELECT x, y, c FROM cells WHERE x BETWEEN 2 AND 8 AND y BETWEEN 10 AND 40")
     add("slab_cut", lambda s, d: o(s, d).cut(slab).df.agg(F.count("*").alias("n"), F.sum("c").alias("c")), "WITH cells AS (" + O.CELLS["orders2d"] + ") SELECT count(*) AS n, CAST(sum(c) AS BIGINT) AS c FROM cells WHERE x BETWEEN 2 AND 8 AND y BETWEEN 10 AND 40")
-    add("project_calc", lambda s, d: V.read(s, d, "lineitem").select("l_orderkey", F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")), 2).alias("net")), "SELECT l_orderkey, round(l_extendedprice * (1 - l_discount), 2) AS net FROM lineitem")
+    add("project_calc", lambda s, d: V.read(s, d, "lineitem").select("l_orderkey", (V.cents("l_extendedprice") * (100 - V.cents("l_discount"))).alias("net")), "SELECT l_orderkey, CAST(round(l_extendedprice * 100) AS BIGINT) * (100 - CAST(round(l_discount * 100) AS BIGINT)) AS net FROM lineitem")
     add("filter_threshold", lambda s, d: V.read(s, d, "orders").where((F.col("o_totalprice") >= 250000) & F.col("o_orderpriority").isin("1-URGENT", "2-HIGH") & ~F.col("o_orderstatus").like("P%")).select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE o_totalprice >= 250000 AND o_orderpriority IN ('1-URGENT', '2-HIGH') AND o_orderstatus NOT LIKE 'P%'")
     add("filter_missing", lambda s, d: V.docs1d_masked(s, d).df.where("c IS NOT NULL").select("x", "c"), "WITH c AS (" + O.CELLS["docs1d_masked"] + ") SELECT x, c FROM c WHERE c IS NOT NULL")
     add("join_cells", lambda s, d: V.part1d(s, d).df.join(V.cust1d(s, d).df.withColumnRenamed("c", "c2"), "x"), f"WITH a AS ({O.CELLS['part1d']}), b AS ({O.CELLS['cust1d']}) SELECT x, a.c, b.c AS c2 FROM a JOIN b USING (x)")
