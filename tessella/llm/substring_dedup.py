@@ -9,7 +9,7 @@ recurs holds an equal anchored paragraph in each of its places.
 
 Bands are tuned for recall at the similarity: `bands(0.8)`. Lines of equal text are one line
 before any pairing. A bucket with more than `cap` distinct lines is not paired: its
-lines meet in their rarest shingles instead (a prefix filter, exact for the similarity).
+lines meet in their rarest shingles instead (prefix and position filters, exact for the similarity).
 Components of equal and similar lines are classes; the first place of a class, by
 doc_id and position, stays and the others are removals. Only paragraphs that recur in
 different documents count. Null and empty texts have none; rows of equal id count as
@@ -136,6 +136,37 @@ def _shingle_sets(lines: DataFrame) -> DataFrame:
     return lines.select("digest", "text", "start", "n").mapInArrow(run, "digest long, s array<long>")
 
 
+def _heads(sets: DataFrame, similarity: float, slots: int = 1 << 16) -> DataFrame:
+    """digest, size, and of each line its rarest shingles g with their places: a pair of the similarity shares one.
+
+    Rarity is told by counts in a table of fixed size, which only orders the shingles: any order is exact.
+    """
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(slots, np.int64)
+        for b in batches:
+            total += np.bincount(b["s"].flatten().to_numpy().view(np.uint64) % slots, minlength=slots).astype(np.int64)
+        some = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(total[some])], names=["slot", "n"])
+
+    counts = np.zeros(slots, np.int64)
+    for r in sets.select("s").mapInArrow(count, "slot long, n long").groupBy("slot").agg(F.sum("n").alias("n")).collect():
+        counts[r.slot] = r.n
+
+    def heads(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out: list[tuple[int, int, int, int]] = []
+            for digest, s in zip(b["digest"].to_pylist(), b["s"], strict=True):
+                g = s.values.to_numpy()
+                f = counts[g.view(np.uint64) % slots]
+                order = np.lexsort((g, f))[: len(g) - int(np.ceil(len(g) * similarity - 1e-9)) + 1]
+                out += [(digest, len(g), int(i), int(g[k])) for i, k in enumerate(order) if f[k] > 1]
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*out, strict=True)], names=["digest", "size", "pos", "g"])
+
+    return sets.select("digest", "s").mapInArrow(heads, "digest long, size long, pos long, g long")
+
+
 def similar_lines(docs: DataFrame, units: DataFrame, similarity: float = SIMILARITY, cap: int = CAP) -> DataFrame:
     """Edges u, v between the digests of different lines of that Jaccard similarity or more."""
     lines = units.where(F.col("kind") == LINE)
@@ -150,15 +181,10 @@ def similar_lines(docs: DataFrame, units: DataFrame, similarity: float = SIMILAR
     spots = materialise(spots.select("digest", "w.*"))
     texts = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc"), "text")
     sets = materialise(_shingle_sets(texts.join(spots, "doc")).groupBy("digest").agg(F.first("s").alias("s")))
-    # the rarest shingles of crowded lines: a pair of the similarity shares one of them
-    cells = sets.join(crowd, "digest", "left_semi").select("digest", F.size("s").alias("size"), F.explode("s").alias("g"))
-    count = cells.groupBy("g").agg(F.count("*").alias("f"))
-    ranked = cells.join(count, "g").groupBy("digest", "size").agg(F.array_sort(F.collect_list(F.struct("f", "g"))).alias("o"))
-    prefix = F.slice("o", F.lit(1), F.col("size") - F.ceil(F.col("size") * similarity).cast("int") + 1)
-    heads = ranked.select("digest", "size", F.explode(prefix).alias("h")).where("h.f > 1").select("digest", "size", F.col("h.g").alias("g"))
-    heads = materialise(heads)
-    sized = (F.col("a.size") * similarity <= F.col("b.size")) & (F.col("b.size") * similarity <= F.col("a.size"))
-    more = heads.alias("a").join(heads.alias("b"), (F.col("a.g") == F.col("b.g")) & (F.col("a.digest") < F.col("b.digest")) & sized).select(F.col("a.digest").alias("u"), F.col("b.digest").alias("v"))
+    heads = materialise(_heads(sets.join(crowd, "digest", "left_semi"), similarity))
+    need = F.ceil((F.col("a.size") + F.col("b.size")) * (similarity / (1 + similarity)) - 1e-9)
+    enough = F.least(F.col("a.size") - F.col("a.pos"), F.col("b.size") - F.col("b.pos")) >= need
+    more = heads.alias("a").join(heads.alias("b"), (F.col("a.g") == F.col("b.g")) & (F.col("a.digest") < F.col("b.digest")) & enough).select(F.col("a.digest").alias("u"), F.col("b.digest").alias("v"))
     pairs = few.union(more).distinct()
     both = pairs.join(sets.select(F.col("digest").alias("u"), F.col("s").alias("a")), "u").join(sets.select(F.col("digest").alias("v"), F.col("s").alias("b")), "v")
     common = F.size(F.array_intersect("a", "b"))
