@@ -91,7 +91,7 @@ def estimate(v: np.ndarray, n: np.ndarray, rounds: int = 200, alarm: float = 0.0
         chances[1, :, BAD] = over
         model = LabelModel(float(np.clip((w[1].sum() + 1) / (n.sum() + 2), 0.01, 0.99)), chances)
         new = model.posterior(v)
-        if np.abs(new - q).max() < 1e-6:
+        if np.abs(new - q).max(initial=0) < 1e-6:
             break
         q = new
     return model
