@@ -133,7 +133,7 @@ def _tiled(v: View, size: Sequence[int], stride: Sequence[int], edge: str, aggs:
         block[at], there[at] = t[value].to_numpy(), 1
         firsts = [[a for a in range(b, min(b + chunk[k], (hi[k] - size[k] + 1 if edge == "valid" else hi[k]) + 1)) if (a - lo[k]) % stride[k] == 0] for k, b in enumerate(base)]
         grid = np.stack(np.meshgrid(*firsts, indexing="ij"), axis=-1).reshape(-1, rank) if all(firsts) else np.empty((0, rank), np.int64)
-        windows = lambda x: np.lib.stride_tricks.sliding_window_view(x, size)[tuple((grid - base).T)].reshape(len(grid), -1)
+        windows = lambda x: np.lib.stride_tricks.sliding_window_view(x, size)[tuple((grid - base).T)].reshape(len(grid), int(np.prod(size)))
         n = windows(there).sum(axis=1)
         total = windows(block).sum(axis=1)
         made = {"cnt": n, "total": total, "mean": total / np.maximum(n, 1)}
