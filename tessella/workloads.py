@@ -48,8 +48,8 @@ def _grids() -> None:
     add("w3_threshold", lambda s, d: grid_agg(o(s, d), (12, 10), FIVE, where=F.col("v") >= 250000), O.grid("orders2d", (12, 10), where="v >= 250000"))
     add("grid_median", lambda s, d: grid_agg(o(s, d), TILE, (COUNT, MEDIAN)), O.grid("orders2d", TILE, ("cnt", "med")))
     add("grid_distinct", lambda s, d: grid_agg(V.ev2d(s, d), (24, 10), (COUNT, DISTINCT), "n"), O.grid("ev2d", (24, 10), ("cnt", "distinct_values")).replace("(c)", "(n)").replace("DISTINCT c", "DISTINCT n"))
-    dev = F.round(F.stddev_samp("c") / 1e4, 4).alias("dev")
-    add("grid_stddev", lambda s, d: (lambda v: v.df.groupBy((F.col("x") - v.slab.lo[0]).cast("long").alias("g0")).agg(dev))(o(s, d)), O.cells("orders2d") + " SELECT x - lo0 AS g0, round(stddev_samp(c) / 1e4, 4) AS dev FROM cells, s GROUP BY 1")
+    dev = lambda: F.round(F.stddev_samp("c") / 1e4, 4).alias("dev")
+    add("grid_stddev", lambda s, d: (lambda v: v.df.groupBy((F.col("x") - v.slab.lo[0]).cast("long").alias("g0")).agg(dev()))(o(s, d)), O.cells("orders2d") + " SELECT x - lo0 AS g0, round(stddev_samp(c) / 1e4, 4) AS dev FROM cells, s GROUP BY 1")
     add("grid_agg_filter", lambda s, d: o(s, d).df.groupBy((F.col("x") / 10).cast("long").alias("g0")).agg(F.count_if(F.col("v") > 200000).alias("n_high"), F.sum(F.when(F.col("y") < 50, F.col("c"))).alias("left_total")), "WITH cells AS (" + O.CELLS["orders2d"] + ") SELECT x // 10 AS g0, count(*) FILTER (WHERE v > 200000) AS n_high, CAST(sum(c) FILTER (WHERE y < 50) AS BIGINT) AS left_total FROM cells GROUP BY 1")
     add("grid_having", lambda s, d: grid_agg(o(s, d), TILE, TWO).where("total > 5000000000"), O.grid("orders2d", TILE, O.SIMPLE, having=" HAVING sum(c) > 5000000000"))
     add("grid_udaf_trimmed_mean", lambda s, d: grid_udaf(o(s, d), TILE, trimmed_mean, "trimmed"))
@@ -266,8 +266,8 @@ def _around() -> None:
     add("cube_dims", lambda s, d: t(s, d).cube("g0", "g1").agg(F.sum("total").alias("total")), tsql + "SELECT g0, g1, CAST(sum(total) AS BIGINT) AS total FROM t GROUP BY CUBE (g0, g1)")
     add("gsets_tiles", lambda s, d: t(s, d).groupingSets([["g0"], ["g1"]], "g0", "g1").agg(F.max("high").alias("high")), tsql + "SELECT g0, g1, max(high) AS high FROM t GROUP BY GROUPING SETS ((g0), (g1))")
     add("pivot_grid", lambda s, d: grid_agg(o(s, d), (50, 50), (COUNT,)).groupBy("g0").pivot("g1", [0, 1]).agg(F.sum("cnt")).select("g0", F.col("0").alias("left_n"), F.col("1").alias("right_n")), f"WITH t AS ({O.grid('orders2d', (50, 50), ('cnt',))}) SELECT g0, CAST(sum(cnt) FILTER (WHERE g1 = 0) AS BIGINT) AS left_n, CAST(sum(cnt) FILTER (WHERE g1 = 1) AS BIGINT) AS right_n FROM t GROUP BY 1")
-    w = Window.partitionBy("g0").orderBy(F.desc("total"), "g1")
-    add("rank_tiles", lambda s, d: t(s, d).select("g0", "g1", F.row_number().over(w).cast("long").alias("rn"), F.rank().over(w).cast("long").alias("rk"), F.ntile(2).over(w).cast("long").alias("half"), F.round(F.percent_rank().over(w), 6).alias("pr")), tsql + "SELECT g0, g1, row_number() OVER w AS rn, rank() OVER w AS rk, ntile(2) OVER w AS half, round(percent_rank() OVER w, 6) AS pr FROM t WINDOW w AS (PARTITION BY g0 ORDER BY total DESC, g1)")
+    w = lambda: Window.partitionBy("g0").orderBy(F.desc("total"), "g1")
+    add("rank_tiles", lambda s, d: t(s, d).select("g0", "g1", F.row_number().over(w()).cast("long").alias("rn"), F.rank().over(w()).cast("long").alias("rk"), F.ntile(2).over(w()).cast("long").alias("half"), F.round(F.percent_rank().over(w()), 6).alias("pr")), tsql + "SELECT g0, g1, row_number() OVER w AS rn, rank() OVER w AS rk, ntile(2) OVER w AS half, round(percent_rank() OVER w, 6) AS pr FROM t WINDOW w AS (PARTITION BY g0 ORDER BY total DESC, g1)")
     add("topk_tiles", lambda s, d: t(s, d).orderBy(F.desc("total"), "g0", "g1").limit(10).select("g0", "g1", "total"), tsql + "SELECT g0, g1, total FROM t ORDER BY total DESC, g0, g1 LIMIT 10")
     add("except_methods_empty", lambda s, d: sliding_agg(o(s, d), 3, TWO).exceptAll(sliding_agg(o(s, d), 3, TWO, method="frame")).agg(F.count("*").alias("differences")), "SELECT CAST(0 AS BIGINT) AS differences")
     add("union_slabs", lambda s, d: (lambda v: v.cut(Slab((0, 0), (3, 99))).df.select("x", "y").union(v.cut(Slab((2, 0), (5, 99))).df.select("x", "y")).distinct())(o(s, d)), "WITH c AS (" + O.CELLS["orders2d"] + ") SELECT x, y FROM c WHERE x <= 3 UNION SELECT x, y FROM c WHERE x BETWEEN 2 AND 5")
