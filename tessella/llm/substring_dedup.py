@@ -8,8 +8,9 @@ paragraph is the 30 words from there on; every passage of 51 words or more that
 recurs holds an equal anchored paragraph in each of its places.
 
 Bands are tuned for recall at the similarity: `bands(0.8)`. Lines of equal text are one line
-before any pairing. A bucket with more than `cap` distinct lines is not paired: its
-lines meet in their rarest shingles instead (prefix and position filters, exact for the similarity).
+before any pairing. A bucket with more than `cap` distinct lines is not paired: its lines are
+held against one of them, and those of different components then meet in their rarest
+shingles (prefix and position filters, exact for the similarity).
 Components of equal and similar lines are classes; the first place of a class, by
 doc_id and position, stays and the others are removals. Only paragraphs that recur in
 different documents count. Null and empty texts have none; rows of equal id count as
@@ -167,28 +168,63 @@ def _heads(sets: DataFrame, similarity: float, slots: int = 1 << 16) -> DataFram
     return sets.select("digest", "s").mapInArrow(heads, "digest long, size long, pos long, g long")
 
 
-def similar_lines(docs: DataFrame, units: DataFrame, similarity: float = SIMILARITY, cap: int = CAP) -> DataFrame:
-    """Edges u, v between the digests of different lines of that Jaccard similarity or more."""
+def _similar(pairs: DataFrame, sets: DataFrame, similarity: float, salts: int = 32) -> DataFrame:
+    """Those of the pairs u, v whose Jaccard similarity is high enough. Few lines may stand in most pairs, so these are dealt out by salts."""
+    salt = F.pmod(F.xxhash64("u", "v"), F.lit(salts)).cast("int")
+    often = pairs.groupBy("v").agg(F.count("*").alias("n")).where(F.col("n") > 8 * salts).select("v")
+    side = sets.join(often.withColumn("often", F.lit(True)), sets["digest"] == often["v"], "left").select("digest", "s", "often")
+    spread = F.when(F.col("often"), F.sequence(F.lit(0), F.lit(salts))).otherwise(F.array(F.lit(0)))
+    many = side.select(F.col("digest").alias("v"), F.col("s").alias("b"), F.explode(spread).alias("salt"))
+    dealt = pairs.join(often.withColumn("often", F.lit(True)), "v", "left").select("u", "v", F.when(F.col("often"), salt).otherwise(0).alias("salt"))
+    both = dealt.join(many, ["v", "salt"]).join(sets.select(F.col("digest").alias("u"), F.col("s").alias("a")), "u")
+    common = F.size(F.array_intersect("a", "b"))
+    return both.where(common >= similarity * (F.size("a") + F.size("b") - common)).select("u", "v")
+
+
+def similar_lines(docs: DataFrame, units: DataFrame, similarity: float = SIMILARITY, cap: int = CAP, turns: int = 3) -> DataFrame:
+    """Edges u, v between digests of different lines, with the components of all edges of that Jaccard similarity or more between lines that a band brings together.
+
+    A link whose ends are connected by other links may be left out: the lines of a crowded
+    bucket are first held against one of them, and only lines of different
+    components then meet in their rarest shingles.
+    """
     lines = units.where(F.col("kind") == LINE)
     keyed = lines.select("digest", F.explode("bands").alias("key"))
     shared = materialise(keyed.groupBy("key").agg(F.min("digest").alias("u"), F.max("digest").alias("v")).where("u <> v").select("key"))
     met = materialise(keyed.join(shared, "key").distinct())
-    sizes = met.groupBy("key").agg(F.count("*").alias("n"))
-    small = met.join(sizes.where(F.col("n") <= cap), "key").groupBy("key").agg(F.array_sort(F.collect_list("digest")).alias("p"))
+    sizes = materialise(met.groupBy("key").agg(F.count("*").alias("n"), F.min("digest").alias("pivot")))
+    small = met.join(sizes.where(F.col("n") <= cap).select("key"), "key").groupBy("key").agg(F.array_sort(F.collect_list("digest")).alias("p"))
     few = small.select(F.posexplode("p").alias("i", "u"), "p").select("u", F.explode(F.slice("p", F.col("i") + 2, cap)).alias("v"))
-    crowd = met.join(sizes.where(F.col("n") > cap), "key", "left_semi").select("digest").distinct()
+    crowded = materialise(met.join(sizes.where(F.col("n") > cap).select("key", "pivot"), "key"))
+    held = crowded.where("digest <> pivot").select(F.col("digest").alias("u"), F.col("pivot").alias("v"))
+    crowd = crowded.select("digest").distinct()
     spots = lines.join(met.select("digest").distinct(), "digest", "left_semi").groupBy("digest").agg(F.min(F.struct("doc", "start", "n")).alias("w"))
     spots = materialise(spots.select("digest", "w.*"))
     texts = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc"), "text")
     sets = materialise(_shingle_sets(texts.join(spots, "doc")).groupBy("digest").agg(F.first("s").alias("s")))
+    edges = materialise(_similar(materialise(few.union(held).distinct()), sets, similarity))
     heads = materialise(_heads(sets.join(crowd, "digest", "left_semi"), similarity))
+    for turn in range(turns):
+        pivots = F.min_by("digest", F.xxhash64("digest", F.lit(turn)))
+        roots, mixed = _apart(edges, heads)
+        first = mixed.where("not minor").groupBy("g").agg(pivots.alias("v"))
+        held = mixed.where("minor").join(first, "g").select(F.col("digest").alias("u"), "v").distinct()
+        edges = materialise(roots.union(_similar(materialise(held), sets, similarity)))
+    roots, mixed = _apart(edges, heads)
     need = F.ceil((F.col("a.size") + F.col("b.size")) * (similarity / (1 + similarity)) - 1e-9)
     enough = F.least(F.col("a.size") - F.col("a.pos"), F.col("b.size") - F.col("b.pos")) >= need
-    more = heads.alias("a").join(heads.alias("b"), (F.col("a.g") == F.col("b.g")) & (F.col("a.digest") < F.col("b.digest")) & enough).select(F.col("a.digest").alias("u"), F.col("b.digest").alias("v"))
-    pairs = few.union(more).distinct()
-    both = pairs.join(sets.select(F.col("digest").alias("u"), F.col("s").alias("a")), "u").join(sets.select(F.col("digest").alias("v"), F.col("s").alias("b")), "v")
-    common = F.size(F.array_intersect("a", "b"))
-    return both.where(common >= similarity * (F.size("a") + F.size("b") - common)).select("u", "v")
+    apart = (F.col("a.g") == F.col("b.g")) & (F.col("a.root") != F.col("b.root")) & (~F.col("b.minor") | (F.col("a.digest") < F.col("b.digest")))
+    more = mixed.where("minor").alias("a").join(mixed.alias("b"), apart & enough).select(F.col("a.digest").alias("u"), F.col("b.digest").alias("v"))
+    return roots.union(_similar(materialise(more.distinct()), sets, similarity))
+
+
+def _apart(edges: DataFrame, heads: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """The components of the edges as u, v, and the heads of shingles that stand in several components; `minor` marks those outside a shingle's largest."""
+    roots = materialise(components(edges))
+    rooted = materialise(heads.join(roots.withColumnRenamed("node", "digest"), "digest", "left").withColumn("root", F.coalesce("root", "digest")))
+    parts = rooted.groupBy("g", "root").agg(F.count("*").alias("n")).groupBy("g").agg(F.max_by("root", F.struct("n", "root")).alias("most"), F.count("*").alias("parts"))
+    mixed = rooted.join(parts.where("parts > 1").select("g", "most"), "g").withColumn("minor", F.col("root") != F.col("most"))
+    return roots.select(F.col("node").alias("u"), F.col("root").alias("v")), materialise(mixed)
 
 
 def repeats(docs: DataFrame, similarity: float = SIMILARITY, least: int = LEAST, cap: int = CAP) -> DataFrame:

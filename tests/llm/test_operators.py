@@ -192,6 +192,33 @@ def test_substring_dedup(small):
         assert must and must <= {r.doc_id for r in substring_dedup.repeat_report(small, cap=cap).collect()}
 
 
+def test_similar_lines_lose_no_link(spark):
+    rng = random.Random(11)
+    texts = []
+    for n in (4, 90):
+        base = [f"w{rng.randrange(10**6)}" for _ in range(70)]
+        for _ in range(n):
+            words = list(base)
+            for _ in range(rng.randrange(4)):
+                words[rng.randrange(70)] = f"x{rng.randrange(10**6)}"
+            texts.append(" ".join(words))
+    texts = sorted(set(texts))
+    sets = [{tuple(t.split()[i : i + 5]) for i in range(66)} for t in texts]
+    near = lambda i, j: len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])
+    want = list(range(len(texts)))
+    for i in range(len(texts)):
+        for j in range(i):
+            if near(i, j):
+                a, b = want[i], want[j]
+                want = [b if w == a else w for w in want]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    classes = lambda cap: {r.doc: r.class_id for r in substring_dedup.repeats(docs, cap=cap).where("kind = 0").collect()}
+    groups = lambda root: {frozenset(k for k in root if root[k] == r) for r in root.values()}
+    wanted = {g for g in groups(dict(enumerate(want))) if len(g) > 1}
+    for cap in (3, 24):
+        assert groups(classes(cap)) == wanted
+
+
 def test_simhash(small):
     rows = small.select("doc_id").distinct().count()
     for cap in (1, 16):
