@@ -181,7 +181,7 @@ def _similar(pairs: DataFrame, sets: DataFrame, similarity: float, salts: int =
     return both.where(common >= similarity * (F.size("a") + F.size("b") - common)).select("u", "v")
 
 
-def similar_lines(docs: DataFrame, units: DataFrame, similarity: float = SIMILARITY, cap: int = CAP, turns: int = 3) -> DataFrame:
+def similar_lines(docs: DataFrame, units: DataFrame, similarity: float = SIMILARITY, cap: int = CAP, turns: int = 4) -> DataFrame:
     """Edges u, v between digests of different lines, with the components of all edges of that Jaccard similarity or more between lines that a band brings together.
 
     A link whose ends are connected by other links may be left out: the lines of a crowded
