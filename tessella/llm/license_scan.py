@@ -6,7 +6,8 @@ non-ASCII characters as one space. Whole texts, and each line of a text by itsel
 joined by hash with the digests of known licenses.
 
 Null and empty texts match nothing. Equal rows each give their matches. A text of
-one line that is a license is reported once, as a text.
+one line that is a license is reported once, as a text; the lines of a text that is none are
+looked at whatever its length.
 """
 
 from __future__ import annotations
@@ -95,12 +96,15 @@ def license_matches(docs: DataFrame, licenses: tuple[tuple[str, str], ...] = LIC
     spark = docs.sparkSession
     sizes = [r.size for r in known_digests(spark, licenses).select("size").distinct().collect()]
     lines = docs.select("doc_id", canonical_lines(F.col("text")).alias("lines"))
+    known = known_digests(spark, licenses).select("license_id", "digest")
     cell = lambda scope, at, c: F.struct(F.lit(scope).alias("scope"), at.cast("int").alias("line_no"), c.alias("c"))
     each = F.filter(F.transform("lines", lambda x, i: cell("line", i, x)), lambda x: F.length(x["c"]).isin(sizes))
-    whole = joined(F.col("lines"))
-    hit = F.when(F.length(whole).isin(sizes), F.array(cell("text", F.lit(-1), whole))).otherwise(each)
-    found = lines.select("doc_id", F.explode(hit).alias("m")).select("doc_id", "m.scope", "m.line_no", F.md5("m.c").alias("digest"))
-    return found.join(F.broadcast(known_digests(spark, licenses).select("license_id", "digest")), "digest").select("doc_id", "scope", "line_no", "license_id")
+    whole = lines.withColumn("whole", joined(F.col("lines"))).withColumn("print", F.when(F.length("whole").isin(sizes), F.md5("whole")))
+    texts = known.select(F.col("digest").alias("print"), F.lit(True).alias("is_text"))
+    hit = F.when(F.col("is_text"), F.array(cell("text", F.lit(-1), F.col("whole")))).otherwise(each)
+    told = whole.join(F.broadcast(texts), "print", "left").select("doc_id", F.explode(hit).alias("m"))
+    found = told.select("doc_id", "m.scope", "m.line_no", F.md5("m.c").alias("digest"))
+    return found.join(F.broadcast(known), "digest").select("doc_id", "scope", "line_no", "license_id")
 
 
 def oracle(licenses: tuple[tuple[str, str], ...] = LICENSES) -> str:
