@@ -10,10 +10,15 @@ flipped bit reaches, where all are linked exactly.
 
 Null and empty texts have the fingerprint zero and are linked like any other. Rows of
 equal fingerprint collapse before any pairing. Without ids a component has a null id.
+
+`keep_dissimilar` drops near copies by another rule: five-word shingles of Jaccard similarity 0.8
+or more. Such texts differ in some ten of 64 majority bits, too many for a join key, so
+its candidates come from MinHash bands and are verified by their exact similarity.
 """
 
 from __future__ import annotations
 
+import string
 from collections.abc import Iterator
 
 import numpy as np
@@ -22,8 +27,10 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import byte_texts, materialise, slices
+from .common import WordHasher, byte_texts, materialise, slices, worker_cache
 from .components import components
+from .substring_dedup import LINE, SIMILARITY, bands, signatures, similar_lines
+from .substring_dedup import SHINGLE as NEAR_SHINGLE
 
 SHINGLE = 3
 SEED = 42
@@ -113,3 +120,45 @@ def keep_one(docs: DataFrame, cap: int = CAP) -> DataFrame:
     rows = fingerprints(docs, docs.columns)
     kept = rows.join(stay, rows["doc_id"].eqNullSafe(stay["_id"]) & (rows["_print"] == stay["_stay"]), "left_semi")
     return kept.withColumn("_n", F.row_number().over(Window.partitionBy("doc_id", "_print").orderBy(F.lit(1)))).where("_n = 1").select(docs.columns)
+
+
+def whole_texts(rows: DataFrame, similarity: float = SIMILARITY, recall: float = 0.999) -> DataFrame:
+    """doc_id, and of each text of `rows` (doc, doc_id, text) as one paragraph: doc, kind, start and n (words), digest, bands."""
+    many, wide = bands(similarity, recall, 4)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hasher = worker_cache("hasher", WordHasher)
+        for b in slices(batches, "text", 1 << 20):
+            counts, digests, sums, starts, at = [], [], [], [], 0
+            for text in byte_texts(b, "text"):
+                words = text.split()
+                counts.append(len(words))
+                digests.append(int(hasher.runs(words, len(words)).view(np.int64)[0]) if words else 0)
+                if words:
+                    sums.append(hasher.runs(words, NEAR_SHINGLE))
+                    starts.append(at)
+                    at += len(sums[-1])
+            made = iter(signatures(np.concatenate(sums), np.array(starts), many, wide).view(np.int64).tolist() if sums else [])
+            keys = [next(made) if n else None for n in counts]
+            zeros = pa.array([0] * len(counts), pa.int32())
+            cols = [b["doc_id"], b["doc"], zeros, zeros, pa.array(counts, pa.int32()), pa.array(digests, pa.int64()), pa.array(keys, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "doc", "kind", "start", "n", "digest", "bands"])
+
+    kind = rows.schema["doc_id"].dataType.simpleString()
+    return rows.mapInArrow(run, f"doc_id {kind}, doc long, kind int, start int, n int, digest long, bands array<long>").withColumn("kind", F.lit(LINE))
+
+
+def keep_dissimilar(docs: DataFrame, similarity: float = SIMILARITY, cap: int = CAP) -> DataFrame:
+    """All columns of one row, that of the least id, of each group of texts linked by the similarity of their five-word shingles, case aside.
+
+    Texts without words are one group, rows without an id come last, and equal rows are one.
+    """
+    key = F.xxhash64("doc_id", "text")
+    texts = docs.select(key.alias("doc"), "doc_id", F.translate("text", string.ascii_uppercase, string.ascii_lowercase).alias("text"))
+    units = materialise(whole_texts(texts, similarity))
+    found = components(similar_lines(texts.select(F.col("doc").alias("doc_id"), "text"), units, similarity, cap))
+    heads = units.groupBy("digest").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "doc")).alias("head"))
+    groups = heads.join(found, heads["digest"] == found["node"], "left").groupBy(F.coalesce("root", "digest").alias("root")).agg(F.min("head").alias("head"))
+    stay = materialise(groups.select(F.col("head.doc").alias("_key")))
+    kept = docs.withColumn("_key", key).join(stay, "_key", "left_semi")
+    return kept.withColumn("_n", F.row_number().over(Window.partitionBy("_key").orderBy(F.lit(1)))).where("_n = 1").select(docs.columns)

@@ -203,10 +203,14 @@ def similar_lines(docs: DataFrame, units: DataFrame, similarity: float = SIMILAR
     texts = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc"), "text")
     sets = materialise(_shingle_sets(texts.join(spots, "doc")).groupBy("digest").agg(F.first("s").alias("s")))
     edges = materialise(_similar(materialise(few.union(held).distinct()), sets, similarity))
+    if crowded.isEmpty():
+        return edges
     heads = materialise(_heads(sets.join(crowd, "digest", "left_semi"), similarity))
     for turn in range(turns):
         pivots = F.min_by("digest", F.xxhash64("digest", F.lit(turn)))
         roots, mixed = _apart(edges, heads)
+        if mixed.where("minor").isEmpty():
+            return roots
         first = mixed.where("not minor").groupBy("g").agg(pivots.alias("v"))
         held = mixed.where("minor").join(first, "g").select(F.col("digest").alias("u"), "v").distinct()
         edges = materialise(roots.union(_similar(materialise(held), sets, similarity)))
