@@ -5,7 +5,9 @@ seeded set of public formats) form a prefix tree of character classes. States
 whose outgoing frequencies are statistically compatible are merged into a
 probabilistic automaton; a second automaton is inferred from ordinary words. A
 candidate is a secret if the credentials' automaton explains it better by a margin
-in bits a character, calibrated on the ordinary words.
+in bits a character, calibrated on the ordinary words. Bare credentials among the
+labelled words are told apart before that, so they neither train the words' automaton nor
+raise the margin.
 
 Null and empty texts hold nothing. Spans count code points, ends exclusive.
 """
@@ -33,7 +35,10 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]{14,}")
 HEX = re.compile(r"[0-9a-f]{16,}")
 ASSIGN_VALUE = 12
 KINDS = ("assign", "access", "hex", "format")
+CANDIDATE_LEAST = 16
 CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{16,}")
+#: Bits a character that a candidate needs in any case.
+LEAST_MARGIN = 0.25
 PIECES = re.compile(r"[A-Za-z0-9+/_=-]{6,}")
 KEYS = re.compile(r"passw|secret|token|api_?key", re.IGNORECASE | re.ASCII)
 #: Character classes: symbol, members.
@@ -182,10 +187,19 @@ class Grammars:
 
 
 def learn(values: list[str], words: list[str]) -> Grammars:
-    """Grammars of labelled credentials and of ordinary words; the margin lets no ordinary word pass."""
-    both = Grammars(infer(sorted(values)), infer(sorted(words)), 0.0)
-    long = [both.score(w) for w in words if len(w) >= 12]
-    both.margin = max([0.25, *(s + 0.05 for s in long)])
+    """Grammars of labelled credentials and of ordinary words; the margin lets no more than one in a thousand ordinary words pass.
+
+    The words may hold credentials that no pattern covers. Those too short for a candidate
+    tell the language first; of the others, what the credentials' grammar prefers to it as
+    clearly as it does nearly all credentials is no ordinary word.
+    """
+    secret = infer(sorted(values))
+    first = Grammars(secret, infer(sorted(w for w in words if len(w) < CANDIDATE_LEAST) or ["ordinary", "language"]), 0.0)
+    limit = max(LEAST_MARGIN, sorted(map(first.score, values))[len(values) // 100])
+    plain = [w for w in words if len(w) < CANDIDATE_LEAST or first.score(w) < limit]
+    both = Grammars(secret, infer(sorted(plain) or ["ordinary", "language"]), 0.0)
+    long = sorted(both.score(w) for w in plain if len(w) >= 12)
+    both.margin = max(LEAST_MARGIN, long[math.ceil(0.999 * len(long)) - 1] + 0.05) if long else LEAST_MARGIN
     return both
 
 
