@@ -8,8 +8,8 @@ edits needs to be followed.
 Every distinct line of L characters is cut into edits + 1 even segments and indexed by
 (L, segment, its text). A line probes the indexes of its own and of shorter
 lengths with the substrings that a multi-match argument leaves. What meets is
-verified with a banded bit-parallel edit distance. With one edit, buckets of more
-than `cap` lines are not paired but cut further, until what the lines differ in is short.
+verified with a banded bit-parallel edit distance. Buckets of more than `cap` lines are
+not paired but cut further, until what the lines differ in is short.
 
 Lines without a visible character stay and are never compared. A null text has no
 lines and stays null. Rows with equal id and text count as one document; rows
@@ -24,6 +24,8 @@ from pyspark.sql import functions as F
 from .common import digest, materialise
 
 EDITS = 1
+#: Edits of the registered query and of the pipeline.
+WIDE_EDITS = 2
 LEAST = 24
 CAP = 16
 
@@ -188,22 +190,62 @@ def _crowded(lines: DataFrame, cap: int, levels: int = 8) -> DataFrame:
     return out.distinct()
 
 
+def _variants(piece: Column, edits: int) -> Column:
+    """The piece without up to `edits` of its characters, in all ways."""
+    out = F.array(piece)
+    for _ in range(edits):
+        less = F.transform(out, lambda s: F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), F.length(s))), lambda i: F.concat(F.left(s, i - 1), F.substring(s, i + 1, F.length(s)))))
+        out = F.array_distinct(F.concat(out, F.flatten(less)))
+    return out
+
+
+def _crowded_wide(lines: DataFrame, cap: int, edits: int) -> DataFrame:
+    """Candidate pairs u, v that hold all pairs within the edits among crowded lines.
+
+    Of two pieces within the edits one has a segment of the other unmoved, or moved as far as
+    the edits before it allow; without it they are still within the edits. Each level keys
+    the pieces by all that was taken off so far, and only what is still crowded goes to the
+    next. Short pieces are keyed by their variants with characters left out.
+    """
+    short = 4 * (edits + 1)
+    rows = lines.select("h1", F.lit(0).cast("long").alias("key"), F.col("line").alias("piece"))
+    out = lines.select(F.col("h1").alias("u"), F.col("h1").alias("v")).where("false")
+    while True:
+        n = F.length("piece")
+        ends = rows.where(n <= short + edits).select("h1", F.explode(F.transform(_variants(F.col("piece"), edits), lambda x: F.xxhash64("key", x))).alias("key")).distinct()
+        out = out.union(_listed(ends))
+        cells = []
+        for d, i, shift in _places(edits):
+            start, size = _cut(n - d, i, edits)
+            at = start + shift
+            cell = F.struct(F.xxhash64("key", n - d, F.lit(i), F.substring("piece", at, size)).alias("key"), F.concat(F.left("piece", at - 1), F.substring("piece", at + size, n)).alias("piece"))
+            cells.append(F.when(at >= 1, cell))
+        keyed = rows.where(n > short).select("h1", F.explode(F.array_compact(F.array(*cells))).alias("c")).select("h1", "c.*").distinct()
+        keyed = materialise(keyed)
+        sizes = keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("h1").alias("u"), F.max("h1").alias("v")).where("u <> v").select("key", "n")
+        met = materialise(keyed.join(sizes, "key"))
+        out = out.union(_listed(met.where(F.col("n") <= cap)))
+        rows = met.where(F.col("n") > cap).select("h1", "key", "piece")
+        if rows.isEmpty():
+            return out.where("u <> v").select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
+
+
 def near_lines(docs: DataFrame, known: DataFrame, edits: int = EDITS, cap: int = CAP) -> DataFrame:
     """h1, h2 of the distinct lines with an earlier line within the edits."""
     keyed = known.select("h1", F.explode("keys").alias("key"))
     shared = materialise(keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("h1").alias("u"), F.max("h1").alias("v")).where("u <> v"))
     met = materialise(keyed.join(shared.where("n > 2").select("key", "n"), "key").distinct())
-    limit = cap if edits == 1 else 1 << 30
-    some = _listed(met.where(F.col("n") <= limit))
+    some = _listed(met.where(F.col("n") <= cap))
     few = shared.where("n = 2").select("u", "v").unionByName(some).select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
-    crowd = met.where(F.col("n") > limit).select("h1").distinct()
+    crowd = met.where(F.col("n") > cap).select("h1").distinct()
     wanted = few.select(F.col("u").alias("h1")).union(few.select("v")).union(crowd).distinct()
     spots = materialise(known.join(wanted, "h1", "left_semi").select("h1", "h2", "doc", "at"))
     where = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(2**63 - 1)).alias("doc"), "text")
     # a merge join at every size: what it moves is in proportion to the input
     found = where.join(spots.hint("merge"), "doc").select("h1", "h2", "doc", "at", F.get(F.split("text", "\n"), F.col("at").cast("int")).alias("line"))
     texts = materialise(found.where((F.xxhash64("line") == F.col("h1")) & (F.xxhash64(F.lit(1), "line") == F.col("h2"))))
-    more = _crowded(texts.join(crowd, "h1", "left_semi"), cap)
+    held = texts.join(crowd, "h1", "left_semi")
+    more = _crowded(held, cap) if edits == 1 else _crowded_wide(materialise(held), cap, edits)
     return _verified(few.union(more).distinct(), texts, edits).distinct()
 
 

@@ -18,7 +18,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     docs = lambda s, d: table(s, d, "documents")
     labels = lambda s, d: table(s, d, "labels")
     return {
-        "op1_line_dedup": lambda s, d: line_dedup.line_report(docs(s, d)),
+        "op1_line_dedup": lambda s, d: line_dedup.line_report(docs(s, d), line_dedup.WIDE_EDITS),
         "op2_license_scan": lambda s, d: license_scan.license_matches(docs(s, d)),
         "op3_best_fit_packing": lambda s, d: packing.pack(docs(s, d), WORD_VOCABULARY),
         "op4_quality_classifier": lambda s, d: weak_labels.classify(docs(s, d)),
