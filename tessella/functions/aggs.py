@@ -7,11 +7,16 @@ from dataclasses import dataclass
 
 from pyspark.sql import Column
 from pyspark.sql import functions as F
+from pyspark.sql.types import DataType, IntegralType
 
 
 @dataclass(frozen=True)
 class AggSpec:
-    """`parts` and `merges` are equally long; holistic aggregates have no merging form."""
+    """`parts`, `merges` and `kinds` are equally long; holistic aggregates have no merging form.
+
+    `kinds` names what blocks of cells compute for each part: count, sum, low or high.
+    Without them an aggregate merges in the JVM only.
+    """
 
     name: str
     whole: Callable[[Column], Column]
@@ -20,6 +25,7 @@ class AggSpec:
     final: Callable[..., Column] | None = None
     p_elem: float = 1.0
     invertible: bool = False
+    kinds: tuple[str, ...] = ()
 
     @property
     def mergeable(self) -> bool:
@@ -43,22 +49,56 @@ def _divided(s: Column, n: Column) -> Column:
     return F.when(n > 0, s / n)
 
 
-def _deviation(n: Column, s: Column, q: Column) -> Column:
-    n, s, q = (c.cast("double") for c in (n, s, q))
-    return F.when(n > 1, F.sqrt(F.greatest(F.lit(0.0), (q - s * s / n) / (n - 1))))
+def _squares(c: Column) -> Column:
+    return F.var_pop(c) * F.count(c)
+
+
+def _mean_squares(c: Column) -> Column:
+    s = F.sum(c.cast("double"))
+    return F.when(F.count(c) > 0, s * s / F.count(c))
+
 
+def _spread(n: Column, s: Column, inner: Column, mean: Column) -> Column:
+    """Sample variance of merged parts: squares within the parts, and between their means."""
+    return F.when(n > 1, F.greatest(F.lit(0.0), inner + mean - s * s / n) / (n - 1))
 
-COUNT = AggSpec("cnt", F.count, (F.count,), (F.sum,), invertible=True)
-SUM = AggSpec("total", F.sum, (F.sum,), (F.sum,), invertible=True)
-AVG = AggSpec("mean", lambda c: _divided(F.sum(c), F.count(c)), (F.sum, F.count), (F.sum, F.sum), _divided, invertible=True)
-MIN = AggSpec("low", F.min, (F.min,), (F.min,))
-MAX = AggSpec("high", F.max, (F.max,), (F.max,))
-STDDEV = AggSpec("dev", F.stddev_samp, (F.count, F.sum, lambda c: F.sum(c.cast("decimal(18,0)") * c.cast("decimal(18,0)"))), (F.sum, F.sum, F.sum), _deviation, p_elem=2.0)
+
+_FOUR = (F.count, lambda c: F.sum(c.cast("double")), _squares, _mean_squares)
+
+COUNT = AggSpec("cnt", F.count, (F.count,), (F.sum,), invertible=True, kinds=("count",))
+SUM = AggSpec("total", F.sum, (F.sum,), (F.sum,), invertible=True, kinds=("sum",))
+AVG = AggSpec("mean", lambda c: _divided(F.sum(c), F.count(c)), (F.sum, F.count), (F.sum, F.sum), _divided, invertible=True, kinds=("sum", "count"))
+MIN = AggSpec("low", F.min, (F.min,), (F.min,), kinds=("low",))
+MAX = AggSpec("high", F.max, (F.max,), (F.max,), kinds=("high",))
+VARIANCE = AggSpec("var", F.var_samp, _FOUR, (F.sum,) * 4, _spread, p_elem=2.0)
+STDDEV = AggSpec("dev", F.stddev_samp, _FOUR, (F.sum,) * 4, lambda *c: F.sqrt(_spread(*c)), p_elem=2.0)
 MEDIAN = AggSpec("med", lambda c: F.median(c), p_elem=8.0)
 DISTINCT = AggSpec("distinct_values", F.count_distinct, p_elem=4.0)
+APPROX_DISTINCT = AggSpec("about_distinct", lambda c: F.approx_count_distinct(c, 0.01), p_elem=4.0)
+VALUES = AggSpec("cells", lambda c: F.array_sort(F.collect_list(c)), p_elem=8.0)
 FIVE = (COUNT, SUM, AVG, MIN, MAX)
 
 
+def percentile(share: float, name: str) -> AggSpec:
+    """The exact percentile, interpolated."""
+    return AggSpec(name, lambda c: F.percentile(c, F.lit(share)), p_elem=8.0)
+
+
+def approx_percentile(share: float, name: str, accuracy: int = 10_000) -> AggSpec:
+    """A value whose rank is off by one part in `accuracy` at most."""
+    return AggSpec(name, lambda c: F.percentile_approx(c, share, accuracy), p_elem=4.0)
+
+
+def histogram(low: int, high: int, bins: int) -> tuple[AggSpec, ...]:
+    """Counts of the values in equal bins of [low, high); all of them merge."""
+    width = (high - low) / bins
+
+    def inside(b: int) -> Callable[[Column], Column]:
+        return lambda c: F.count_if((c >= low + b * width) & (c < low + (b + 1) * width))
+
+    return tuple(AggSpec(f"bin{b}", inside(b), (inside(b),), (F.sum,), invertible=True) for b in range(bins))
+
+
 class StrategyNotSupported(ValueError):
     """The method cannot be used with these groups, files or aggregates."""
 
@@ -67,3 +107,11 @@ def need_mergeable(aggs: tuple[AggSpec, ...], method: str) -> None:
     bad = [a.name for a in aggs if not a.mergeable]
     if bad:
         raise StrategyNotSupported(f"{method} needs aggregates that merge; these do not: {', '.join(bad)}")
+
+
+def block_schema(aggs: tuple[AggSpec, ...], value: DataType, method: str) -> list[tuple[str, str, str]]:
+    """(column, kind, type) of the parts that blocks compute: whole numbers stay whole, others are doubles."""
+    if not all(a.kinds for a in aggs):
+        raise StrategyNotSupported(f"{method} offers counts, sums, means, least and greatest values")
+    number = "long" if isinstance(value, IntegralType) else "double"
+    return [(n, k, "long" if k == "count" else number) for a in aggs for n, k in zip(a.columns(), a.kinds, strict=True)]

@@ -1,22 +1,27 @@
 """Sliding aggregation: a box of fixed size, moved by a stride.
 
-Methods: all_reuse (each cell updates the boxes that cover it), naive (each box loads its own
-cells), data_reuse (tiles with their halo are loaded once and re-visited), frame (a window
-for each dimension), prefix (differences of running sums), halo and stitch (overlapping chunks
-stored, or neighbours joined at query time).
+Methods: naive (each box loads its own cells); all_reuse (cells are streamed once, and each
+updates the boxes that cover it); data_reuse (portions are loaded once, and the cells of each
+box in it visited again); frame and prefix (as all_reuse, with a pass for each dimension or with
+running sums inside a portion); halo (overlapping chunks, each on its own) and stitch (chunks
+without overlap, joined with their neighbours at query time). Of all but naive, halo and
+stitch only partial rows move: those of a box that several portions hold cells of are merged.
+Groups without a present cell have no row; sparse arrays need no filling.
 """
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.aggs import AggSpec, StrategyNotSupported, need_mergeable
+from ..functions.aggs import AggSpec, StrategyNotSupported, block_schema, need_mergeable
 from ..model import Slab, View, div, spread
+from . import chunked
+from .blocks import Boxes, batch, portions
 
 Sizes = int | Sequence[int]
 
@@ -26,21 +31,6 @@ def anchor_counts(slab: Slab, size: Sequence[int], stride: Sequence[int], edge:
     return tuple(max(0, (n - (g if edge == "valid" else 1)) // s + 1) for n, g, s in zip(slab.extent, size, stride, strict=True))
 
 
-def covering(i: Column, g: int, s: int, count: int) -> Column:
-    """Numbers of the boxes along one dimension that cover offset i; empty between boxes with gaps."""
-    low = F.greatest(F.lit(0).cast("long"), div(F.greatest(F.lit(0).cast("long"), i - g + s), s))
-    high = F.least(div(i, s), F.lit(count - 1).cast("long"))
-    return F.when(low <= high, F.sequence(low, high)).otherwise(F.array().cast("array<bigint>"))
-
-
-def _exploded(v: View, size: Sequence[int], stride: Sequence[int], edge: str, value: str) -> DataFrame:
-    counts = anchor_counts(v.slab, size, stride, edge)
-    df = v.df.select(*v.dims, value)
-    for k, (d, l, g, s, n) in enumerate(zip(v.dims, v.slab.lo, size, stride, counts, strict=True)):
-        df = df.withColumn(f"a{k}", F.explode(covering(F.col(d) - l, g, s, n))).withColumn(f"a{k}", F.col(f"a{k}") * s + l)
-    return df
-
-
 def _naive(v: View, size: Sequence[int], stride: Sequence[int], edge: str, aggs: Sequence[AggSpec], value: str) -> DataFrame:
     """Boxes joined with cells: buckets of box size give an equality, bounds the rest."""
     counts = anchor_counts(v.slab, size, stride, edge)
@@ -52,7 +42,7 @@ def _naive(v: View, size: Sequence[int], stride: Sequence[int], edge: str, aggs:
         step //= max(n, 1)
         boxes = boxes.withColumn(f"a{k}", div(F.col("id"), max(step, 1)) % max(n, 1) * s + l)
     boxes = boxes.drop("id")
-    cells = v.df.select(*v.dims, value)
+    cells = v.df.where(F.col(value).isNotNull()).select(*v.dims, value)
     for k, (d, l, g) in enumerate(zip(v.dims, v.slab.lo, size, strict=True)):
         cells = cells.withColumn(f"b{k}", div(F.col(d) - l, g))
         boxes = boxes.withColumn(f"b{k}", F.explode(F.sequence(div(F.col(f"a{k}") - l, g), div(F.col(f"a{k}") - l + (g - 1), g))))
@@ -63,122 +53,143 @@ def _naive(v: View, size: Sequence[int], stride: Sequence[int], edge: str, aggs:
     return joined.groupBy(*keys).agg(*[a.whole(F.col(value)).alias(a.name) for a in aggs])
 
 
-def _frame(v: View, size: Sequence[int], stride: Sequence[int], edge: str, aggs: Sequence[AggSpec], value: str) -> DataFrame:
-    """A pass for each dimension, over running frames; needs every anchor cell to be there."""
-    need_mergeable(tuple(aggs), "frame")
-    parts = [(a, f, m, n) for a in aggs for f, m, n in zip(a.parts, a.merges, a.columns(), strict=True)]
-    df = v.df.groupBy(*v.dims).agg(*[f(F.col(value)).alias(n) for _, f, _, n in parts])
-    for d, g in zip(v.dims, size, strict=True):
-        w = Window.partitionBy(*[o for o in v.dims if o != d]).orderBy(d).rangeBetween(0, g - 1)
-        if v.rank == 1:  # bands with their halo, so that no task holds the whole line
-            band = max(1024, g)
-            at = F.col(d) - v.slab.lo[0]
-            home = div(at, band)
-            before = div(F.greatest(F.lit(0).cast("long"), at - (g - 1)), band)
-            df = df.withColumn("_band", F.explode(F.sequence(before, home)))
-            w = Window.partitionBy("_band").orderBy(d).rangeBetween(0, g - 1)
-        df = df.select(*v.dims, *(["_band"] if v.rank == 1 else []), *[m(F.col(n)).over(w).alias(n) for _, _, m, n in parts])
-        if v.rank == 1:
-            df = df.where(div(F.col(d) - v.slab.lo[0], max(1024, g)) == F.col("_band")).drop("_band")
-    for d, l, h, g, s in zip(v.dims, v.slab.lo, v.slab.hi, size, stride, strict=True):
-        df = df.where(((F.col(d) - l) % s == 0) & (F.col(d) <= (h - g + 1 if edge == "valid" else h)))
-    return df.select(*[F.col(d).alias(f"a{k}") for k, d in enumerate(v.dims)], *[a.finish() for a in aggs])
-
-
-def _prefix(v: View, size: Sequence[int], stride: Sequence[int], edge: str, aggs: Sequence[AggSpec], value: str) -> DataFrame:
-    """Differences of running sums along each dimension; sums, counts and means only, dense arrays."""
-    if not all(a.invertible for a in aggs):
-        raise StrategyNotSupported("prefix needs aggregates that can be subtracted")
-    parts = [(f, n) for a in aggs for f, n in zip(a.parts, a.columns(), strict=True)]
-    df = v.df.groupBy(*v.dims).agg(*[f(F.col(value)).alias(n) for f, n in parts])
-    for d, h, g in zip(v.dims, v.slab.hi, size, strict=True):
-        by = Window.partitionBy(*[o for o in v.dims if o != d] or [F.lit(0)]).orderBy(d)
-        run = by.rowsBetween(Window.unboundedPreceding, 0)
-        df = df.select(*v.dims, *[F.sum(n).over(run).alias(n) for _, n in parts])
-        last = lambda n, by=by: F.last(n).over(by.rowsBetween(Window.currentRow, Window.unboundedFollowing))
-        ahead = lambda n, by=by, g=g: F.lead(n, g - 1).over(by)
-        df = df.select(*v.dims, *[(F.coalesce(ahead(n), last(n)) - F.coalesce(F.lag(n).over(by), F.lit(0))).alias(n) for _, n in parts])
-    for d, l, h, g, s in zip(v.dims, v.slab.lo, v.slab.hi, size, stride, strict=True):
-        df = df.where(((F.col(d) - l) % s == 0) & (F.col(d) <= (h - g + 1 if edge == "valid" else h)))
-    return df.select(*[F.col(d).alias(f"a{k}") for k, d in enumerate(v.dims)], *[a.finish() for a in aggs])
-
-
-def halo_tiles(v: View, chunk: Sequence[int], halo: Sequence[int], value: str = "c") -> DataFrame:
-    """Cells copied to each chunk whose box, grown by the halo at its far ends, holds them: t0.. are chunk places."""
-    df = v.df.select(*v.dims, value)
-    for k, (d, l, c, o) in enumerate(zip(v.dims, v.slab.lo, chunk, halo, strict=True)):
-        at = F.col(d) - l
-        df = df.withColumn(f"t{k}", F.explode(F.sequence(div(F.greatest(F.lit(0).cast("long"), at - o), c), div(at, c))))
-    return df
-
-
-_NUMPY = {"total": (np.sum, np.int64), "cnt": (np.sum, np.int64), "low": (np.min, np.int64), "high": (np.max, np.int64), "mean": (None, np.float64)}
-
-
-def _tiled(v: View, size: Sequence[int], stride: Sequence[int], edge: str, aggs: Sequence[AggSpec], value: str, tiles: DataFrame, chunk: Sequence[int]) -> DataFrame:
-    """Each chunk, with its halo, becomes a dense block whose boxes are looked at one after the other."""
-    names = [a.name for a in aggs]
-    if not set(names) <= set(_NUMPY):
-        raise StrategyNotSupported("tiles offer count, sum, mean, least and greatest")
-    lo, hi, rank, dims = v.slab.lo, v.slab.hi, v.rank, v.dims
-    far = np.iinfo(np.int64)
+#: Method to kernel, for those that stream the cells as they are stored.
+STREAMED = {"all_reuse": "update", "data_reuse": "visit", "frame": "frame", "prefix": "prefix"}
 
-    def run(t: pa.Table) -> pa.Table:
-        base = [t[f"t{k}"][0].as_py() * chunk[k] + lo[k] for k in range(rank)]
-        shape = [chunk[k] + size[k] - 1 for k in range(rank)]
-        there = np.zeros(shape, np.int64)
-        block = np.zeros(shape, np.int64)
-        t = t.filter(pa.compute.is_valid(t[value]))
-        at = tuple(t[d].to_numpy() - b for d, b in zip(dims, base, strict=True))
-        block[at], there[at] = t[value].to_numpy(), 1
-        firsts = [[a for a in range(b, min(b + chunk[k], (hi[k] - size[k] + 1 if edge == "valid" else hi[k]) + 1)) if (a - lo[k]) % stride[k] == 0] for k, b in enumerate(base)]
-        grid = np.stack(np.meshgrid(*firsts, indexing="ij"), axis=-1).reshape(-1, rank) if all(firsts) else np.empty((0, rank), np.int64)
-        windows = lambda x: np.lib.stride_tricks.sliding_window_view(x, size)[tuple((grid - base).T)].reshape(len(grid), int(np.prod(size)))
-        n = windows(there).sum(axis=1)
-        total = windows(block).sum(axis=1)
-        made = {"cnt": n, "total": total, "mean": total / np.maximum(n, 1)}
-        if "low" in names:
-            made["low"] = windows(np.where(there > 0, block, far.max)).min(axis=1)
-        if "high" in names:
-            made["high"] = windows(np.where(there > 0, block, far.min)).max(axis=1)
-        some = n > 0
-        cols = {f"a{k}": pa.array(grid[some, k].astype(np.int64)) for k in range(rank)}
-        return pa.table(cols | {x: pa.array(made[x][some].astype(_NUMPY[x][1])) for x in names})
-
-    schema = ", ".join([f"a{k} long" for k in range(rank)] + [f"{x} {'double' if x == 'mean' else 'long'}" for x in names])
-    return tiles.groupBy(*[f"t{k}" for k in range(rank)]).applyInArrow(run, schema)
-
-
-def stitched(v: View, chunk: Sequence[int], size: Sequence[int], value: str = "c") -> DataFrame:
-    """Chunks without overlap; each fetches what it needs of its following neighbours by a join of chunk places."""
-    own = v.df.select(*v.dims, value, *[div(F.col(d) - l, c).alias(f"o{k}") for k, (d, l, c) in enumerate(zip(v.dims, v.slab.lo, chunk, strict=True))])
-    wants = own.select(*[f"o{k}" for k in range(v.rank)]).distinct()
-    for k, (c, g) in enumerate(zip(chunk, size, strict=True)):
-        reach = -(-(g - 1) // c)
-        wants = wants.withColumn(f"t{k}", F.explode(F.filter(F.sequence(F.col(f"o{k}") - reach, F.col(f"o{k}")), lambda x: x >= 0)))
-    joined = own.join(wants, [f"o{k}" for k in range(v.rank)])
-    for k, (d, l, c, g) in enumerate(zip(v.dims, v.slab.lo, chunk, size, strict=True)):
-        joined = joined.where(F.col(d) - l < (F.col(f"t{k}") + 1) * c + (g - 1))
-    return joined.select(*v.dims, value, *[f"t{k}" for k in range(v.rank)])
+
+def boxes_of(slab: Slab, size: Sequence[int], stride: Sequence[int], edge: str) -> Boxes:
+    return Boxes(slab.lo, size, stride, anchor_counts(slab, size, stride, edge))
+
+
+def _streamed(v: View, boxes: Boxes, aggs: Sequence[AggSpec], value: str, method: str) -> DataFrame:
+    """Portions of cells in the order in which they are stored, then a merge of the boxes that portions share."""
+    parts = block_schema(tuple(aggs), v.df.schema[value].dataType, method)
+    names, kinds, types = zip(*parts, strict=True)
+    keys = [f"a{k}" for k in range(v.rank)]
+    kernel = STREAMED[method]
+    columns, out, kept = [*v.dims, value], [*keys, *names], ["long"] * v.rank + list(types)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for at, values in portions(batches, columns):
+            for rows in boxes.of_cells(at, values, kinds, kernel):
+                yield batch(rows, out, kept)
+
+    schema = ", ".join(f"{n} {t}" for n, t in zip(out, kept, strict=True))
+    local = v.df.select(*columns).mapInArrow(run, schema)
+    return local.groupBy(*keys).agg(*[c for a in aggs for c in a.merge()]).select(*keys, *[a.finish() for a in aggs])
 
 
 def sliding_agg(view: View, size: Sizes, aggs: Sequence[AggSpec], value: str = "c", *, stride: Sizes = 1, method: str = "auto", edge: str = "valid", chunk: Sizes = 64, where: Column | None = None, slab: Slab | None = None) -> DataFrame:
-    """One row for each box with a cell: its anchor a0.. and the aggregates."""
+    """One row for each box with a present cell: its anchor a0.. and the aggregates.
+
+    `auto` takes naive for aggregates that do not merge, all_reuse for small boxes and frame for large ones.
+    """
     v = view.cut(slab, where)
     size, stride, chunk = spread(size, v.rank), spread(stride, v.rank), spread(chunk, v.rank)
-    mergeable = all(a.mergeable for a in aggs)
     if method == "auto":
-        method = "all_reuse" if mergeable else "naive"
-    if method == "all_reuse":
-        need_mergeable(tuple(aggs), "all_reuse")
-        keys = [f"a{k}" for k in range(v.rank)]
-        return _exploded(v, size, stride, edge, value).groupBy(*keys).agg(*[a.whole(F.col(value)).alias(a.name) for a in aggs])
-    if method in ("data_reuse", "halo"):
-        return _tiled(v, size, stride, edge, aggs, value, halo_tiles(v, chunk, [g - 1 for g in size], value), chunk)
+        method = "naive" if not all(a.kinds for a in aggs) else "all_reuse" if np.prod(size) <= 64 else "frame"
+    if method == "naive":
+        return _naive(v, size, stride, edge, aggs, value)
+    need_mergeable(tuple(aggs), method)
+    if method == "prefix" and not all(a.invertible for a in aggs):
+        raise StrategyNotSupported("prefix needs aggregates that can be subtracted")
+    boxes = boxes_of(v.slab, size, stride, edge)
+    if 0 in boxes.count:
+        return _naive(v, size, stride, edge, aggs, value).where("false")
+    if method in STREAMED:
+        return _streamed(v, boxes, aggs, value, method)
+    if method == "halo":
+        return slide_halo(chunked.to_tiles(v, chunk, value, halo=[g - 1 for g in size]), boxes, aggs)
     if method == "stitch":
-        return _tiled(v, size, stride, edge, aggs, value, stitched(v, chunk, size, value), chunk)
-    plans = {"naive": _naive, "frame": _frame, "prefix": _prefix}
-    return plans[method](v, size, stride, edge, aggs, value)
+        return slide_stitch(chunked.to_tiles(v, chunk, value), chunk, v.slab, boxes, aggs)
+    raise StrategyNotSupported(method)
+
+
+def _tile_types(tiles: DataFrame, aggs: Sequence[AggSpec], method: str) -> list[tuple[str, str, str]]:
+    return block_schema(tuple(aggs), tiles.schema["payload"].dataType.elementType, method)
+
+
+def slide_tiles(tiles: DataFrame, boxes: Boxes, aggs: Sequence[AggSpec], slab: Slab | None = None, kernel: str = "update") -> DataFrame:
+    """Sliding over stored chunks: each is loaded once, whatever the order, and updates the boxes it holds cells of."""
+    parts = _tile_types(tiles, aggs, "all_reuse")
+    names, kinds, types = zip(*parts, strict=True)
+    rank = len(boxes.lo)
+    keys = [f"a{k}" for k in range(rank)]
+    out, kept = [*keys, *names], ["long"] * rank + list(types)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for origin, cells, there in chunked.blocks(b, slab):
+                rows = boxes.of_block(cells, there, origin, kinds, kernel)
+                if rows is not None:
+                    yield batch(rows, out, kept)
+
+    schema = ", ".join(f"{n} {t}" for n, t in zip(out, kept, strict=True))
+    rows = tiles if slab is None else chunked.chunks_for(tiles, slab)
+    local = rows.select("origin", "shape", "payload").mapInArrow(run, schema)
+    return local.groupBy(*keys).agg(*[c for a in aggs for c in a.merge()]).select(*keys, *[a.finish() for a in aggs])
+
+
+def slide_halo(tiles: DataFrame, boxes: Boxes, aggs: Sequence[AggSpec], slab: Slab | None = None) -> DataFrame:
+    """Sliding over chunks stored with their halo: each chunk's boxes are whole, so nothing moves or merges."""
+    parts = _tile_types(tiles, aggs, "halo")
+    names, kinds, types = zip(*parts, strict=True)
+    rank = len(boxes.lo)
+    keys = [f"a{k}" for k in range(rank)]
+    out, kept = [*keys, *names], ["long"] * rank + list(types)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            own = b["own"].to_pylist()
+            for (origin, cells, there), reach in zip(chunked.blocks(b, slab), own, strict=True):
+                rows = boxes.of_block(cells, there, origin, kinds, "visit", reach)
+                if rows is not None:
+                    yield batch(rows, out, kept)
+
+    schema = ", ".join(f"{n} {t}" for n, t in zip(out, kept, strict=True))
+    rows = tiles if slab is None else chunked.chunks_for(tiles, slab)
+    local = rows.select("origin", "shape", "own", "payload").mapInArrow(run, schema)
+    return local.select(*keys, *[a.finish() for a in aggs])
+
+
+def slide_stitch(tiles: DataFrame, chunk: Sequence[int], stored: Slab, boxes: Boxes, aggs: Sequence[AggSpec], slab: Slab | None = None) -> DataFrame:
+    """Sliding over chunks without overlap: each goes to the chunks before it whose boxes reach into it, which then see whole boxes.
+
+    `stored` is the slab that was cut into chunks, `slab` the part of it that is asked for.
+    """
+    slab = slab or stored
+    parts = _tile_types(tiles, aggs, "stitch")
+    names, kinds, types = zip(*parts, strict=True)
+    rank = len(boxes.lo)
+    keys = [f"a{k}" for k in range(rank)]
+    homes = [f"t{k}" for k in range(rank)]
+    chunk, corner = tuple(chunk), stored.lo
+    out, kept = [*keys, *names], ["long"] * rank + list(types)
+    sent = chunked.chunks_for(tiles, slab).select("origin", "shape", "payload")
+    for k, (c, g) in enumerate(zip(chunk, boxes.size, strict=True)):
+        place = div(F.get("origin", k) - corner[k], c)
+        sent = sent.withColumn(f"t{k}", F.explode(F.sequence(F.greatest(F.lit(0).cast("long"), place - -(-(g - 1) // c)), place)))
+
+    def run(t: pa.Table) -> pa.Table:
+        base = [t[h][0].as_py() * c + l for h, c, l in zip(homes, chunk, corner, strict=True)]
+        full = [c + g - 1 for c, g in zip(chunk, boxes.size, strict=True)]
+        block, there = None, np.zeros(full, bool)
+        for b in t.combine_chunks().to_batches():
+            for origin, cells, seen in chunked.blocks(b, slab):
+                if block is None:
+                    block = np.zeros(full, cells.dtype)
+                to = [max(0, o - x) for o, x in zip(origin, base, strict=True)]
+                ends = [min(f, o - x + n) for f, o, x, n in zip(full, origin, base, cells.shape, strict=True)]
+                if any(e <= a for a, e in zip(to, ends, strict=True)):
+                    continue
+                spot = tuple(slice(a, e) for a, e in zip(to, ends, strict=True))
+                part = tuple(slice(a - (o - x), e - (o - x)) for a, e, o, x in zip(to, ends, origin, base, strict=True))
+                block[spot], there[spot] = cells[part], seen[part]
+        rows = None if block is None else boxes.of_block(block, there, base, kinds, "visit", chunk)
+        return pa.Table.from_batches([batch(rows if rows is not None else [np.empty(0)] * len(out), out, kept)])
+
+    schema = ", ".join(f"{n} {t}" for n, t in zip(out, kept, strict=True))
+    return sent.groupBy(*homes).applyInArrow(run, schema).select(*keys, *[a.finish() for a in aggs])
 
 
 def moving_average(view: View, g: int, aggs: Sequence[AggSpec], value: str = "c", method: str = "frame") -> DataFrame:
@@ -188,8 +199,9 @@ def moving_average(view: View, g: int, aggs: Sequence[AggSpec], value: str = "c"
 def sliding_weighted(view: View, kernel: Sequence[Sequence[int]], value: str = "c", norm: bool = True) -> DataFrame:
     """Sum of weighted values of each box that lies inside a 2-D slab; the kernel is a small constant."""
     rows, cols = len(kernel), len(kernel[0])
+    kind = "long" if all(isinstance(w, int) for r in kernel for w in r) else "double"
     cells = view.cut().df.select(*view.dims, value)
-    flat = F.array(*[F.struct(F.lit(i).cast("long").alias("i"), F.lit(j).cast("long").alias("j"), F.lit(w).cast("long").alias("w")) for i, r in enumerate(kernel) for j, w in enumerate(r)])
+    flat = F.array(*[F.struct(F.lit(i).cast("long").alias("i"), F.lit(j).cast("long").alias("j"), F.lit(w).cast(kind).alias("w")) for i, r in enumerate(kernel) for j, w in enumerate(r)])
     x, y = view.dims
     moved = cells.withColumn("k", F.explode(flat)).select((F.col(x) - F.col("k.i")).alias("a0"), (F.col(y) - F.col("k.j")).alias("a1"), (F.col(value) * F.col("k.w")).alias("wv"), F.col("k.w").alias("w"))
     (x0, y0), (x1, y1) = view.slab.lo, view.slab.hi
