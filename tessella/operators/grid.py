@@ -41,12 +41,17 @@ def with_bounds(df: DataFrame, view: View, size: Sequence[int], edge: str = "cli
     return out
 
 
-def grid_agg(view: View, size: int | Sequence[int], aggs: Sequence[AggSpec], value: str = "c", *, slab: Slab | None = None, where: Column | None = None, edge: str = "clip", bounds: bool = False) -> DataFrame:
+def grid_agg(view: View, size: int | Sequence[int], aggs: Sequence[AggSpec], value: str = "c", *, slab: Slab | None = None, where: Column | None = None, edge: str = "clip", bounds: bool = False, strategy: str | None = None, n_parts: int | None = None, **how) -> DataFrame:
     """One row for each box with a cell: its place g0.., on demand its bounds, and the aggregates.
 
     Spark's partial aggregation is the local phase and its exchange of one row for each box and
-    task the merge, so no raw cell moves.
+    task the merge, so no raw cell moves. With a `strategy` (coarse, fine, hybrid, auto, or decide for
+    the cheapest by the cost model) the work is split into `n_parts` that way: see plans.run.
     """
+    if strategy is not None:
+        from ..plans import run
+
+        return run.grid_by(view, size, aggs, value, strategy=strategy, n_parts=n_parts, slab=slab, where=where, edge=edge, bounds=bounds, **how)
     v = view.cut(slab, where)
     size = spread(size, v.rank)
     keys = box_keys(v, size)
@@ -61,7 +66,7 @@ def two_phase(labelled: DataFrame, keys: Sequence[str], aggs: Sequence[AggSpec],
     """
     need_mergeable(tuple(aggs), "a two-phase plan")
     local = labelled.groupBy("part", *keys).agg(*[c for a in aggs for c in a.partial(F.col(value))])
-    local = local.coalesce(1) if reduce_on == "one" else local
+    local = local.repartition(1) if reduce_on == "one" else local
     return local.groupBy(*keys).agg(*[c for a in aggs for c in a.merge()]).select(*keys, *[a.finish() for a in aggs])
 
 
@@ -90,10 +95,12 @@ def trimmed_mean(values: np.ndarray, share: float = 0.1) -> float:
     return float(kept.sum()) / len(kept)
 
 
-def pairwise_difference(values: np.ndarray) -> float:
-    """Sum of absolute differences of all pairs: quadratic by definition, here from ranks."""
-    s = np.sort(values)
-    return float((s * (2 * np.arange(len(s)) - len(s) + 1)).sum())
+def pairwise_difference(values: np.ndarray, block: int = 2048) -> float:
+    """Sum of absolute differences of all pairs, pair by pair: a load that is quadratic in the box."""
+    total = 0.0
+    for i in range(0, len(values), block):
+        total += float(np.abs(values[i : i + block, None] - values).sum())
+    return total / 2
 
 
 def serial_grid(rows: Iterator[Sequence[int]], slab: Slab, size: Sequence[int]) -> dict[tuple[int, ...], list[int]]:

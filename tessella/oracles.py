@@ -88,6 +88,16 @@ def nested(view: str, radius: Sequence[int], step: Sequence[int], names: Sequenc
     return f"{_levels(view, radius, step, 'box', most)}, b AS (SELECT unnest(range(0, (SELECT max(top) + 1 FROM lev))) AS level) SELECT CAST(b.level AS BIGINT) AS level, {agg(names)} FROM b LEFT JOIN lev ON lev.level <= b.level GROUP BY 1"
 
 
+def ring_bounds(levels: str, radius: Sequence[int], step: Sequence[int], view: str = "orders2d") -> str:
+    """Adds the bounds of each level's box: the first and last place whose doubled distance from the middle is short enough."""
+    at = ", ".join(
+        f"(SELECT min(i) FROM range(lo{k}, lo{k} + n{k}) q(i) WHERE abs(2 * i - (2 * lo{k} + n{k} - 1)) < 2 * ({r} + level * {t})) AS lo{k}, (SELECT max(i) FROM range(lo{k}, lo{k} + n{k}) q(i) WHERE abs(2 * i - (2 * lo{k} + n{k} - 1)) < 2 * ({r} + level * {t})) AS hi{k}"
+        for k, (r, t) in enumerate(zip(radius, step, strict=True))
+    )
+    sides = ", ".join(f"min({d}) AS lo{k}, max({d}) - min({d}) + 1 AS n{k}" for k, d in enumerate(AXES[: RANK[view]]))
+    return f"SELECT l.*, {at} FROM ({levels}) l, (SELECT {sides} FROM ({CELLS[view]})) b"
+
+
 def parts(size: Sequence[int], n: int, strategy: str, leftover: str = "coarse", view: str = "orders2d", extra: str = "") -> str:
     """CTE `p`: the cells of a 2-D view with g0, g1, g_ord and part."""
     gx, gy = size
@@ -103,6 +113,41 @@ def parts(size: Sequence[int], n: int, strategy: str, leftover: str = "coarse",
  u AS (SELECT *, g0 * ty + g1 AS g_ord FROM t), p AS (SELECT *, CAST({part} AS BIGINT) AS part FROM u)"""
 
 
+def sampled(size: Sequence[int], n: int, level: str, every: int = 7, strategy: str = "fine", work: float = 1.0) -> str:
+    """CTEs `p`, `q` (sampled and passing cells of each tile) and `w` (cost_milli of every tile)."""
+    return (
+        parts(size, n, strategy)
+        + f", q AS (SELECT g_ord, count(*) AS n_samp, count(*) FILTER (WHERE {keep(level)}) AS n_pass FROM p WHERE o_orderkey % {every} = 0 GROUP BY 1)"
+        + ", m AS (SELECT max(tx * ty) AS m, max(n0 * n1) AS cells FROM p), z AS (SELECT sum(n_pass) / sum(n_samp) AS f FROM q)"
+        + f", w AS (SELECT r.g_ord, CAST(round((coalesce(n_pass / n_samp, f, 1.0) * {work} + 12.2) * (cells / m) * 1000) AS BIGINT) AS cost_milli"
+        + " FROM (SELECT unnest(range((SELECT m FROM m))) AS g_ord) r LEFT JOIN q USING (g_ord), z, m)"
+    )
+
+
+def auto_parts(size: Sequence[int], n: int, level: str, every: int = 7, work: float = 1.0) -> str:
+    """CTE `pa`: the cells with the part of the optimal split of sampled costs (of equally good cuts the first)."""
+    out = sampled(size, n, level, every, work=work) + ", ps AS (SELECT g_ord + 1 AS e, sum(cost_milli) OVER (ORDER BY g_ord) AS s FROM w UNION ALL SELECT 0, 0)"
+    out += ", d1 AS (SELECT e, s AS val, 0 AS k FROM ps WHERE e > 0)"
+    for i in range(2, n + 1):
+        out += f", d{i} AS (SELECT e, val, k FROM (SELECT b.e, greatest(d.val, b.s - a.s) AS val, a.e AS k, row_number() OVER (PARTITION BY b.e ORDER BY greatest(d.val, b.s - a.s), a.e) AS rn FROM ps a JOIN d{i - 1} d ON a.e = d.e JOIN ps b ON a.e < b.e) WHERE rn = 1)"
+    out += ", cut AS (SELECT " + f"d{n}.k AS s{n - 1}"
+    joins = f" FROM m JOIN d{n} ON d{n}.e = m.m"
+    for i in range(n - 1, 1, -1):
+        out += f", d{i}.k AS s{i - 1}"
+        joins += f" JOIN d{i} ON d{i}.e = d{i + 1}.k"
+    part = " + ".join(f"CASE WHEN g_ord >= s{i} THEN 1 ELSE 0 END" for i in range(1, n))
+    return out + joins + f"), pa AS (SELECT p.* REPLACE (CAST({part} AS BIGINT) AS part) FROM p, cut)"
+
+
+def trimmed(view: str, size: Sequence[int], share: float = 0.1) -> str:
+    """The mean of each box without its least and greatest values."""
+    keys = ", ".join(f"({d} - lo{k}) // {g} AS g{k}" for k, (d, g) in enumerate(zip(AXES, size, strict=False)))
+    ks = ", ".join(f"g{k}" for k in range(len(size)))
+    ranked = f"r AS (SELECT *, row_number() OVER (PARTITION BY {ks} ORDER BY c) - 1 AS i, count(*) OVER (PARTITION BY {ks}) AS n FROM (SELECT {keys}, c FROM cells, s))"
+    edge = f"CAST(floor(n * CAST({share} AS DOUBLE)) AS BIGINT)"
+    return f"{cells(view)}, {ranked} SELECT {ks}, CAST(sum(c) AS DOUBLE) / count(*) AS trimmed FROM r WHERE i >= {edge} AND i < n - {edge} GROUP BY ALL"
+
+
 def keep(level: str) -> str:
     """The predicate of a skewed view, over cells and s."""
     from .views import SKEW
@@ -116,9 +161,12 @@ def kmeans(view: str, size: Sequence[int], k: int, iterations: int, where: str =
     """Every iteration written out."""
     keys = ", ".join(f"({d} - lo{i}) // {g} AS g{i}" for i, (d, g) in enumerate(zip(AXES, size, strict=False)))
     ks = ", ".join(f"g{i}" for i in range(len(size)))
-    out = f"{cells(view)}, b AS (SELECT {keys}, c FROM cells, s WHERE c IS NOT NULL AND {where}), k0 AS (SELECT {ks}, j, CAST(min(c) AS DOUBLE) + CAST(max(c) - min(c) AS DOUBLE) / {2 * k} * (2 * j + 1) AS centroid, 0 AS n FROM b, range({k}) r(j) GROUP BY {ks}, j)"
+    bs = ", ".join(f"b.g{i}" for i in range(len(size)))
+    ds = ", ".join(f"k.g{i}" for i in range(len(size)))
+    out = f"{cells(view)}, b AS MATERIALIZED (SELECT row_number() OVER () AS rid, {keys}, c FROM cells, s WHERE c IS NOT NULL AND {where})"
+    out += f", k0 AS MATERIALIZED (SELECT {ks}, j, CAST(min(c) AS DOUBLE) + CAST(max(c) - min(c) AS DOUBLE) / {2 * k} * (2 * j + 1) AS centroid, 0 AS n FROM b, range({k}) r(j) GROUP BY {ks}, j)"
     for i in range(iterations):
-        out += f", d{i} AS (SELECT {', '.join(f'b.g{m}' for m in range(len(size)))}, b.c, arg_min(j, struct_pack(d := (c - centroid) * (c - centroid), j := j)) AS j FROM (SELECT *, row_number() OVER () AS rid FROM b) b JOIN k{i} USING ({ks}) GROUP BY rid, b.c, {', '.join(f'b.g{m}' for m in range(len(size)))})"
+        out += f", d{i} AS (SELECT {bs}, any_value(b.c) AS c, min(struct_pack(d := (c - centroid) * (c - centroid), j := j)).j AS j FROM b JOIN k{i} USING ({ks}) GROUP BY rid, {bs})"
         out += f", m{i} AS (SELECT {ks}, j, CAST(sum(c) AS BIGINT) AS t, count(*) AS n FROM d{i} GROUP BY ALL)"
-        out += f", k{i + 1} AS (SELECT {', '.join(f'k.g{m}' for m in range(len(size)))}, k.j, CASE WHEN m.n > 0 THEN m.t / m.n ELSE k.centroid END AS centroid, coalesce(m.n, 0) AS n FROM k{i} k LEFT JOIN m{i} m USING ({ks}, j))"
+        out += f", k{i + 1} AS MATERIALIZED (SELECT {ds}, k.j, CASE WHEN m.n > 0 THEN m.t / m.n ELSE k.centroid END AS centroid, coalesce(m.n, 0) AS n FROM k{i} k LEFT JOIN m{i} m USING ({ks}, j))"
     return f"{out} SELECT {ks}, j AS cluster, centroid, CAST(n AS BIGINT) AS n FROM k{iterations}"

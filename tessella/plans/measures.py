@@ -6,10 +6,10 @@ import time
 from collections.abc import Sequence
 from statistics import median
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..model import View, spread
+from ..model import Slab, View, spread
 from .partition import idiv
 
 
@@ -38,10 +38,10 @@ def cut_tiles(labelled: DataFrame) -> DataFrame:
 
 
 def contiguous_runs(view: View, labelled: DataFrame) -> DataFrame:
-    """part and the number of runs of adjacent addresses it reads."""
+    """part and the number of runs of adjacent addresses it reads: cells whose predecessor the part does not hold."""
     at = labelled.select("part", view.linear().alias("at"))
-    gap = F.col("at") - F.lag("at").over(Window.partitionBy("part").orderBy("at"))
-    return at.select("part", F.when(gap == 1, 0).otherwise(1).alias("new")).groupBy("part").agg(F.sum("new").alias("runs"))
+    after = at.select("part", (F.col("at") + 1).alias("at"), F.lit(0).alias("_follows"))
+    return at.join(after, ["part", "at"], "left").groupBy("part").agg(F.count_if(F.col("_follows").isNull()).alias("runs"))
 
 
 def chunk_id(view: View, chunk: Sequence[int]) -> Column:
@@ -70,6 +70,24 @@ def io_counts(view: View, size: int | Sequence[int], stride: int | Sequence[int]
     return {"naive": (boxes, boxes, boxes), "data_reuse": (s, boxes, boxes), "all_reuse": (s, s, boxes)}
 
 
+def ring_io_counts(slab: Slab, radius: Sequence[int], step: Sequence[int], most: int | None = None) -> dict[str, tuple[int, int, int]]:
+    """Loads, accesses and updates of nested boxes, by method, over a dense slab."""
+    from ..operators.rings import last_level, level_bounds
+
+    boxes = [level_bounds(slab, radius, step, n).cells for n in range(last_level(slab, radius, step, most) + 1)]
+    if not boxes:
+        return {}
+    return {"naive": (sum(boxes),) * 3, "data_reuse": (boxes[-1], sum(boxes), sum(boxes)), "all_reuse": (boxes[-1], boxes[-1], boxes[-1])}
+
+
+def counted_io(view: View, size: int | Sequence[int], method: str, value: str = "c") -> DataFrame:
+    """Updates of the boxes, counted from the rows that a sliding method makes rather than from a formula."""
+    from ..functions.aggs import COUNT
+    from ..operators.sliding import sliding_agg
+
+    return sliding_agg(view, size, (COUNT,), value, method=method).agg(F.sum("cnt").alias("updates"), F.count("*").alias("boxes"))
+
+
 def time_query(df: DataFrame, runs: int = 3) -> float:
     """Median seconds to compute all rows."""
     out = []

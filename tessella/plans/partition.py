@@ -12,7 +12,6 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.aggs import StrategyNotSupported
 from ..model import View, spread, sum_of
 from ..operators.grid import box_keys, box_ordinal, tiles
 
@@ -74,6 +73,44 @@ def hybrid(v: View, size: Sizes, n: int, leftover: str = "coarse") -> Column:
     return F.when(ordinal < whole, ordinal % n).otherwise(rest)
 
 
+def is_cut(view: View, size: Sizes, n: int, strategy: str, leftover: str = "coarse", cut: str = "tiles", **_) -> Column:
+    """Whether parts share a cell's tile: whether its first and its last cell lie in different ones."""
+    size = spread(size, view.rank)
+    counts = tiles(view.slab, size)
+    m = int(np.prod(counts))
+    axis = max([k for k, t in enumerate(counts) if t > 1], default=0)
+    ordinal, width = box_ordinal(view, size), _inside(view, size)[1]
+
+    def even(o: Column, of: int) -> Column:
+        w = width[axis]
+        return idiv(o * w * n, w * of) != idiv((o * w + w - 1) * n, w * of)
+
+    split = _product(width) > 1 if n > 1 else F.lit(False)
+    if strategy == "coarse" and cut == "rows":
+        d, l = F.col(view.dims[0]) - view.slab.lo[0], view.slab.extent[0]
+        first = d - d % size[0]
+        return idiv(first * n, l) != idiv((first + width[0] - 1) * n, l)
+    if strategy == "coarse":
+        return even(ordinal, m)
+    if strategy == "fine":
+        return split
+    if strategy == "hybrid":
+        whole = n * (m // n)
+        return F.when(ordinal < whole, F.lit(False)).otherwise(split if leftover == "fine" else even(ordinal - whole, max(1, m - whole)))
+    return F.lit(False)
+
+
+def first_part(view: View, size: Sizes, n: int, strategy: str) -> Column:
+    """The part of the first cell of a cell's tile, under coarse or hybrid."""
+    size = spread(size, view.rank)
+    m = int(np.prod(tiles(view.slab, size)))
+    ordinal = box_ordinal(view, size)
+    if strategy == "coarse":
+        return idiv(ordinal * n, m)
+    whole = n * (m // n)
+    return F.when(ordinal < whole, ordinal % n).otherwise(idiv((ordinal - whole) * n, max(1, m - whole)))
+
+
 def by_separators(v: View, size: Sizes, separators: Sequence[int]) -> Column:
     """Whole tiles: the number of separators (first tile of each later part) up to a cell's tile."""
     ordinal = box_ordinal(v, spread(size, v.rank))
@@ -162,8 +199,12 @@ def split_bisect(costs: Sequence[float], n: int, steps: int = 60) -> float:
     return high
 
 
-def split_greedy_rows(costs: DataFrame, n: int, blocks: int = 64) -> DataFrame:
-    """g_ord and part for more tiles than a driver holds: prefix sums by blocks, then inside each block."""
+def split_greedy_rows(costs: DataFrame, n: int, blocks: int | None = None) -> DataFrame:
+    """g_ord and part for more tiles than a driver holds: prefix sums by blocks, then inside each block.
+
+    Blocks are as many as the session's shuffle partitions, 64 at least, so each stays one small task's.
+    """
+    blocks = blocks or max(64, int(costs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     size = F.greatest(F.lit(1).cast("long"), idiv(costs.select(F.max("g_ord")).first()[0] * F.lit(1) + blocks, blocks))
     cut = costs.withColumn("_b", idiv(F.col("g_ord"), size))
     sums = cut.groupBy("_b").agg(F.sum("cost_milli").alias("_s"))
@@ -177,11 +218,12 @@ def choose_solver(m: int, n: int, budget: float = 5e7) -> str:
     return "dp" if n * m * m <= budget else "greedy"
 
 
-def auto(view: View, size: Sizes, n: int, where: Column, *, every: int = 100, work: float = 1.0, budget: float = 5e7) -> list[int]:
-    """Separators from sampled costs; a driver list only as long as the tiles are few."""
+def auto(view: View, size: Sizes, n: int, where: Column, *, every: int = 100, work: float = 1.0, budget: float = 5e7, most: int = 1_000_000) -> list[int]:
+    """Separators from sampled costs. Costs of up to `most` tiles are split on the driver; of more, only the n separators get there."""
     m = int(np.prod(tiles(view.slab, spread(size, view.rank))))
-    if m > 1_000_000:
-        raise StrategyNotSupported("so many tiles are split by split_greedy_rows")
-    rows = tile_costs(view, size, tile_density(view, size, where, every), work=work).orderBy("g_ord").collect()
-    costs = [r.cost_milli for r in rows]
-    return split_dp(costs, n)[0] if choose_solver(m, n, budget) == "dp" else split_greedy(costs, n)
+    costs = tile_costs(view, size, tile_density(view, size, where, every), work=work)
+    if m > most:
+        firsts = split_greedy_rows(costs, n).groupBy("part").agg(F.min("g_ord").alias("g")).orderBy("part").collect()
+        return [r.g for r in firsts[1:]]
+    listed = [r.cost_milli for r in costs.orderBy("g_ord").collect()]
+    return split_dp(listed, n)[0] if choose_solver(m, n, budget) == "dp" else split_greedy(listed, n)
