@@ -49,29 +49,34 @@ def _divided(s: Column, n: Column) -> Column:
     return F.when(n > 0, s / n)
 
 
-def _squares(c: Column) -> Column:
-    return F.var_pop(c) * F.count(c)
+def _moments(c: Column) -> Column:
+    """Count, mean and squares around the mean."""
+    return F.struct(F.count(c).cast("double").alias("n"), F.coalesce(F.avg(c.cast("double")), F.lit(0.0)).alias("mean"), F.coalesce(F.var_pop(c.cast("double")) * F.count(c), F.lit(0.0)).alias("inner"))
 
 
-def _mean_squares(c: Column) -> Column:
-    s = F.sum(c.cast("double"))
-    return F.when(F.count(c) > 0, s * s / F.count(c))
+def _merged_moments(c: Column) -> Column:
+    """One after the other, so that large means don't cancel; there is one row for each part of a box."""
 
+    def join(a: Column, b: Column) -> Column:
+        n, far = a["n"] + b["n"], b["mean"] - a["mean"]
+        some = F.greatest(n, F.lit(1.0))
+        return F.struct(n.alias("n"), (a["mean"] + far * b["n"] / some).alias("mean"), (a["inner"] + b["inner"] + far * far * a["n"] * b["n"] / some).alias("inner"))
 
-def _spread(n: Column, s: Column, inner: Column, mean: Column) -> Column:
-    """Sample variance of merged parts: squares within the parts, and between their means."""
-    return F.when(n > 1, F.greatest(F.lit(0.0), inner + mean - s * s / n) / (n - 1))
+    zero = F.struct(F.lit(0.0).alias("n"), F.lit(0.0).alias("mean"), F.lit(0.0).alias("inner"))
+    return F.aggregate(F.collect_list(c), zero, join)
 
 
-_FOUR = (F.count, lambda c: F.sum(c.cast("double")), _squares, _mean_squares)
+def _variance(c: Column) -> Column:
+    return F.when(c["n"] > 1, c["inner"] / (c["n"] - 1))
+
 
 COUNT = AggSpec("cnt", F.count, (F.count,), (F.sum,), invertible=True, kinds=("count",))
 SUM = AggSpec("total", F.sum, (F.sum,), (F.sum,), invertible=True, kinds=("sum",))
 AVG = AggSpec("mean", lambda c: _divided(F.sum(c), F.count(c)), (F.sum, F.count), (F.sum, F.sum), _divided, invertible=True, kinds=("sum", "count"))
 MIN = AggSpec("low", F.min, (F.min,), (F.min,), kinds=("low",))
 MAX = AggSpec("high", F.max, (F.max,), (F.max,), kinds=("high",))
-VARIANCE = AggSpec("var", F.var_samp, _FOUR, (F.sum,) * 4, _spread, p_elem=2.0)
-STDDEV = AggSpec("dev", F.stddev_samp, _FOUR, (F.sum,) * 4, lambda *c: F.sqrt(_spread(*c)), p_elem=2.0)
+VARIANCE = AggSpec("var", F.var_samp, (_moments,), (_merged_moments,), _variance, p_elem=2.0)
+STDDEV = AggSpec("dev", F.stddev_samp, (_moments,), (_merged_moments,), lambda c: F.sqrt(_variance(c)), p_elem=2.0)
 MEDIAN = AggSpec("med", lambda c: F.median(c), p_elem=8.0)
 DISTINCT = AggSpec("distinct_values", F.count_distinct, p_elem=4.0)
 APPROX_DISTINCT = AggSpec("about_distinct", lambda c: F.approx_count_distinct(c, 0.01), p_elem=4.0)

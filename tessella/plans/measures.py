@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import time
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 from statistics import median
 
 from pyspark.sql import Column, DataFrame
@@ -88,16 +88,21 @@ def counted_io(view: View, size: int | Sequence[int], method: str, value: str =
     return sliding_agg(view, size, (COUNT,), value, method=method).agg(F.sum("cnt").alias("updates"), F.count("*").alias("boxes"))
 
 
-def time_query(df: DataFrame, runs: int = 3) -> float:
-    """Median seconds to compute all rows."""
+def time_plan(make: Callable[[], DataFrame], runs: int = 3) -> float:
+    """Median seconds to make a plan, with the jobs that this takes, and to compute all its rows."""
     out = []
     for _ in range(runs):
         t = time.perf_counter()
-        df.write.format("noop").mode("overwrite").save()
+        make().write.format("noop").mode("overwrite").save()
         out.append(time.perf_counter() - t)
     return median(out)
 
 
+def time_query(df: DataFrame, runs: int = 3) -> float:
+    """Median seconds to compute all rows."""
+    return time_plan(lambda: df, runs)
+
+
 def relative_gain(slow: float, fast: float) -> float:
     return 100 * (slow - fast) / slow
 

@@ -156,10 +156,10 @@ def test_oracles(spark, sf):
     from tessella.workloads import QUERIES, SQL
 
     con = duckdb.connect()
-    for t in "region nation customer supplier part orders lineitem events documents embeddings pages labels conversations".split():
+    for t in "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split():
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
     text = lambda v: "~" if v is None else f"{v:.9g}" if isinstance(v, float) else str(v)
-    for name in list(SQL)[::12]:
+    for name in list(SQL)[::8]:
         df, want = QUERIES[name](spark, sf), con.sql(SQL[name])
         cols = sorted(df.columns)
         assert cols == sorted(want.columns)
