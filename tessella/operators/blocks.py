@@ -46,18 +46,21 @@ def _visit(kind: str, x: np.ndarray, size: Sequence[int], first: Sequence[int],
     return out.reshape(count)
 
 
-def _update(kind: str, x: np.ndarray, size: Sequence[int], first: Sequence[int], count: Sequence[int], stride: Sequence[int]) -> np.ndarray:
-    out = None
-    for offset in product(*map(range, size)):
-        part = _at(x, offset, first, count, stride)
-        if out is None:
-            out = part.copy()
-        elif kind == "low":
-            np.minimum(out, part, out=out)
-        elif kind == "high":
-            np.maximum(out, part, out=out)
-        else:
-            out += part
+def _update(kind: str, x: np.ndarray, size: Sequence[int], first: Sequence[int], count: Sequence[int], stride: Sequence[int], near: int = 1 << 14) -> np.ndarray:
+    """Bands of about `near` boxes at once, so that what cells update stays in the cache."""
+    out = np.empty(count, x.dtype)
+    join = {"low": np.minimum, "high": np.maximum}.get(kind, np.add)
+    rows = max(1, near // max(1, int(np.prod(count[1:]))))
+    for top in range(0, count[0], rows):
+        n = min(rows, count[0] - top)
+        held = out[top : top + n]
+        start, some = (first[0] + top * stride[0], *first[1:]), (n, *count[1:])
+        for i, offset in enumerate(product(*map(range, size))):
+            part = _at(x, offset, start, some, stride)
+            if i:
+                join(held, part, out=held)
+            else:
+                held[...] = part
     return out
 
 
@@ -93,8 +96,17 @@ KERNELS = {"visit": _visit, "update": _update, "frame": _frame, "prefix": _prefi
 class Boxes:
     """The sliding boxes of a slab: sizes, strides and how many there are along each dimension."""
 
-    def __init__(self, lo: Sequence[int], size: Sequence[int], stride: Sequence[int], count: Sequence[int]) -> None:
+    def __init__(self, lo: Sequence[int], size: Sequence[int], stride: Sequence[int], count: Sequence[int], hi: Sequence[int] | None = None) -> None:
         self.lo, self.size, self.stride, self.count = (tuple(map(int, x)) for x in (lo, size, stride, count))
+        self.hi = tuple(hi) if hi is not None else tuple(l + (n - 1) * s + g - 1 for l, n, s, g in zip(self.lo, self.count, self.stride, self.size, strict=True))
+
+    def cells(self, starts: Sequence[int], counts: Sequence[int]) -> np.ndarray:
+        """How many cells of the slab lie in each box of a grid of anchors."""
+        out = np.ones(tuple(counts), np.int64)
+        for k, (a, n, s, g, h) in enumerate(zip(starts, counts, self.stride, self.size, self.hi, strict=True)):
+            side = np.minimum(g, h + 1 - (a + np.arange(n) * s))
+            out *= side.reshape([-1 if i == k else 1 for i in range(len(counts))])
+        return out
 
     def touched(self, low: Sequence[int], high: Sequence[int], own: bool) -> tuple[list[int], list[int]]:
         """First and number of the boxes whose anchor lies between low and high (own), or which hold a cell between them."""
@@ -106,10 +118,11 @@ class Boxes:
             counts.append(max(0, b - a + 1))
         return firsts, counts
 
-    def of_block(self, block: np.ndarray, there: np.ndarray, origin: Sequence[int], kinds: Sequence[str], kernel: str, reach: Sequence[int] | None = None) -> list[np.ndarray] | None:
+    def of_block(self, block: np.ndarray, there: np.ndarray, origin: Sequence[int], kinds: Sequence[str], kernel: str, reach: Sequence[int] | None = None, whole: bool | None = None) -> list[np.ndarray] | None:
         """Anchors and parts of the boxes that a block's cells lie in; with `reach`, of those anchored in its first cells only.
 
-        `there` tells which cells of the block are present.
+        `there` tells which cells of the block are present. With `whole`, only boxes all of whose cells the
+        block has, or (False) only the others.
         """
         high = [o + n - 1 for o, n in zip(origin, block.shape if reach is None else reach, strict=True)]
         firsts, counts = self.touched(origin, high, reach is not None)
@@ -121,8 +134,13 @@ class Boxes:
         inside = [a - o + p[0] for a, o, p in zip(starts, origin, pads, strict=True)]
         out, made = [], {}
         padded = np.pad(there, pads)
-        n = KERNELS[kernel]("count", padded.astype(np.int64), self.size, inside, counts, self.stride)
+        counting = "prefix" if whole is not None else kernel
+        n = KERNELS[counting]("count", padded.astype(np.int64), self.size, inside, counts, self.stride)
         some = n > 0
+        if whole is not None:
+            some &= (n == self.cells(starts, counts)) == whole
+        if not some.any():
+            return None
         for kind in kinds:
             if kind == "count":
                 made[kind] = n
@@ -136,10 +154,36 @@ class Boxes:
         anchors = [p * s + a for p, s, a in zip(places, self.stride, starts, strict=True)]
         return [*(a.astype(np.int64) for a in anchors), *out]
 
-    def of_cells(self, at: list[np.ndarray], values: np.ndarray, kinds: Sequence[str], kernel: str) -> Iterator[list[np.ndarray]]:
-        """Anchors and parts of the boxes that these cells lie in: partial ones, since other cells may lie in them too."""
+    def of_cells(self, at: list[np.ndarray], values: np.ndarray, kinds: Sequence[str], kernel: str, whole: bool) -> Iterator[list[np.ndarray]]:
+        """Anchors and parts of the boxes that these cells lie in: those that need no other cell, or those that other cells may lie in too.
+
+        Cells too sparse for a block, or given more than once, only make boxes of the second kind.
+        """
         if not len(values):
             return
+        for part in self._apart(at):
+            yield from self._of_hull([a[part] for a in at], values[part], kinds, kernel, whole)
+
+    def _apart(self, at: list[np.ndarray]) -> Iterator[np.ndarray]:
+        """The cells in groups between which a dimension has a gap: pieces of several files, say."""
+        todo = [(np.arange(len(at[0])), 0)]
+        while todo:
+            rows, tried = todo.pop()
+            if tried == len(at):
+                yield rows
+                continue
+            for k in range(tried, len(at)):
+                seen, spot = np.unique(at[k][rows], return_inverse=True)
+                if len(seen) < seen[-1] - seen[0] + 1:
+                    group = np.cumsum(np.r_[0, np.diff(seen) > 1])[spot]
+                    order = np.argsort(group, kind="stable")
+                    cuts = np.flatnonzero(np.diff(group[order])) + 1
+                    todo += [(part, k + 1) for part in np.split(rows[order], cuts)]
+                    break
+            else:
+                yield rows
+
+    def _of_hull(self, at: list[np.ndarray], values: np.ndarray, kinds: Sequence[str], kernel: str, whole: bool) -> Iterator[list[np.ndarray]]:
         low = [int(a.min()) for a in at]
         shape = [int(a.max()) - l + 1 for a, l in zip(at, low, strict=True)]
         if np.prod([float(n) for n in shape]) <= SPARSE * len(values) + 1024:
@@ -148,10 +192,12 @@ class Boxes:
             if seen.max() == 1:
                 block = np.zeros(len(seen), values.dtype)
                 block[spots] = values
-                rows = self.of_block(block.reshape(shape), (seen > 0).reshape(shape), low, kinds, kernel)
+                rows = self.of_block(block.reshape(shape), (seen > 0).reshape(shape), low, kinds, kernel, whole=whole)
                 if rows is not None:
                     yield rows
                 return
+        if whole:
+            return
         step = max(1, (1 << 22) // int(np.prod([-(-g // s) for g, s in zip(self.size, self.stride, strict=True)])))
         for i in range(0, len(values), step):
             rows = self._scattered([a[i : i + step] for a in at], values[i : i + step], kinds)

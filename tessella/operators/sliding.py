@@ -5,13 +5,13 @@ updates the boxes that cover it); data_reuse (portions are loaded once, and the
 box in it visited again); frame and prefix (as all_reuse, with a pass for each dimension or with
 running sums inside a portion); halo (overlapping chunks, each on its own) and stitch (chunks
 without overlap, joined with their neighbours at query time). Of all but naive, halo and
-stitch only partial rows move: those of a box that several portions hold cells of are merged.
+stitch only rows of boxes that several portions hold cells of move, to be merged.
 Groups without a present cell have no row; sparse arrays need no filling.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator, Sequence
+from collections.abc import Callable, Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
@@ -58,25 +58,38 @@ STREAMED = {"all_reuse": "update", "data_reuse": "visit", "frame": "frame", "pre
 
 
 def boxes_of(slab: Slab, size: Sequence[int], stride: Sequence[int], edge: str) -> Boxes:
-    return Boxes(slab.lo, size, stride, anchor_counts(slab, size, stride, edge))
+    return Boxes(slab.lo, size, stride, anchor_counts(slab, size, stride, edge), slab.hi)
+
+
+def _two_kinds(rows: DataFrame, made: Callable[[bool], Callable], keys: Sequence[str], schema: str, aggs: Sequence[AggSpec]) -> DataFrame:
+    """Boxes whose cells stand together are finished where they are; only those that portions share are shuffled and merged.
+
+    The rows are read for each of the two kinds, which is far less than moving a row for every box.
+    """
+    done = [a.finish() for a in aggs]
+    alone = rows.mapInArrow(made(True), schema).select(*keys, *done)
+    shared = rows.mapInArrow(made(False), schema).groupBy(*keys).agg(*[c for a in aggs for c in a.merge()]).select(*keys, *done)
+    return alone.unionByName(shared)
 
 
 def _streamed(v: View, boxes: Boxes, aggs: Sequence[AggSpec], value: str, method: str) -> DataFrame:
-    """Portions of cells in the order in which they are stored, then a merge of the boxes that portions share."""
+    """Portions of cells in the order in which they are stored; a cell stands in one row."""
     parts = block_schema(tuple(aggs), v.df.schema[value].dataType, method)
     names, kinds, types = zip(*parts, strict=True)
     keys = [f"a{k}" for k in range(v.rank)]
     kernel = STREAMED[method]
     columns, out, kept = [*v.dims, value], [*keys, *names], ["long"] * v.rank + list(types)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for at, values in portions(batches, columns):
-            for rows in boxes.of_cells(at, values, kinds, kernel):
-                yield batch(rows, out, kept)
+    def made(whole: bool) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for at, values in portions(batches, columns):
+                for rows in boxes.of_cells(at, values, kinds, kernel if whole else "frame", whole):
+                    yield batch(rows, out, kept)
+
+        return run
 
     schema = ", ".join(f"{n} {t}" for n, t in zip(out, kept, strict=True))
-    local = v.df.select(*columns).mapInArrow(run, schema)
-    return local.groupBy(*keys).agg(*[c for a in aggs for c in a.merge()]).select(*keys, *[a.finish() for a in aggs])
+    return _two_kinds(v.df.select(*columns), made, keys, schema, aggs)
 
 
 def sliding_agg(view: View, size: Sizes, aggs: Sequence[AggSpec], value: str = "c", *, stride: Sizes = 1, method: str = "auto", edge: str = "valid", chunk: Sizes = 64, where: Column | None = None, slab: Slab | None = None) -> DataFrame:
@@ -117,17 +130,19 @@ def slide_tiles(tiles: DataFrame, boxes: Boxes, aggs: Sequence[AggSpec], slab: S
     keys = [f"a{k}" for k in range(rank)]
     out, kept = [*keys, *names], ["long"] * rank + list(types)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for origin, cells, there in chunked.blocks(b, slab):
-                rows = boxes.of_block(cells, there, origin, kinds, kernel)
-                if rows is not None:
-                    yield batch(rows, out, kept)
+    def made(whole: bool) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                for origin, cells, there in chunked.blocks(b, slab):
+                    rows = boxes.of_block(cells, there, origin, kinds, kernel if whole else "frame", whole=whole)
+                    if rows is not None:
+                        yield batch(rows, out, kept)
+
+        return run
 
     schema = ", ".join(f"{n} {t}" for n, t in zip(out, kept, strict=True))
     rows = tiles if slab is None else chunked.chunks_for(tiles, slab)
-    local = rows.select("origin", "shape", "payload").mapInArrow(run, schema)
-    return local.groupBy(*keys).agg(*[c for a in aggs for c in a.merge()]).select(*keys, *[a.finish() for a in aggs])
+    return _two_kinds(rows.select("origin", "shape", "payload"), made, keys, schema, aggs)
 
 
 def slide_halo(tiles: DataFrame, boxes: Boxes, aggs: Sequence[AggSpec], slab: Slab | None = None) -> DataFrame:

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .model import Slab, View, div
+from .store import once
 
 
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -25,6 +26,20 @@ def orders2d(spark: SparkSession, sf_dir: str, width: int = 100) -> View:
     return View(df, ("x", "y"), Slab((0, 0), (-1 if top is None else top // width, width - 1)), lambda s: F.col("o_orderkey").between(s.lo[0] * width, s.hi[0] * width + width - 1))
 
 
+def repeated(spark: SparkSession, sf_dir: str, times: int, width: int = 1000) -> View:
+    """The orders one after the other `times` times, rows of `width`: a larger array for timing, stored as cells in row-major order."""
+    orders = read(spark, sf_dir, "orders")
+    n = orders.count()
+    key = F.col("o_orderkey") + F.col("id") * n
+
+    def write(path: str) -> None:
+        cells = orders.join(F.broadcast(spark.range(times))).select(div(key, width).alias("x"), (key % width).alias("y"), F.col("o_totalprice").alias("v"), cents("o_totalprice").alias("c"))
+        cells.repartitionByRange(16, "x").sortWithinPartitions("x", "y").write.parquet(path)
+
+    df = spark.read.parquet(once(spark, ("repeated", sf_dir, times, width), write))
+    return View(df, ("x", "y"), Slab((0, 0), ((n * times) // width - 1, width - 1)), lambda s: F.col("x").between(s.lo[0], s.hi[0]))
+
+
 def orders3d(spark: SparkSession, sf_dir: str) -> View:
     key = F.col("o_orderkey")
     df = read(spark, sf_dir, "orders").select(div(key, 1000).alias("x"), (div(key, 20) % 50).alias("y"), (key % 20).alias("z"), cents("o_totalprice").alias("c"))
