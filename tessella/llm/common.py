@@ -2,11 +2,8 @@
 
 from __future__ import annotations
 
-import atexit
 import sys
-import tempfile
 import types
-import uuid
 from collections.abc import Callable, Iterator
 from typing import Any
 
@@ -15,47 +12,25 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Bytes of text that a Python worker handles at once.
-SLICE_BYTES = 4 << 20
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share, from spark.checkpoint.dir; a temporary one only where that is unset."""
-    path = spark.conf.get("spark.checkpoint.dir", None)
-    if path:
-        return path
-    now = spark.sparkContext._jsc.sc().getCheckpointDir()
-    if now.isDefined():
-        return now.get()
-    spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="tessella-"))
-    return spark.sparkContext._jsc.sc().getCheckpointDir().get()
-
+from ..store import materialise, release, shared_dir
 
-_written: list[tuple[SparkSession, str]] = []
+__all__ = ["WordHasher", "byte_texts", "digest", "labelled_ids", "materialise", "partitions", "release", "shared_dir", "slices", "str_texts", "table", "unused", "worker_cache"]
 
-
-def materialise(df: DataFrame) -> DataFrame:
-    """Write df as Parquet in the shared folder and read it back: cuts lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark).rstrip('/')}/tessella-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    _written.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def release(spark: SparkSession | None = None) -> None:
-    """Delete the tables that materialise() wrote."""
-    while _written:
-        session, path = _written.pop()
-        try:
-            jvm = session.sparkContext._jvm
-            where = jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(session.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
-        except Exception:  # the session may be gone at exit
-            return
+#: Bytes of text that a Python worker handles at once.
+SLICE_BYTES = 4 << 20
 
 
-atexit.register(release)
+def unused(df: DataFrame, *names: str) -> list[str]:
+    """Names like these that no column of df has, whatever the case."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for n in names:
+        i = 0
+        while (name := f"_{n}{i or ''}").lower() in taken:
+            i += 1
+        taken.add(name.lower())
+        out.append(name)
+    return out
 
 
 def worker_cache(key: Any, make: Callable[[], Any]) -> Any:
