@@ -98,15 +98,20 @@ def estimate(v: np.ndarray, n: np.ndarray, rounds: int = 200, alarm: float = 0.0
 
 
 def grams(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """Hashed byte 4-grams of the texts, one after the other, and where each text's begin and end."""
+    """Hashed byte 4-grams of the texts, one after the other, and where each text's begin and end.
+
+    Spaces follow each text, so it has as many grams as bytes; none takes bytes of two texts.
+    """
     data = np.frombuffer(b"".join(t + b"   " for t in texts) + b" ", np.uint8).astype(np.uint32)
     h = data[:-3] * np.uint32(0x9E3779B1)
     for k, m in ((1, 0x85EBCA77), (2, 0xC2B2AE3D), (3, 0x27D4EB2F)):
         h += data[k : len(data) - 3 + k] * np.uint32(m)
     h ^= h >> np.uint32(15)
     h *= np.uint32(0x2C1B3C6D)
-    ends = np.cumsum([len(t) + 3 for t in texts], dtype=np.int64)
-    return (h >> np.uint32(20)).astype(np.int32), np.concatenate([[0], ends])
+    sizes = np.fromiter(map(len, texts), np.int64, len(texts))
+    own = np.ones(len(data) - 1, bool)
+    own[(np.cumsum(sizes + 3)[:, None] - np.arange(1, 4)).ravel()] = False
+    return (h >> np.uint32(20)).astype(np.int32)[own[: len(h)]], np.concatenate([[0], np.cumsum(sizes)])
 
 
 @dataclass
@@ -115,16 +120,18 @@ class Scorer:
     bias: float
 
     def score(self, texts: list[bytes]) -> np.ndarray:
+        """Each text by itself: its score does not depend on what stands beside it."""
         h, ends = grams(texts)
-        sums = np.concatenate([[0.0], np.cumsum(self.weights[h])])
-        ends = np.minimum(ends, len(h))
-        return 1 / (1 + np.exp(-np.clip(self.bias + (sums[ends[1:]] - sums[ends[:-1]]) / np.maximum(ends[1:] - ends[:-1], 1), -60, 60)))
+        sizes = np.diff(ends)
+        sums = np.zeros(len(texts))
+        if len(h):
+            sums[sizes > 0] = np.add.reduceat(self.weights[h], ends[:-1][sizes > 0])
+        return 1 / (1 + np.exp(-np.clip(self.bias + sums / np.maximum(sizes, 1), -60, 60)))
 
 
 def shares(texts: list[bytes]) -> np.ndarray:
     """Each text's share of every gram."""
     h, ends = grams(texts)
-    ends = np.minimum(ends, len(h))
     rows = [np.bincount(h[a:b], minlength=DIMS) / max(b - a, 1) for a, b in zip(ends[:-1], ends[1:], strict=True)]
     return np.array(rows, np.float32).reshape(-1, DIMS)
 
