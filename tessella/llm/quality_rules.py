@@ -28,6 +28,8 @@ UPPER = bytes(range(65, 91))
 DIGITS = bytes(range(48, 58))
 MARKS = b".,;:!?\"'()-"
 RUN = 8
+#: Texts of fewer words fail the base rule.
+SHORT = 20
 STATS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_upper", "n_digits", "n_marks", "n_distinct", "n_lines", "n_bytes")
 STAT_SCHEMA = ", ".join(f"{s} long" for s in STATS)
 
@@ -97,8 +99,12 @@ def features(s: np.ndarray) -> np.ndarray:
     )
 
 
+def repetitive(s: np.ndarray) -> np.ndarray:
+    return 100 * s[:, 4] > 30 * s[:, 0]
+
+
 def base_failed(s: np.ndarray) -> np.ndarray:
-    return (s[:, 0] < 20) | (100 * s[:, 4] > 30 * s[:, 0])
+    return (s[:, 0] < SHORT) | repetitive(s)
 
 
 @dataclass(frozen=True)
@@ -165,13 +171,22 @@ class IsolationForest:
 class Rules:
     forest: IsolationForest | None
     threshold: float
+    #: The rules of short texts, where these are spared the base rule.
+    short: Rules | None = None
 
-    def verdict(self, s: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        failed = base_failed(s)
+    def _judged(self, s: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         if self.forest is None:
-            return np.zeros(len(s)), ~failed
+            return np.zeros(len(s)), np.ones(len(s), bool)
         score = self.forest.score(features(s))
-        return score, ~failed & (score <= self.threshold)
+        return score, score <= self.threshold
+
+    def verdict(self, s: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        score, kept = self._judged(s)
+        if self.short is None:
+            return score, kept & ~base_failed(s)
+        brief = s[:, 0] < SHORT
+        few, spared = self.short._judged(s)
+        return np.where(brief, few, score), np.where(brief, spared & (s[:, 0] > 0), kept) & ~repetitive(s)
 
 
 def calibrate(score: np.ndarray, good: np.ndarray, false_rejects: float = 0.005) -> float:
@@ -202,21 +217,32 @@ def text_statistics(docs: DataFrame, keep: list[str], text: str = "text") -> Dat
     return rows.mapInArrow(run, f"{kinds}, {STAT_SCHEMA}" if keep else STAT_SCHEMA)
 
 
-def fit_rules(docs: DataFrame, labels: DataFrame, sample: int = 4096, trees: int = 100, seed: int = 7, contamination: float = 0.02) -> Rules:
+def fit_rules(docs: DataFrame, labels: DataFrame, sample: int = 4096, trees: int = 100, seed: int = 7, contamination: float = 0.02, spare_short: bool = False) -> Rules:
     """Fit on at most `sample` labelled rows; all of them calibrate the threshold.
 
+    With `spare_short`, short texts with a word do not fail as such: a forest and a threshold of their own tell them.
+
     The forest grows on the good rows and so few bad ones (`contamination`) that splits isolate them.
     """
     some = labelled_ids(labels, ["quality"], sample)
-    rows = text_statistics(docs.select("doc_id", "text").join(F.broadcast(some), "doc_id"), ["doc_id", "quality"]).toPandas()
-    rows = rows.sort_values(["doc_id", *STATS]).reset_index(drop=True)
+    told = text_statistics(docs.select("doc_id", "text").join(F.broadcast(some), "doc_id"), ["doc_id", "quality"])
+    one = told.groupBy("doc_id").agg(F.min(F.struct("quality", *STATS)).alias("r")).select("doc_id", "r.*")  # ids may repeat
+    rows = one.toPandas().sort_values("doc_id").reset_index(drop=True)
     s, good = rows[list(STATS)].to_numpy(np.int64), rows["quality"].to_numpy() > 0
-    passed = ~base_failed(s) if len(rows) else np.zeros(0, bool)
+    long = Rules(*_grown(s, good, ~base_failed(s) if len(rows) else np.zeros(0, bool), trees, seed, contamination))
+    if not spare_short:
+        return long
+    brief = (s[:, 0] > 0) & (s[:, 0] < SHORT) & ~repetitive(s) if len(rows) else np.zeros(0, bool)
+    return Rules(long.forest, long.threshold, Rules(*_grown(s, good, brief, trees, seed, contamination)))
+
+
+def _grown(s: np.ndarray, good: np.ndarray, passed: np.ndarray, trees: int, seed: int, contamination: float) -> tuple[IsolationForest | None, float]:
+    """A forest on the rows that passed the base rule, and its threshold."""
     if not (passed & good).any() or not (passed & ~good).any():
-        return Rules(None, 1.0)
+        return None, 1.0
     bad = np.flatnonzero(passed & ~good)[: max(1, int(contamination * (passed & good).sum()))]
     forest = IsolationForest.fit(features(s[np.r_[np.flatnonzero(passed & good), bad]]), trees, seed=seed)
-    return Rules(forest, calibrate(forest.score(features(s[passed])), good[passed]))
+    return forest, calibrate(forest.score(features(s[passed])), good[passed])
 
 
 def quality_rules(docs: DataFrame, labels: DataFrame, rules: Rules | None = None) -> DataFrame:
@@ -233,8 +259,8 @@ def quality_rules(docs: DataFrame, labels: DataFrame, rules: Rules | None = None
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, rules: Rules | None = None) -> DataFrame:
-    """The rows that pass, with all their columns."""
-    rules = rules or fit_rules(docs, labels)
+    """The rows that pass, with all their columns; clean short texts stay, empty ones go."""
+    rules = rules or fit_rules(docs, labels, spare_short=True)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches, "text"):
