@@ -18,6 +18,8 @@ from pyspark.sql import functions as F
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Equivalent spellings, fixed values.
 SPELLINGS = (("licence", "license"), ("licenced", "licensed"), ("sub-license", "sublicense"), ("non-commercial", "noncommercial"), ("merchantibility", "merchantability"), ("organisation", "organization"), ("favour", "favor"))
+#: Licenses that a table may have.
+MOST_LICENSES = 20_000
 COPYRIGHT = r"^[\s#*/;-]*(copyright|\(c\)|©|all rights reserved)"
 
 #: Public license notices and short license texts by identifier, fixed values.
@@ -81,19 +83,22 @@ def joined(lines: Column) -> Column:
     return F.array_join(F.filter(lines, lambda x: x != ""), " ")
 
 
-def known_digests(spark: SparkSession, licenses: tuple[tuple[str, str], ...] = LICENSES) -> DataFrame:
-    """license_id, digest and length of the canonical licenses."""
-    rows = spark.createDataFrame(list(licenses), "license_id string, text string").withColumn("c", joined(canonical_lines(F.col("text"))))
+def known_digests(spark: SparkSession, licenses: tuple[tuple[str, str], ...] | DataFrame = LICENSES) -> DataFrame:
+    """license_id, digest and length of the canonical licenses; texts without a letter are none."""
+    told = licenses if isinstance(licenses, DataFrame) else spark.createDataFrame(list(licenses), "license_id string, text string")
+    rows = told.select("license_id", joined(canonical_lines(F.col("text"))).alias("c")).where("c <> ''")
     return rows.groupBy("c").agg(F.min("license_id").alias("license_id")).select("license_id", F.md5("c").alias("digest"), F.length("c").alias("size"))
 
 
-def license_matches(docs: DataFrame, licenses: tuple[tuple[str, str], ...] = LICENSES) -> DataFrame:
+def license_matches(docs: DataFrame, licenses: tuple[tuple[str, str], ...] | DataFrame = LICENSES) -> DataFrame:
     """doc_id, scope (text or line), the line's number from 0 (-1 for a text) and license_id of every match.
 
-    The table of licenses is a constant, so its digests are broadcast. Only canonical texts as
-    long as some known license are hashed.
+    Licenses are a constant or a table of license_id and text, of `MOST_LICENSES` rows at most, so
+    digests are broadcast. Only canonical texts as long as some known license are hashed.
     """
     spark = docs.sparkSession
+    if isinstance(licenses, DataFrame) and licenses.limit(MOST_LICENSES + 1).count() > MOST_LICENSES:
+        raise ValueError(f"more than {MOST_LICENSES} licenses")
     sizes = [r.size for r in known_digests(spark, licenses).select("size").distinct().collect()]
     lines = docs.select("doc_id", canonical_lines(F.col("text")).alias("lines"))
     known = known_digests(spark, licenses).select("license_id", "digest")
@@ -122,7 +127,7 @@ known AS (SELECT min(license_id) AS license_id, md5(c) AS digest, any_value(leng
 cut AS ({canon} FROM (SELECT doc_id AS k, text AS t FROM documents WHERE text IS NOT NULL)),
 paired AS (SELECT k, lines, {whole} AS w FROM cut),
 cells AS (
-  SELECT k, 'text' AS scope, -1 AS line_no, w AS c FROM paired WHERE length(w) IN (SELECT size FROM known)
+  SELECT k, 'text' AS scope, -1 AS line_no, w AS c FROM paired
   UNION ALL
-  SELECT k, 'line', unnest(range(len(lines)))::INT, unnest(lines) FROM paired WHERE length(w) NOT IN (SELECT size FROM known))
+  SELECT k, 'line', unnest(range(len(lines)))::INT, unnest(lines) FROM paired WHERE md5(w) NOT IN (SELECT digest FROM known))
 SELECT k AS doc_id, scope, line_no, license_id FROM cells JOIN known ON md5(c) = digest"""
