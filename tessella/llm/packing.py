@@ -3,8 +3,8 @@
 Bounded-space online best fit: a fixed number of bins stay open, kept in a bitset
 by their free space. A piece goes to the fullest open bin that it fits; if there is
 none and all bins are open, the fullest closes. Only texts longer than the window
-are cut. Each input partition packs on its own, so that no row moves; within a slice
-of the input the longest pieces are placed first.
+are cut. Each input partition packs on its own, so that no row moves, and pieces are placed in the order in which
+they come.
 
 A null or empty text has only the closing id. Repeated rows are packed as often as
 they occur.
@@ -128,9 +128,7 @@ def pack(docs: DataFrame, path: str, window: int = WINDOW, open_bins: int = OPEN
             for k, data in enumerate(ids):
                 n = len(data) // 4
                 rows += [(k, i, s, min(window, n - s)) for i, s in enumerate(range(0, n, window))]
-            spots = [(0, 0)] * len(rows)
-            for r in sorted(range(len(rows)), key=lambda r: -rows[r][3]):
-                spots[r] = bins.place(rows[r][3])
+            spots = [bins.place(r[3]) for r in rows]
             owner, piece, start, length = np.array(rows, np.int64).reshape(-1, 4).T
             parts = [ids[k][4 * s : 4 * (s + n)] for k, _, s, n in rows]
             where = np.array(spots, np.int64).reshape(-1, 2)
