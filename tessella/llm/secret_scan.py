@@ -19,9 +19,10 @@ import math
 import random
 import re
 import string
-from collections import defaultdict
-from collections.abc import Iterator
+from bisect import bisect_left
+from collections.abc import Iterator, Sequence
 from dataclasses import dataclass
+from itertools import accumulate
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -203,35 +204,43 @@ def learn(values: list[str], words: list[str]) -> Grammars:
     return both
 
 
-def fit_grammars(docs: DataFrame, labels: DataFrame, sample: int = 2048, most: int = 20_000) -> Grammars:
-    """From at most `sample` labelled rows; at most `most` of their distinct words, the first by hash."""
+def fit_grammars(docs: DataFrame, labels: DataFrame, sample: int = 2048, most: int = 20_000, credentials: Sequence[str] = ()) -> Grammars:
+    """From at most `sample` labelled rows: at most `most` of their credentials and of their other words, the first by hash.
+
+    `credentials` adds known ones of further formats.
+    """
     some = labelled_ids(labels, ["quality"], sample).select("doc_id")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches, "text"):
             values, words = set(), set()
             for text in str_texts(b, "text"):
-                spans = base_spans(text)
-                for start, kind, end in spans:
-                    value = text[start:end]
-                    values.add(ASSIGN.match(value)[2] if kind == 0 else value)
-                words.update(w for w in PIECES.findall(text) if not any(w in v or v in w for v in values))
+                own = {ASSIGN.match(text[s:e])[2] if kind == 0 else text[s:e] for s, kind, e in base_spans(text)}
+                values |= own
+                words.update(w for w in PIECES.findall(text) if not any(w in v or v in w for v in own))
+            words -= values
             yield pa.RecordBatch.from_arrays([pa.array([*values, *words]), pa.array([True] * len(values) + [False] * len(words))], names=["value", "secret"])
 
     rows = docs.select("doc_id", "text").join(F.broadcast(some), "doc_id", "left_semi").select("text").mapInArrow(run, "value string, secret boolean")
-    found = rows.groupBy("value").agg(F.max("secret").alias("secret")).orderBy(F.desc("secret"), F.xxhash64("value")).limit(most).collect()
+    told = rows.groupBy("value").agg(F.max("secret").alias("secret"))
+    first = lambda which: told.where(which).orderBy(F.xxhash64("value"), "value").limit(most)
+    found = first(F.col("secret")).unionByName(first(~F.col("secret"))).collect()
     words = [r.value for r in found if not r.secret] or ["ordinary", "language"]
     values = ["".join(c for c in r.value if c in CLASS_OF) for r in found if r.secret]
-    return learn([v for v in values if v] + known_formats(), words)
+    more = ["".join(c for c in v if c in CLASS_OF) for v in credentials]
+    return learn([v for v in values + more if v] + known_formats(), words)
 
 
 def find_secrets(text: str, grammars: Grammars) -> list[tuple[int, int, int]]:
     """Base spans and the candidates beside them that the grammars tell apart, sorted."""
     spans = base_spans(text)
+    starts = [a for a, _, _ in spans]
+    reach = list(accumulate((z for _, _, z in spans), max))  # the furthest end of the first spans
     extra = []
     for m in CANDIDATE.finditer(text):
         s, e = m.span()
-        if any(a < e and s < z for a, _, z in spans):
+        before = bisect_left(starts, e)
+        if before and reach[before - 1] > s:
             continue
         if grammars.score(m[0]) > grammars.margin:
             extra.append((s, 3, e))
