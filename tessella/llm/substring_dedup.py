@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WordHasher, byte_texts, materialise, slices, worker_cache
+from .common import WordHasher, byte_texts, materialise, slices, unused, worker_cache
 from .components import components
 
 SHINGLE = 5
@@ -74,7 +74,7 @@ def anchors(h: np.ndarray, window: int = WINDOW) -> np.ndarray:
     # a place is an anchor if its hash is the least of some window that it stands in
     delta = np.zeros(n + 1, bool)
     first = np.ones(last, bool)
-    first[1:] = low[1:] != low[:-1]
+    first[1:] = (low[1:] != low[:-1]) | (h[: last - 1] == low[:-1])  # another least hash, or the same at its next place
     for start in np.flatnonzero(first).tolist():
         delta[start + int(np.argmin(h[start : start + window]))] = True
     return np.flatnonzero(delta[:n])
@@ -272,9 +272,10 @@ def _merged(name: str):
 
 def remove_repeats(docs: DataFrame, similarity: float = SIMILARITY, least: int = LEAST, cap: int = CAP) -> DataFrame:
     """All rows and columns; the words of the removed spans are cut from the texts, n_chars follows."""
-    gone = repeat_report(docs, similarity, least, cap).where(F.size("removed") > 0).select(F.col("doc_id").alias("_doc"), F.col("removed").alias("_removed"))
+    doc, removed = unused(docs, "doc", "removed")
+    gone = repeat_report(docs, similarity, least, cap).where(F.size("removed") > 0).select(F.col("doc_id").alias(doc), F.col("removed").alias(removed))
     columns = docs.columns
-    rows = docs.join(gone, docs["doc_id"].cast("long") == gone["_doc"], "left")
+    rows = docs.join(gone, docs["doc_id"].cast("long") == gone[doc], "left")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import re
@@ -282,7 +283,7 @@ def remove_repeats(docs: DataFrame, similarity: float = SIMILARITY, least: int =
         word = re.compile(r"[^ \t\n\r\x0b\x0c]+")
         for b in slices(batches, "text"):
             texts = []
-            for text, spans in zip(b["text"].to_pylist(), b["_removed"].to_pylist(), strict=True):
+            for text, spans in zip(b["text"].to_pylist(), b[removed].to_pylist(), strict=True):
                 if text and spans:
                     places = [m.span() for m in word.finditer(text)]
                     for s in reversed(spans):
@@ -292,7 +293,7 @@ def remove_repeats(docs: DataFrame, similarity: float = SIMILARITY, least: int =
             done = b.set_column(at, b.schema.field(at), pa.array(texts, b.schema.field(at).type))
             yield done.select(columns)
 
-    out = rows.select(*docs.columns, "_removed").mapInArrow(run, docs.schema)
+    out = rows.select(*[docs[c] for c in columns], removed).mapInArrow(run, docs.schema)
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.when(F.col("text").isNotNull(), F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
     return out.select(docs.columns)
