@@ -21,7 +21,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import digest, materialise
+from .common import digest, materialise, unused
 
 EDITS = 1
 #: Edits of the registered query and of the pipeline.
@@ -61,9 +61,14 @@ def _keys(text: Column, length: Column, edits: int) -> list[Column]:
     return list(made.values())
 
 
+def place_of() -> Column:
+    """What orders documents: the id; for rows without one a large number that their texts decide, so that they come last and share no key."""
+    return F.coalesce(F.col("doc_id").cast("long"), F.shiftrightunsigned(F.xxhash64(F.lit("no id"), "text"), 2).bitwiseOR(F.lit(1 << 62)))
+
+
 def lines(docs: DataFrame) -> DataFrame:
     """doc, text hash and number of each visible line, its digest and text."""
-    rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(2**63 - 1)).alias("doc"), F.xxhash64("text").alias("body"), F.posexplode(F.split("text", "\n")).alias("at", "line"))
+    rows = docs.select(place_of().alias("doc"), F.xxhash64("text").alias("body"), F.posexplode(F.split("text", "\n")).alias("at", "line"))
     h1, h2 = digest(F.col("line"))
     return rows.where(F.length(F.btrim("line", F.lit(" \t\r\x0b\x0c"))) > 0).withColumns({"h1": h1, "h2": h2})
 
@@ -240,7 +245,7 @@ def near_lines(docs: DataFrame, known: DataFrame, edits: int = EDITS, cap: int =
     crowd = met.where(F.col("n") > cap).select("h1").distinct()
     wanted = few.select(F.col("u").alias("h1")).union(few.select("v")).union(crowd).distinct()
     spots = materialise(known.join(wanted, "h1", "left_semi").select("h1", "h2", "doc", "at"))
-    where = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(2**63 - 1)).alias("doc"), "text")
+    where = docs.select(place_of().alias("doc"), "text")
     # a merge join at every size: what it moves is in proportion to the input
     found = where.join(spots.hint("merge"), "doc").select("h1", "h2", "doc", "at", F.get(F.split("text", "\n"), F.col("at").cast("int")).alias("line"))
     texts = materialise(found.where((F.xxhash64("line") == F.col("h1")) & (F.xxhash64(F.lit(1), "line") == F.col("h2"))))
@@ -260,17 +265,20 @@ def removals(docs: DataFrame, edits: int = EDITS, least: int = LEAST, cap: int =
     return gone.groupBy("doc", "body").agg(F.array_sort(F.collect_list("at")).alias("removed"), F.count_if("exact").alias("n_exact"), F.count_if(~F.col("exact")).alias("n_near"))
 
 
-def _beside(docs: DataFrame, columns: list, edits: int, least: int, cap: int) -> DataFrame:
-    gone = removals(docs, edits, least, cap).withColumnsRenamed({"doc": "_doc", "body": "_body"})
-    rows = docs.select(*columns, F.coalesce(F.col("doc_id").cast("long"), F.lit(2**63 - 1)).alias("_doc"), F.xxhash64("text").alias("_body"))
-    return rows.join(gone, ["_doc", "_body"], "left")
+def _beside(docs: DataFrame, columns: list, edits: int, least: int, cap: int) -> tuple[DataFrame, str, str, str]:
+    """The columns with those of `removals`, and the names under which these stand."""
+    doc, body, removed, exact, near = unused(docs, "doc", "body", "removed", "exact", "near")
+    gone = removals(docs, edits, least, cap).withColumnsRenamed({"doc": doc, "body": body, "removed": removed, "n_exact": exact, "n_near": near})
+    rows = docs.select(*columns, place_of().alias(doc), F.xxhash64("text").alias(body))
+    return rows.join(gone, [doc, body], "left"), removed, exact, near
 
 
 def line_report(docs: DataFrame, edits: int = EDITS, least: int = LEAST, cap: int = CAP) -> DataFrame:
     """doc_id, n_lines, n_exact, n_near and the numbers of the removed lines of every row."""
     n = F.when(F.col("text").isNull(), 0).otherwise(F.size(F.split("text", "\n"))).alias("n_lines")
-    out = _beside(docs, ["doc_id", n], edits, least, cap)
-    return out.select("doc_id", "n_lines", F.coalesce("n_exact", F.lit(0)).alias("n_exact"), F.coalesce("n_near", F.lit(0)).alias("n_near"), F.coalesce("removed", F.array().cast("array<int>")).alias("removed"))
+    out, removed, exact, near = _beside(docs.select("doc_id", "text"), ["doc_id", n], edits, least, cap)
+    none = F.array().cast("array<int>")
+    return out.select("doc_id", "n_lines", F.coalesce(exact, F.lit(0)).alias("n_exact"), F.coalesce(near, F.lit(0)).alias("n_near"), F.coalesce(removed, none).alias("removed"))
 
 
 def dedup_lines(docs: DataFrame, edits: int = EDITS, least: int = LEAST, cap: int = CAP, drop_emptied: bool = True) -> DataFrame:
@@ -278,13 +286,14 @@ def dedup_lines(docs: DataFrame, edits: int = EDITS, least: int = LEAST, cap: in
 
     With `drop_emptied`, rows all whose visible lines went are left out: what they hold stays elsewhere.
     """
-    out = _beside(docs, [F.col(c) for c in docs.columns], edits, least, cap)
+    out, gone, _, _ = _beside(docs, [F.col(f"`{c}`") for c in docs.columns], edits, least, cap)
+    removed = F.col(gone)
     parts = F.split("text", "\n")
-    left = F.array_except(F.sequence(F.lit(0), F.size(parts) - 1), F.col("removed"))
-    text = F.when(F.col("removed").isNull(), F.col("text")).otherwise(F.array_join(F.transform(left, lambda i: F.get(parts, i)), "\n"))
+    left = F.array_except(F.sequence(F.lit(0), F.size(parts) - 1), removed)
+    text = F.when(removed.isNull(), F.col("text")).otherwise(F.array_join(F.transform(left, lambda i: F.get(parts, i)), "\n"))
     out = out.withColumn("text", text)
     if drop_emptied:
-        out = out.where(F.col("removed").isNull() | (F.length(F.btrim("text", F.lit(" \t\r\n\x0b\x0c"))) > 0))
+        out = out.where(removed.isNull() | (F.length(F.btrim("text", F.lit(" \t\r\n\x0b\x0c"))) > 0))
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.col("removed").isNull(), F.col("n_chars")).otherwise(F.length("text").cast(docs.schema["n_chars"].dataType)))
-    return out.select(docs.columns)
+        out = out.withColumn("n_chars", F.when(removed.isNull(), F.col("n_chars")).otherwise(F.length("text").cast(docs.schema["n_chars"].dataType)))
+    return out.select(*[F.col(f"`{c}`") for c in docs.columns])

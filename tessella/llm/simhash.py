@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WordHasher, byte_texts, materialise, slices, worker_cache
+from .common import WordHasher, byte_texts, materialise, slices, unused, worker_cache
 from .components import components
 from .substring_dedup import LINE, SIMILARITY, bands, signatures, similar_lines
 from .substring_dedup import SHINGLE as NEAR_SHINGLE
@@ -96,13 +96,17 @@ def links(prints: DataFrame, cap: int = CAP) -> DataFrame:
     return chained.unionByName(stars.where("u <> v")).distinct()
 
 
+def _rooted(rows: DataFrame, cap: int) -> DataFrame:
+    """_print, rep (its least id) and root of the distinct fingerprints."""
+    nodes = materialise(rows.groupBy("_print").agg(F.min("doc_id").alias("rep")))
+    found = components(links(nodes, cap))
+    return materialise(nodes.join(found, nodes["_print"] == found["node"], "left").select("_print", "rep", F.coalesce("root", "_print").alias("root")))
+
+
 def near_duplicates(docs: DataFrame, cap: int = CAP) -> DataFrame:
     """doc_id, _print, component_id of every row."""
     rows = materialise(fingerprints(docs, ["doc_id"]))
-    nodes = materialise(rows.groupBy("_print").agg(F.min("doc_id").alias("rep")))
-    found = components(links(nodes, cap))
-    roots = nodes.join(found, nodes["_print"] == found["node"], "left").select("_print", "rep", F.coalesce("root", "_print").alias("root"))
-    roots = materialise(roots)
+    roots = _rooted(rows, cap)
     least = roots.groupBy("root").agg(F.min("rep").alias("component_id"))
     return rows.join(roots.join(least, "root").select("_print", "component_id"), "_print").select("doc_id", "_print", "component_id")
 
@@ -113,13 +117,21 @@ def fingerprint_rows(docs: DataFrame, cap: int = CAP) -> DataFrame:
 
 
 def keep_one(docs: DataFrame, cap: int = CAP) -> DataFrame:
-    """All columns of one row of each component: that of the least id (of the least fingerprint, if ids repeat)."""
-    near = near_duplicates(docs, cap).where(F.col("doc_id").eqNullSafe(F.col("component_id")))
-    stay = near.groupBy("component_id").agg(F.min("_print").alias("_stay")).withColumnRenamed("component_id", "_id")
-    stay = materialise(stay.where("_id is not null").unionByName(near.where("component_id is null").select(F.col("component_id").alias("_id"), F.col("_print").alias("_stay")).distinct()))
-    rows = fingerprints(docs, docs.columns)
-    kept = rows.join(stay, rows["doc_id"].eqNullSafe(stay["_id"]) & (rows["_print"] == stay["_stay"]), "left_semi")
-    return kept.withColumn("_n", F.row_number().over(Window.partitionBy("doc_id", "_print").orderBy(F.lit(1)))).where("_n = 1").select(docs.columns)
+    """All columns of one row of each component: that of the least id (rows without one come last); equal rows are one."""
+    (key,) = unused(docs, "key")
+    kept = docs.withColumn(key, F.xxhash64("doc_id", "text"))
+    rows = materialise(fingerprints(kept.select(key, "doc_id", "text"), [key, "doc_id"]))
+    roots = _rooted(rows, cap).select("_print", "root")
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", key))
+    heads = rows.groupBy("_print").agg(first.alias("head")).join(roots, "_print").groupBy("root").agg(F.min("head").alias("head"))
+    return _one_each(docs, kept, materialise(heads.select(F.col(f"head.{key}").alias(key))), key)
+
+
+def _one_each(docs: DataFrame, keyed: DataFrame, stay: DataFrame, key: str) -> DataFrame:
+    """One row for each key that stays."""
+    (n,) = unused(keyed, "n")
+    rows = keyed.join(stay, key, "left_semi")
+    return rows.withColumn(n, F.row_number().over(Window.partitionBy(key).orderBy(F.lit(1)))).where(F.col(n) == 1).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def whole_texts(rows: DataFrame, similarity: float = SIMILARITY, recall: float = 0.999) -> DataFrame:
@@ -154,11 +166,11 @@ def keep_dissimilar(docs: DataFrame, similarity: float = SIMILARITY, cap: int =
     Texts without words are one group, rows without an id come last, and equal rows are one.
     """
     key = F.xxhash64("doc_id", "text")
+    (name,) = unused(docs, "key")
     texts = docs.select(key.alias("doc"), "doc_id", F.translate("text", string.ascii_uppercase, string.ascii_lowercase).alias("text"))
     units = materialise(whole_texts(texts, similarity))
     found = components(similar_lines(texts.select(F.col("doc").alias("doc_id"), "text"), units, similarity, cap))
     heads = units.groupBy("digest").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "doc")).alias("head"))
     groups = heads.join(found, heads["digest"] == found["node"], "left").groupBy(F.coalesce("root", "digest").alias("root")).agg(F.min("head").alias("head"))
-    stay = materialise(groups.select(F.col("head.doc").alias("_key")))
-    kept = docs.withColumn("_key", key).join(stay, "_key", "left_semi")
-    return kept.withColumn("_n", F.row_number().over(Window.partitionBy("_key").orderBy(F.lit(1)))).where("_n = 1").select(docs.columns)
+    stay = materialise(groups.select(F.col("head.doc").alias(name)))
+    return _one_each(docs, docs.withColumn(name, key), stay, name)
