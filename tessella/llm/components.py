@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from ..store import discard, materialise
 
 
 def components(edges: DataFrame, most: int = 60) -> DataFrame:
@@ -19,7 +19,8 @@ def components(edges: DataFrame, most: int = 60) -> DataFrame:
     mark = None
     for _ in range(most):
         large = _star(now, True)
-        now = materialise(_pairs(_star(large, False)))
+        before, now = now, materialise(_pairs(_star(large, False)))
+        discard(before)
         new = now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if new == mark:
             break

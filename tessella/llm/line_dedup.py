@@ -21,6 +21,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..store import discard
 from .common import digest, materialise, unused
 
 EDITS = 1
@@ -215,10 +216,10 @@ def _crowded_wide(lines: DataFrame, cap: int, edits: int) -> DataFrame:
     short = 4 * (edits + 1)
     rows = lines.select("h1", F.lit(0).cast("long").alias("key"), F.col("line").alias("piece"))
     out = lines.select(F.col("h1").alias("u"), F.col("h1").alias("v")).where("false")
+    before = None
     while True:
         n = F.length("piece")
         ends = rows.where(n <= short + edits).select("h1", F.explode(F.transform(_variants(F.col("piece"), edits), lambda x: F.xxhash64("key", x))).alias("key")).distinct()
-        out = out.union(_listed(ends))
         cells = []
         for d, i, shift in _places(edits):
             start, size = _cut(n - d, i, edits)
@@ -229,9 +230,15 @@ def _crowded_wide(lines: DataFrame, cap: int, edits: int) -> DataFrame:
         keyed = materialise(keyed)
         sizes = keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("h1").alias("u"), F.max("h1").alias("v")).where("u <> v").select("key", "n")
         met = materialise(keyed.join(sizes, "key"))
-        out = out.union(_listed(met.where(F.col("n") <= cap)))
+        pairs = _listed(ends).union(_listed(met.where(F.col("n") <= cap))).where("u <> v")
+        out = out.union(materialise(pairs.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()))
         rows = met.where(F.col("n") > cap).select("h1", "key", "piece")
+        discard(keyed)
+        if before is not None:
+            discard(before)
+        before = met
         if rows.isEmpty():
+            discard(met)
             return out.where("u <> v").select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
 
 
