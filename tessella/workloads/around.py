@@ -8,6 +8,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, LongType
 
 from .. import baselines
 from .. import oracles as O
@@ -121,22 +122,22 @@ def _user_functions() -> None:
     o = V.orders2d
     cells = "WITH cells AS (" + O.CELLS["orders2d"] + ") "
 
-    @F.udf("long")
+    @F.udf(LongType())
     def plain(c: int) -> int:
         return c // 100
 
-    @F.pandas_udf("long")
+    @F.pandas_udf(LongType())
     def whole(c: pd.Series) -> pd.Series:
         return c // 100
 
-    @F.arrow_udf("long")
+    @F.arrow_udf(LongType())
     def arrow(c: pa.Array) -> pa.Array:
         return pa.compute.divide(c, 100)
 
     for name, fn in (("udf_scalar", plain), ("udf_pandas", whole), ("udf_arrow", arrow)):
         add(name, lambda s, d, f=fn: o(s, d).df.select("x", "y", f("c").alias("w")), cells + "SELECT x, y, c // 100 AS w FROM cells")
 
-    @F.pandas_udf("double")
+    @F.pandas_udf(DoubleType())
     def spread(c: pd.Series) -> float:
         return float(c.max() - c.min())
 
