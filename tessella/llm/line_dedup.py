@@ -8,8 +8,8 @@ edits needs to be followed.
 Every distinct line of L characters is cut into edits + 1 even segments and indexed by
 (L, segment, its text). A line probes the indexes of its own and of shorter
 lengths with the substrings that a multi-match argument leaves. What meets is
-verified with a banded bit-parallel edit distance. Buckets of more than `cap` lines are
-not paired but cut further, until what the lines differ in is short.
+verified with a banded bit-parallel edit distance. The lines of buckets of more than
+`cap` lines are not paired: they meet where edits towards a pivot of the bucket make them equal.
 
 Lines without a visible character stay and are never compared. A null text has no
 lines and stays null. Rows with equal id and text count as one document; rows
@@ -74,33 +74,33 @@ def lines(docs: DataFrame) -> DataFrame:
     return rows.where(F.length(F.btrim("line", F.lit(" \t\r\x0b\x0c"))) > 0).withColumns({"h1": h1, "h2": h2})
 
 
+def _shared(x: Column, y: Column) -> Column:
+    """How many characters two strings have in common at their start, by halving."""
+    most = F.least(F.length(x), F.length(y))
+    steps = F.transform(F.sequence(F.floor(F.log2(most + 1)).cast("int"), F.lit(0), F.lit(-1)), lambda i: F.call_function("shiftleft", F.lit(1), i))
+    same = lambda n, k: (n + k <= most) & (F.substring(x, n + 1, k) == F.substring(y, n + 1, k))
+    return F.aggregate(steps, F.lit(0), lambda n, k: F.when(same(n, k), n + k).otherwise(n))
+
+
 def edit_distance(a: Column, b: Column, edits: int) -> Column:
     """Edit distance of two strings whose lengths differ by `edits` at most, or more than `edits` if it is more.
 
-    Halves, quarters and so on that the strings have in common at their ends are taken off.
+    What the strings have in common at their ends is taken off. Then an edit falls on the
+    first and one on the last character of what is left, so with two edits or fewer all
+    between must be equal; strings for which it is not differ by more.
     Every step binds its values in a one-element array, so that each is made once.
     """
     longer = F.length(a) >= F.length(b)
     held = F.array(F.struct(F.when(longer, a).otherwise(b).alias("p"), F.when(longer, b).otherwise(a).alias("q")))
-
-    def off(share: int, front: bool):
-        def cut(h: Column) -> Column:
-            n = F.floor(F.length(h["q"]) / share).cast("int")
-            part = F.left if front else F.right
-            rest = (lambda x: F.substring(x, n + 1, F.length(x))) if front else (lambda x: F.left(x, F.length(x) - n))
-            same = part(h["p"], n) == part(h["q"], n)
-            return F.struct(*[F.when(same, rest(h[x])).otherwise(h[x]).alias(x) for x in "pq"])
-
-        return cut
-
-    for share in (2, 2, 2, 2, 3, 4):
-        for front in (True, False):
-            held = F.transform(held, off(share, front))
+    for _ in range(2):  # the second time from the end; the distance of the turned strings is the same
+        held = F.transform(held, lambda h: F.struct(h["p"].alias("p"), h["q"].alias("q"), _shared(h["p"], h["q"]).alias("n")))
+        held = F.transform(held, lambda h: F.struct(*[F.reverse(F.substring(h[x], h["n"] + 1, F.length(h[x]))).alias(x) for x in "pq"]))
+    cores = lambda x: [F.substring(x, i, F.length(x) - j) for i in (1, 2) for j in (i - 1, i)]
     # an equal tail changes no distance and leaves no string shorter than the band
-    cells = F.transform(held, lambda h: F.struct(*[F.split(F.concat(h[x], F.lit(" " * (edits + 1))), "").alias(x) for x in "pq"]))
-    # with one edit, each pair of cuts leaves at most half: strings of which more is left differ by more
-    most = F.greatest(F.length(a), F.length(b)) / 16 + 8 + edits if edits == 1 else F.lit(1 << 31)
-    return F.get(F.transform(cells, lambda h: F.when(F.size(h["p"]) > most, edits + 1).otherwise(_banded(h["p"], h["q"], edits))), 0)
+    cells = lambda h: F.struct(*[F.split(F.concat(h[x], F.lit(" " * (edits + 1))), "").alias(x) for x in "pq"])
+    near = (lambda h: (F.length(h["p"]) <= 2) | F.arrays_overlap(F.array(*cores(h["p"])), F.array(*cores(h["q"])))) if edits <= 2 else (lambda h: F.lit(True))
+    left = F.transform(held, lambda h: F.when(near(h), cells(h)))
+    return F.get(F.transform(left, lambda h: F.when(h.isNull(), edits + 1).otherwise(_banded(h["p"], h["q"], edits))), 0)
 
 
 def _banded(p: Column, q: Column, edits: int) -> Column:
@@ -161,85 +161,79 @@ def _listed(met: DataFrame) -> DataFrame:
     return lists.select(F.posexplode("p").alias("i", "u"), "p").select("u", F.explode(F.slice("p", F.col("i") + 2, F.size("p"))).alias("v"))
 
 
-def _crowded(lines: DataFrame, cap: int, levels: int = 8) -> DataFrame:
-    """Candidate pairs u, v that hold all pairs within one edit among crowded lines.
+def _repairs(rows: DataFrame, edits: int) -> DataFrame:
+    """The rows (h1, grp, pivot, form, cost) with `at`, where they leave their pivot, and the forms that edits there make of them.
 
-    One edit leaves a half of a line as it is, then a half of the other half, and so on: each
-    level keys the lines by all that they have in common so far, and only what is still
-    crowded goes to the next. At last the short piece that is left is keyed by its
-    variants without one character.
+    A form that costs less than the edits is repaired towards its pivot in three ways, each for
+    one edit: its character is replaced by the pivot's, left out, or the pivot's put before it.
+    The line feed that closes each form is never touched.
     """
-    rows = lines.select("h1", F.lit(0).cast("long").alias("key"), F.col("line").alias("piece"))
-    out = lines.select(F.col("h1").alias("u"), F.col("h1").alias("v")).where("false")
-    for level in range(levels + 1):
-        size = F.length("piece")
-        cells = []
-        for less in (0, 1):
-            n = size - less
-            s = F.floor(n / 2).cast("int")
-            r = (n - s).cast("int")
-            for i, common, rest in ((0, F.left("piece", s), F.substring("piece", s + 1, size)), (1, F.right("piece", r), F.left("piece", size - r))):
-                cells.append(F.when(n >= 0, F.struct(F.xxhash64("key", n, F.lit(i), common).alias("key"), rest.alias("piece"))))
-        if level == levels:
-            drop = F.transform(F.sequence(F.lit(0), size), lambda i: F.struct(F.xxhash64("key", F.concat(F.substring("piece", F.lit(1), i), F.substring("piece", i + 2, F.length("piece")))).alias("key"), F.lit("").alias("piece")))
-            cells = [F.explode(drop)]
-        else:
-            cells = [F.explode(F.array_compact(F.array(*cells)))]
-        keyed = materialise(rows.select("h1", cells[0].alias("c")).select("h1", "c.*").distinct())
-        sizes = keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("h1").alias("u"), F.max("h1").alias("v")).where("u <> v").select("key", "n")
-        met = materialise(keyed.join(sizes, "key"))
-        last = level == levels
-        out = out.union(_listed(met if last else met.where(F.col("n") <= cap)))
-        rows = met.where(F.col("n") > cap).select("h1", "key", "piece")
-        if last or rows.isEmpty():
-            break
-    return out.distinct()
-
-
-def _variants(piece: Column, edits: int) -> Column:
-    """The piece without up to `edits` of its characters, in all ways."""
-    out = F.array(piece)
-    for _ in range(edits):
-        less = F.transform(out, lambda s: F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), F.length(s))), lambda i: F.concat(F.left(s, i - 1), F.substring(s, i + 1, F.length(s)))))
-        out = F.array_distinct(F.concat(out, F.flatten(less)))
-    return out
-
-
-def _crowded_wide(lines: DataFrame, cap: int, edits: int) -> DataFrame:
-    """Candidate pairs u, v that hold all pairs within the edits among crowded lines.
-
-    Of two pieces within the edits one has a segment of the other unmoved, or moved as far as
-    the edits before it allow; without it they are still within the edits. Each level keys
-    the pieces by all that was taken off so far, and only what is still crowded goes to the
-    next. Short pieces are keyed by their variants with characters left out.
+    kept = None
+    rows = rows.withColumn("at", _shared(F.col("form"), F.col("pivot")))
+    for spent in range(edits):
+        head, tail = F.left("form", F.col("at")), F.substring("form", F.col("at") + 2, F.length("form"))
+        own, aim = F.substring("form", F.col("at") + 1, F.lit(1)), F.substring("pivot", F.col("at") + 1, F.lit(1))
+        ways = [F.when((own != "\n") & (aim != "\n"), F.concat(head, aim, tail)), F.when(own != "\n", F.concat(head, tail)), F.when(aim != "\n", F.concat(head, aim, own, tail))]
+        leaves = F.col("form") != F.col("pivot")
+        made = rows.where(leaves & (F.col("cost") == spent)).select("h1", "grp", "pivot", F.explode(F.array_compact(F.array(*ways))).alias("form"), F.lit(spent + 1).alias("cost"))
+        made = made.withColumn("at", _shared(F.col("form"), F.col("pivot")))
+        kept = rows if kept is None else kept
+        kept, rows = kept.unionByName(made), rows.where(F.col("cost") > spent).unionByName(made)
+    return kept
+
+
+def _pivoted(rows: DataFrame) -> DataFrame:
+    """The rows (h1, grp, form, cost) with the pivot of their group, a form of the least cost."""
+    top = rows.groupBy("grp").agg(F.min(F.struct("cost", "h1", "form")).alias("top"))
+    return materialise(rows.join(top.select("grp", F.col("top.form").alias("pivot")), "grp"))
+
+
+def _crowded(met: DataFrame, texts: DataFrame, cap: int, edits: int) -> tuple[DataFrame, DataFrame]:
+    """Of lines that meet in crowded buckets: h1 and h2 of such as have an earlier line within the edits, and pairs u, v still to verify.
+
+    Together the two hold all lines with an earlier one within the edits, but no two lines of
+    a bucket are paired for being in it. Each group of buckets has a pivot, the line
+    with the most company. Two forms of lines that leave the pivot at different places are within k edits only
+    if the one that leaves it first, repaired there for one edit, is within k - 1 of the other.
+    So lines within the edits have forms that are equal and cost no more than the edits together,
+    and the earliest line of a form at each cost answers for all. Forms that leave the pivot at
+    one place are paired with those of them that are still cheap, if these are few; if they
+    are many, all get a pivot of their own.
     """
-    short = 4 * (edits + 1)
-    rows = lines.select("h1", F.lit(0).cast("long").alias("key"), F.col("line").alias("piece"))
-    out = lines.select(F.col("h1").alias("u"), F.col("h1").alias("v")).where("false")
-    before = None
+    hot = met.where(F.col("n") > cap).select("h1", "key", "n")
+    company = hot.groupBy("h1").agg(F.sum("n").alias("company"))
+    pivots = hot.join(company, "h1").groupBy("key").agg(F.max(F.struct("company", "h1")).alias("top")).select("key", F.col("top.h1").alias("grp"))
+    closed = texts.select("h1", F.concat("line", F.lit("\n")).alias("form"))
+    rows = hot.join(pivots, "key").select("h1", "grp").distinct().join(closed, "h1").withColumn("cost", F.lit(0))
+    rows = materialise(rows.join(closed.select(F.col("h1").alias("grp"), F.col("form").alias("pivot")), "grp"))
+    seen, pairs = [], []
     while True:
-        n = F.length("piece")
-        ends = rows.where(n <= short + edits).select("h1", F.explode(F.transform(_variants(F.col("piece"), edits), lambda x: F.xxhash64("key", x))).alias("key")).distinct()
-        cells = []
-        for d, i, shift in _places(edits):
-            start, size = _cut(n - d, i, edits)
-            at = start + shift
-            cell = F.struct(F.xxhash64("key", n - d, F.lit(i), F.substring("piece", at, size)).alias("key"), F.concat(F.left("piece", at - 1), F.substring("piece", at + size, n)).alias("piece"))
-            cells.append(F.when(at >= 1, cell))
-        keyed = rows.where(n > short).select("h1", F.explode(F.array_compact(F.array(*cells))).alias("c")).select("h1", "c.*").distinct()
-        keyed = materialise(keyed)
-        sizes = keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("h1").alias("u"), F.max("h1").alias("v")).where("u <> v").select("key", "n")
-        met = materialise(keyed.join(sizes, "key"))
-        pairs = _listed(ends).union(_listed(met.where(F.col("n") <= cap))).where("u <> v")
-        out = out.union(materialise(pairs.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()))
-        rows = met.where(F.col("n") > cap).select("h1", "key", "piece")
-        discard(keyed)
-        if before is not None:
-            discard(before)
-        before = met
-        if rows.isEmpty():
-            discard(met)
-            return out.where("u <> v").select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
+        made = materialise(_repairs(rows, edits).withColumns({"f1": F.xxhash64("form"), "f2": F.xxhash64(F.lit(1), "form")}))
+        seen.append(made.select("h1", "cost", "f1", "f2"))
+        left = made.where((F.col("form") != F.col("pivot")) & (F.col("cost") < edits)).select("h1", F.xxhash64("grp", "at").alias("grp"), "form", "cost")
+        light = F.col("cost") * 2 < edits
+        sizes = left.groupBy("grp").agg(F.count_if(light).alias("n"), F.min("h1").alias("u"), F.max("h1").alias("v")).where("u <> v and n > 0").select("grp", "n")
+        alike = materialise(left.join(sizes, "grp"))
+        few = alike.where(F.col("n") <= cap)
+        lists = few.where(light).groupBy("grp").agg(F.collect_list(F.struct("h1", "cost")).alias("p"))
+        fit = F.filter("p", lambda y: (y["h1"] != F.col("h1")) & (y["cost"] + F.col("cost") < edits))
+        pairs.append(few.join(lists, "grp").select(F.col("h1").alias("u"), F.explode(fit).alias("y")).select(F.least("u", "y.h1").alias("u"), F.greatest("u", "y.h1").alias("v")).distinct())
+        discard(rows)
+        many = alike.where(F.col("n") > cap).select("h1", "grp", "form", "cost")
+        if many.isEmpty():
+            break
+        rows = _pivoted(many)
+    every = seen[0]
+    for more in seen[1:]:
+        every = every.unionByName(more)
+    listed = pairs[0]
+    for more in pairs[1:]:
+        listed = listed.unionByName(more)
+    forms = every.groupBy("f1", "f2", "h1").agg(F.min("cost").alias("cost")).join(texts.select("h1", "h2", F.struct("doc", "at").alias("place")), "h1")
+    least = [F.min(F.when(F.col("cost") <= c, F.col("place"))).alias(f"m{c}") for c in range(edits + 1)]
+    firsts = forms.groupBy("f1", "f2").agg(F.count("*").alias("n"), *least).where("n > 1").drop("n")
+    earlier = F.coalesce(*[F.when(F.col("cost") == c, F.col(f"m{edits - c}")) for c in range(edits + 1)])
+    return forms.join(firsts, ["f1", "f2"]).where(earlier < F.col("place")).select("h1", "h2"), listed.distinct()
 
 
 def near_lines(docs: DataFrame, known: DataFrame, edits: int = EDITS, cap: int = CAP) -> DataFrame:
@@ -256,9 +250,10 @@ def near_lines(docs: DataFrame, known: DataFrame, edits: int = EDITS, cap: int =
     # a merge join at every size: what it moves is in proportion to the input
     found = where.join(spots.hint("merge"), "doc").select("h1", "h2", "doc", "at", F.get(F.split("text", "\n"), F.col("at").cast("int")).alias("line"))
     texts = materialise(found.where((F.xxhash64("line") == F.col("h1")) & (F.xxhash64(F.lit(1), "line") == F.col("h2"))))
-    held = texts.join(crowd, "h1", "left_semi")
-    more = _crowded(held, cap) if edits == 1 else _crowded_wide(materialise(held), cap, edits)
-    return _verified(few.union(more).distinct(), texts, edits).distinct()
+    if crowd.isEmpty():
+        return _verified(few, texts, edits).distinct()
+    near, more = _crowded(met, texts, cap, edits)
+    return _verified(few.union(more).distinct(), texts, edits).union(near).distinct()
 
 
 def removals(docs: DataFrame, edits: int = EDITS, least: int = LEAST, cap: int = CAP) -> DataFrame:
