@@ -166,20 +166,25 @@ def _repairs(rows: DataFrame, edits: int) -> DataFrame:
 
     A form that costs less than the edits is repaired towards its pivot in three ways, each for
     one edit: its character is replaced by the pivot's, left out, or the pivot's put before it.
-    The line feed that closes each form is never touched.
+    The line feed that closes each form is never touched. Of two edits side by side that make
+    the same form in either order, or that one replacement makes too, one way is enough.
     """
     kept = None
-    rows = rows.withColumn("at", _shared(F.col("form"), F.col("pivot")))
+    rows = rows.withColumns({"way": F.lit(-1), "was": F.lit(-1)}).withColumn("at", _shared(F.col("form"), F.col("pivot")))
     for spent in range(edits):
         head, tail = F.left("form", F.col("at")), F.substring("form", F.col("at") + 2, F.length("form"))
         own, aim = F.substring("form", F.col("at") + 1, F.lit(1)), F.substring("pivot", F.col("at") + 1, F.lit(1))
-        ways = [F.when((own != "\n") & (aim != "\n"), F.concat(head, aim, tail)), F.when(own != "\n", F.concat(head, tail)), F.when(aim != "\n", F.concat(head, aim, own, tail))]
+        after_out = (F.lit(spent == 1)) & (F.col("way") == 1) & (F.col("at") == F.col("was"))
+        after_in = (F.lit(spent == 1)) & (F.col("way") == 2) & (F.col("at") == F.col("was") + 1)
+        again = (after_out & (own != F.substring("pivot", F.col("at") + 2, F.lit(1)))) | (after_in & (F.substring("form", F.col("at") + 2, F.lit(1)) != aim))
+        allowed = [(own != "\n") & (aim != "\n") & ~again, (own != "\n") & ~after_in, (aim != "\n") & ~after_out]
+        ways = [F.when(ok, F.struct(F.lit(i).alias("way"), x.alias("form"))) for i, (ok, x) in enumerate(zip(allowed, (F.concat(head, aim, tail), F.concat(head, tail), F.concat(head, aim, own, tail)), strict=True))]
         leaves = F.col("form") != F.col("pivot")
-        made = rows.where(leaves & (F.col("cost") == spent)).select("h1", "grp", "pivot", F.explode(F.array_compact(F.array(*ways))).alias("form"), F.lit(spent + 1).alias("cost"))
+        made = rows.where(leaves & (F.col("cost") == spent)).select("h1", "grp", "pivot", F.explode(F.array_compact(F.array(*ways))).alias("x"), F.lit(spent + 1).alias("cost"), F.col("at").alias("was")).select("h1", "grp", "pivot", "x.form", "cost", "x.way", "was")
         made = made.withColumn("at", _shared(F.col("form"), F.col("pivot")))
         kept = rows if kept is None else kept
         kept, rows = kept.unionByName(made), rows.where(F.col("cost") > spent).unionByName(made)
-    return kept
+    return kept.drop("way", "was")
 
 
 def _pivoted(rows: DataFrame) -> DataFrame:
