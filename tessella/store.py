@@ -45,6 +45,11 @@ def materialise(df: DataFrame) -> DataFrame:
     return out
 
 
+def together(written: list[DataFrame]) -> DataFrame:
+    """The rows of tables of one schema that materialise() wrote, as one scan."""
+    return written[0].sparkSession.read.schema(written[0].schema).parquet(*[df._tessella_path for df in written])
+
+
 def _delete(spark: SparkSession, path: str) -> None:
     try:
         where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
