@@ -21,7 +21,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..store import discard
+from ..store import discard, together
 from .common import digest, materialise, unused
 
 EDITS = 1
@@ -144,9 +144,9 @@ def _verified(pairs: DataFrame, texts: DataFrame, edits: int) -> DataFrame:
 
 def distinct_lines(docs: DataFrame, edits: int = EDITS, least: int = LEAST) -> DataFrame:
     """h1, h2, n, the first place (doc, at) and the keys of every distinct line."""
-    long = F.length("line") >= least
-    rows = lines(docs)
-    keys = _keys(F.col("line"), F.length("line"), edits)
+    long = F.col("size") >= least
+    rows = lines(docs).withColumn("size", F.length("line"))  # a column of its own: counting characters reads the line
+    keys = _keys(F.col("line"), F.col("size"), edits)
     shift = F.lit(1 << 32).cast("decimal(11,0)")
     place = F.col("doc").cast("decimal(20,0)") * shift + F.col("at")
     named = [f"k{i}" for i in range(len(keys))]
@@ -162,83 +162,114 @@ def _listed(met: DataFrame) -> DataFrame:
 
 
 def _repairs(rows: DataFrame, edits: int) -> DataFrame:
-    """The rows (h1, grp, pivot, form, cost) with `at`, where they leave their pivot, and the forms that edits there make of them.
+    """The rows (h1, grp, pivot, form, cost, blanks) with `at`, where they leave their pivot, the character `own` there, and the forms that edits there make of them.
 
-    A form that costs less than the edits is repaired towards its pivot in three ways, each for
+    Costs are in halves of an edit. A form is repaired towards its pivot in three ways, each for
     one edit: its character is replaced by the pivot's, left out, or the pivot's put before it.
-    The line feed that closes each form is never touched. Of two edits side by side that make
+    For half an edit the character is blanked, which two lines must do at one place for one
+    replacement between them; such forms have an empty `own` and go on behind the blank.
+    Both only as long as the cheapest form with as many blanks is still within the edits.
+    A blank is a line feed; the line feed that closes each form is never touched. Of two edits side by side that make
     the same form in either order, or that one replacement makes too, one way is enough.
     """
-    kept = None
     rows = rows.withColumns({"way": F.lit(-1), "was": F.lit(-1)}).withColumn("at", _shared(F.col("form"), F.col("pivot")))
-    for spent in range(edits):
-        head, tail = F.left("form", F.col("at")), F.substring("form", F.col("at") + 2, F.length("form"))
-        own, aim = F.substring("form", F.col("at") + 1, F.lit(1)), F.substring("pivot", F.col("at") + 1, F.lit(1))
-        after_out = (F.lit(spent == 1)) & (F.col("way") == 1) & (F.col("at") == F.col("was"))
-        after_in = (F.lit(spent == 1)) & (F.col("way") == 2) & (F.col("at") == F.col("was") + 1)
+    kept = rows
+    own, aim = F.substring("form", F.col("at") + 1, F.lit(1)), F.substring("pivot", F.col("at") + 1, F.lit(1))
+    head, tail = F.left("form", F.col("at")), F.substring("form", F.col("at") + 2, F.length("form"))
+    leaves = F.col("form") != F.col("pivot")
+    for i in range(edits):
+        after_out = F.lit(i == 1) & (F.col("way") == 1) & (F.col("at") == F.col("was"))
+        after_in = F.lit(i == 1) & (F.col("way") == 2) & (F.col("at") == F.col("was") + 1)
         again = (after_out & (own != F.substring("pivot", F.col("at") + 2, F.lit(1)))) | (after_in & (F.substring("form", F.col("at") + 2, F.lit(1)) != aim))
         allowed = [(own != "\n") & (aim != "\n") & ~again, (own != "\n") & ~after_in, (aim != "\n") & ~after_out]
-        ways = [F.when(ok, F.struct(F.lit(i).alias("way"), x.alias("form"))) for i, (ok, x) in enumerate(zip(allowed, (F.concat(head, aim, tail), F.concat(head, tail), F.concat(head, aim, own, tail)), strict=True))]
-        leaves = F.col("form") != F.col("pivot")
-        made = rows.where(leaves & (F.col("cost") == spent)).select("h1", "grp", "pivot", F.explode(F.array_compact(F.array(*ways))).alias("x"), F.lit(spent + 1).alias("cost"), F.col("at").alias("was")).select("h1", "grp", "pivot", "x.form", "cost", "x.way", "was")
-        made = made.withColumn("at", _shared(F.col("form"), F.col("pivot")))
-        kept = rows if kept is None else kept
-        kept, rows = kept.unionByName(made), rows.where(F.col("cost") > spent).unionByName(made)
-    return kept.drop("way", "was")
+        ways = [F.when(ok, F.struct(F.lit(k).alias("way"), x.alias("form"))) for k, (ok, x) in enumerate(zip(allowed, (F.concat(head, aim, tail), F.concat(head, tail), F.concat(head, aim, own, tail)), strict=True))]
+        able = rows.where(leaves & (F.col("cost") + 2 + F.col("blanks") <= 2 * edits))
+        made = able.select("h1", "grp", "pivot", F.explode(F.array_compact(F.array(*ways))).alias("x"), (F.col("cost") + 2).alias("cost"), "blanks", F.col("at").alias("was"))
+        rows = made.select("h1", "grp", "pivot", "x.form", "cost", "blanks", "x.way", "was").withColumn("at", _shared(F.col("form"), F.col("pivot")))
+        kept = kept.unionByName(rows)
+    able = leaves & (own != "\n") & (F.col("cost") + 2 + F.col("blanks") <= 2 * edits)
+    both = F.array(F.struct("form", "cost", "blanks", "at", own.alias("own")), F.when(able, F.struct(F.concat(head, F.lit("\n"), tail).alias("form"), (F.col("cost") + 1).alias("cost"), (F.col("blanks") + 1).alias("blanks"), (F.col("at") + 1).alias("at"), F.lit("").alias("own"))))
+    return kept.select("h1", "grp", "pivot", F.explode(F.array_compact(both)).alias("x")).select("h1", "grp", "pivot", "x.*")
 
 
-def _pivoted(rows: DataFrame) -> DataFrame:
-    """The rows (h1, grp, form, cost) with the pivot of their group, a form of the least cost."""
-    top = rows.groupBy("grp").agg(F.min(F.struct("cost", "h1", "form")).alias("top"))
-    return materialise(rows.join(top.select("grp", F.col("top.form").alias("pivot")), "grp"))
+def _pivoted(rows: DataFrame, edits: int) -> DataFrame:
+    """The rows (h1, grp, form, cost, blanks, at) with the pivot of their group, whose forms have their first `at` characters in common.
+
+    The cheap forms vote: of each the starts of growing length count how many others have
+    the same, and the form with most in all is the pivot. So it goes long with the most of them.
+    """
+    growth = F.transform(F.sequence(F.lit(0), F.floor(F.log2(F.length("form") + 1) * 2).cast("int")), lambda j: (F.lit(8) * F.pow(F.lit(2), j / 2)).cast("int"))
+    starts = F.transform(F.filter(growth, lambda n: F.col("at") + n < F.length("form")), lambda n: F.xxhash64("grp", F.left("form", F.col("at") + n)))
+    light = rows.where(F.col("cost") < edits).withColumn("own", F.xxhash64("grp", "form"))
+    votes = light.select("grp", "own", F.explode(F.array_append(starts, F.col("own"))).alias("start"))
+    counts = votes.groupBy("start").agg(F.count("*").alias("n"))
+    scores = votes.join(counts, "start").groupBy("grp", "own").agg(F.sum("n").alias("n"))
+    top = scores.groupBy("grp").agg(F.max(F.struct("n", "own")).alias("top")).select("grp", F.col("top.own").alias("own"))
+    pivots = light.join(top, ["grp", "own"]).groupBy("grp").agg(F.min("form").alias("pivot"))
+    return materialise(rows.drop("at").join(pivots, "grp"))
+
+
+def _groups(hot: DataFrame) -> DataFrame:
+    """h1 and grp of the lines in crowded buckets: all lines of a bucket have a group in common, buckets that share their most sociable lines become one group.
+
+    The head of a bucket is its line with the most company. Heads that stand in buckets of
+    more sociable heads hand their lines on to these, two times.
+    """
+    company = hot.groupBy("h1").agg(F.sum("n").alias("company"))
+    members = materialise(hot.select("h1", "key").join(company, "h1"))
+    pivots = materialise(members.groupBy("key").agg(F.max(F.struct("company", "h1")).alias("top")))
+    heads = pivots.select(F.col("top.h1").alias("h1")).distinct()
+    above = materialise(members.join(heads, "h1", "left_semi").join(pivots, "key").groupBy("h1").agg(F.max("top").alias("up")))
+    hop = lambda x, i: above.select(F.col("h1").alias(f"h{i}"), F.col("up.h1").alias(x))
+    ends = pivots.select("key", F.col("top.h1").alias("h2")).join(hop("h3", 2), "h2").join(hop("grp", 3), "h3").select("key", "grp")
+    return members.join(ends, "key").select("h1", "grp").distinct()
 
 
 def _crowded(met: DataFrame, texts: DataFrame, cap: int, edits: int) -> tuple[DataFrame, DataFrame]:
     """Of lines that meet in crowded buckets: h1 and h2 of such as have an earlier line within the edits, and pairs u, v still to verify.
 
     Together the two hold all lines with an earlier one within the edits, but no two lines of
-    a bucket are paired for being in it. Each group of buckets has a pivot, the line
-    with the most company. Two forms of lines that leave the pivot at different places are within k edits only
+    a bucket are paired for being in it. Each group of buckets has a pivot, one of its
+    lines. Two forms of lines that leave the pivot at different places are within k edits only
     if the one that leaves it first, repaired there for one edit, is within k - 1 of the other.
+    Two that leave it at one place with different characters are so only if both with that
+    character blanked, or one without it and the other, are within k - 1.
     So lines within the edits have forms that are equal and cost no more than the edits together,
     and the earliest line of a form at each cost answers for all. Forms that leave the pivot at
-    one place are paired with those of them that are still cheap, if these are few; if they
-    are many, all get a pivot of their own.
+    one place with one character, or one blank, are paired with those of them that are still
+    cheap, if these are few; if they are many, all get a pivot of their own. As a pivot goes
+    with the most, these groups are small parts of their group, and the rounds are few.
+    What the rounds find is read as one table.
     """
-    hot = met.where(F.col("n") > cap).select("h1", "key", "n")
-    company = hot.groupBy("h1").agg(F.sum("n").alias("company"))
-    pivots = hot.join(company, "h1").groupBy("key").agg(F.max(F.struct("company", "h1")).alias("top")).select("key", F.col("top.h1").alias("grp"))
     closed = texts.select("h1", F.concat("line", F.lit("\n")).alias("form"))
-    rows = hot.join(pivots, "key").select("h1", "grp").distinct().join(closed, "h1").withColumn("cost", F.lit(0))
-    rows = materialise(rows.join(closed.select(F.col("h1").alias("grp"), F.col("form").alias("pivot")), "grp"))
+    rows = _groups(met.where(F.col("n") > cap)).join(closed, "h1").withColumns({"cost": F.lit(0), "blanks": F.lit(0), "at": F.lit(0)})
+    rows = _pivoted(rows, edits)
+    light = F.col("cost") < edits
     seen, pairs = [], []
     while True:
         made = materialise(_repairs(rows, edits).withColumns({"f1": F.xxhash64("form"), "f2": F.xxhash64(F.lit(1), "form")}))
-        seen.append(made.select("h1", "cost", "f1", "f2"))
-        left = made.where((F.col("form") != F.col("pivot")) & (F.col("cost") < edits)).select("h1", F.xxhash64("grp", "at").alias("grp"), "form", "cost")
-        light = F.col("cost") * 2 < edits
+        seen.append(made)
+        more = (F.col("form") != F.col("pivot")) & (F.col("own") != "\n") & (F.col("cost") + F.col("blanks") < 2 * edits)
+        left = made.where(more).select("h1", F.xxhash64("grp", "at", "own").alias("grp"), "form", "cost", "blanks", "at")
         sizes = left.groupBy("grp").agg(F.count_if(light).alias("n"), F.min("h1").alias("u"), F.max("h1").alias("v")).where("u <> v and n > 0").select("grp", "n")
         alike = materialise(left.join(sizes, "grp"))
         few = alike.where(F.col("n") <= cap)
         lists = few.where(light).groupBy("grp").agg(F.collect_list(F.struct("h1", "cost")).alias("p"))
-        fit = F.filter("p", lambda y: (y["h1"] != F.col("h1")) & (y["cost"] + F.col("cost") < edits))
-        pairs.append(few.join(lists, "grp").select(F.col("h1").alias("u"), F.explode(fit).alias("y")).select(F.least("u", "y.h1").alias("u"), F.greatest("u", "y.h1").alias("v")).distinct())
+        fit = F.filter("p", lambda y: (y["h1"] != F.col("h1")) & (y["cost"] + F.col("cost") < 2 * edits))
+        pairs.append(materialise(few.join(lists, "grp").select(F.col("h1").alias("u"), F.explode(fit).alias("y")).select(F.least("u", "y.h1").alias("u"), F.greatest("u", "y.h1").alias("v")).distinct()))
         discard(rows)
-        many = alike.where(F.col("n") > cap).select("h1", "grp", "form", "cost")
+        many = alike.where(F.col("n") > cap).drop("n")
         if many.isEmpty():
             break
-        rows = _pivoted(many)
-    every = seen[0]
-    for more in seen[1:]:
-        every = every.unionByName(more)
-    listed = pairs[0]
-    for more in pairs[1:]:
-        listed = listed.unionByName(more)
+        rows = _pivoted(many, edits)
+        discard(alike)
+    every = together(seen).select("h1", "cost", "f1", "f2")
     forms = every.groupBy("f1", "f2", "h1").agg(F.min("cost").alias("cost")).join(texts.select("h1", "h2", F.struct("doc", "at").alias("place")), "h1")
-    least = [F.min(F.when(F.col("cost") <= c, F.col("place"))).alias(f"m{c}") for c in range(edits + 1)]
+    halves = range(2 * edits + 1)
+    least = [F.min(F.when(F.col("cost") <= c, F.col("place"))).alias(f"m{c}") for c in halves]
     firsts = forms.groupBy("f1", "f2").agg(F.count("*").alias("n"), *least).where("n > 1").drop("n")
-    earlier = F.coalesce(*[F.when(F.col("cost") == c, F.col(f"m{edits - c}")) for c in range(edits + 1)])
-    return forms.join(firsts, ["f1", "f2"]).where(earlier < F.col("place")).select("h1", "h2"), listed.distinct()
+    earlier = F.coalesce(*[F.when(F.col("cost") == c, F.col(f"m{2 * edits - c}")) for c in halves])
+    return forms.join(firsts, ["f1", "f2"]).where(earlier < F.col("place")).select("h1", "h2"), together(pairs).distinct()
 
 
 def near_lines(docs: DataFrame, known: DataFrame, edits: int = EDITS, cap: int = CAP) -> DataFrame:
