@@ -41,25 +41,28 @@ def _places(edits: int) -> list[tuple[int, int, int]]:
     return out
 
 
-def _cut(length: Column, i: int, edits: int) -> tuple[Column, Column]:
-    """Start (from 1) and size of segment i of a line: the shorter segments come first."""
+def _keys(text: Column, plain: Column, length: Column, edits: int) -> Column:
+    """The index keys of a line, then its probes, null where there is none.
+
+    A line of n characters has edits + 1 segments, the shorter ones first. One lambda goes
+    over all places: written out, they make a method too large for the JVM to compile.
+    `plain` has the bytes of a line whose characters are one byte each and is null for others: bytes
+    are cut without counting characters from the start, and have the same hash.
+    """
     m = edits + 1
-    size, long = F.floor(length / m), length % m
-    return (F.lit(i) * size + F.greatest(F.lit(0), long - (m - i)) + 1).cast("int"), (size + F.when(long >= m - i, 1).otherwise(0)).cast("int")
+    index = [(0, i, 0) for i in range(m)]
+    spots = index + [x for x in _places(edits) if x not in index]
 
+    def key(p: Column) -> Column:
+        n = length - p["d"]
+        size, long = F.floor(n / m), n % m
+        start = (p["i"] * size + F.greatest(F.lit(0), long - (m - p["i"])) + 1 + p["s"]).cast("int")
+        width = (size + F.when(long >= m - p["i"], 1).otherwise(0)).cast("int")
+        own = (p["d"] == 0) & (p["s"] == 0)
+        cut = lambda x: F.xxhash64(n, p["i"], F.substring(x, start, width))
+        return F.when(own | ((start >= 1) & (n >= m)), F.when(plain.isNotNull(), cut(plain)).otherwise(cut(text)))
 
-def _keys(text: Column, length: Column, edits: int) -> list[Column]:
-    """The index keys of a line, then its probes."""
-    made = {}
-    for i in range(edits + 1):
-        start, size = _cut(length, i, edits)
-        made[0, i, 0] = F.xxhash64(length, F.lit(i), F.substring(text, start, size))
-    for d, i, shift in _places(edits):
-        start, size = _cut(length - d, i, edits)
-        inside = (start + shift >= 1) & (length - d >= edits + 1)
-        if (d, i, shift) not in made:
-            made[d, i, shift] = F.when(inside, F.xxhash64(length - d, F.lit(i), F.substring(text, start + shift, size)))
-    return list(made.values())
+    return F.transform(F.array(*[F.struct(F.lit(d).alias("d"), F.lit(i).alias("i"), F.lit(s).alias("s")) for d, i, s in spots]), key)
 
 
 def place_of() -> Column:
@@ -69,7 +72,8 @@ def place_of() -> Column:
 
 def lines(docs: DataFrame) -> DataFrame:
     """doc, text hash and number of each visible line, its digest and text."""
-    rows = docs.select(place_of().alias("doc"), F.xxhash64("text").alias("body"), F.posexplode(F.split("text", "\n")).alias("at", "line"))
+    rows = docs.select(place_of().alias("doc"), F.xxhash64("text").alias("body"), "text")  # before the lines, or each line hashes the text
+    rows = rows.select("doc", "body", F.posexplode(F.split("text", "\n")).alias("at", "line"))
     h1, h2 = digest(F.col("line"))
     return rows.where(F.length(F.btrim("line", F.lit(" \t\r\x0b\x0c"))) > 0).withColumns({"h1": h1, "h2": h2})
 
@@ -144,14 +148,15 @@ def _verified(pairs: DataFrame, texts: DataFrame, edits: int) -> DataFrame:
 
 def distinct_lines(docs: DataFrame, edits: int = EDITS, least: int = LEAST) -> DataFrame:
     """h1, h2, n, the first place (doc, at) and the keys of every distinct line."""
-    long = F.col("size") >= least
     rows = lines(docs).withColumn("size", F.length("line"))  # a column of its own: counting characters reads the line
-    keys = _keys(F.col("line"), F.col("size"), edits)
+    rows = rows.withColumn("plain", F.when(F.octet_length("line") == F.col("size"), F.col("line").cast("binary")))
+    keys = F.when(F.col("size") >= least, _keys(F.col("line"), F.col("plain"), F.col("size"), edits))
     shift = F.lit(1 << 32).cast("decimal(11,0)")
     place = F.col("doc").cast("decimal(20,0)") * shift + F.col("at")
-    named = [f"k{i}" for i in range(len(keys))]
-    flat = rows.select("h1", "h2", place.alias("place"), *[F.when(long, k).alias(c) for c, k in zip(named, keys, strict=True)])
-    every = flat.groupBy("h1", "h2").agg(F.count("*").alias("n"), F.min("place").alias("place"), *[F.first(c).alias(c) for c in named])
+    named = [f"k{i}" for i in range(len({(0, i, 0) for i in range(edits + 1)} | set(_places(edits))))]
+    flat = rows.select("h1", "h2", place.alias("place"), keys.alias("keys")).select("h1", "h2", "place", *[F.get("keys", F.lit(i)).alias(c) for i, c in enumerate(named)])
+    # equal lines have equal keys, so that the largest of each is the key
+    every = flat.groupBy("h1", "h2").agg(F.count("*").alias("n"), F.min("place").alias("place"), *[F.max(c).alias(c) for c in named])
     return every.select("h1", "h2", "n", F.floor(F.col("place") / shift).cast("long").alias("doc"), (F.col("place") % shift).cast("long").alias("at"), F.array_compact(F.array(*named)).alias("keys"))
 
 
