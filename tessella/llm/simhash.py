@@ -11,9 +11,12 @@ flipped bit reaches, where all are linked exactly.
 Null and empty texts have the fingerprint zero and are linked like any other. Rows of
 equal fingerprint collapse before any pairing. Without ids a component has a null id.
 
-`keep_dissimilar` drops near copies by another rule: five-word shingles of Jaccard similarity 0.8
-or more. Such texts differ in some ten of 64 majority bits, too many for a join key, so
-its candidates come from MinHash bands and are verified by their exact similarity.
+`keep_dissimilar` drops near copies by five-word shingles of Jaccard similarity 0.8 or more. Its
+texts get fingerprints of the same shingles and are paired by the same pigeonring filter;
+each pair is verified by its exact similarity. Texts of a similarity of 0.8 differ in some ten
+of 64 majority bits, for which no start of the ring is equal over more than five bits: no key
+to join by. What lies beyond the two bits is found in MinHash bands, beside the filter and
+verified in the same way.
 """
 
 from __future__ import annotations
@@ -53,7 +56,11 @@ def fingerprint(text: bytes) -> int:
         ends = np.cumsum(np.fromiter(map(len, words), np.int64, n) + 1) - 1
         starts = np.concatenate([[0], ends[:-1] + 1])[: n - SHINGLE + 1].tolist()
         hashes = [digest(joined[a:b], SEED) for a, b in zip(starts, ends[SHINGLE - 1 :].tolist(), strict=True)]
-    h = np.array(hashes, "<u8")
+    return majority(np.array(hashes, "<u8"))
+
+
+def majority(h: np.ndarray) -> int:
+    """The bits set in over half the hashes, as a signed 64-bit number."""
     count = np.zeros(64, np.int64)
     for i in range(0, len(h), 1 << 14):
         count += np.unpackbits(h[i : i + (1 << 14)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
@@ -135,29 +142,46 @@ def _one_each(docs: DataFrame, keyed: DataFrame, stay: DataFrame, key: str) -> D
 
 
 def whole_texts(rows: DataFrame, similarity: float = SIMILARITY, recall: float = 0.999) -> DataFrame:
-    """doc_id, and of each text of `rows` (doc, doc_id, text) as one paragraph: doc, kind, start and n (words), digest, bands."""
+    """doc_id, and of each text of `rows` (doc, doc_id, text) as one paragraph: doc, kind, start and n (words), digest, bands, and `_print`, the fingerprint of its five-word shingles."""
     many, wide = bands(similarity, recall, 4)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher = worker_cache("hasher", WordHasher)
         for b in slices(batches, "text", 1 << 20):
-            counts, digests, sums, starts, at = [], [], [], [], 0
+            counts, digests, prints, sums, starts, at = [], [], [], [], [], 0
             for text in byte_texts(b, "text"):
                 words = text.split()
                 counts.append(len(words))
                 digests.append(int(hasher.runs(words, len(words)).view(np.int64)[0]) if words else 0)
+                prints.append(0)
                 if words:
                     sums.append(hasher.runs(words, NEAR_SHINGLE))
+                    prints[-1] = majority(sums[-1])
                     starts.append(at)
                     at += len(sums[-1])
             made = iter(signatures(np.concatenate(sums), np.array(starts), many, wide).view(np.int64).tolist() if sums else [])
             keys = [next(made) if n else None for n in counts]
             zeros = pa.array([0] * len(counts), pa.int32())
-            cols = [b["doc_id"], b["doc"], zeros, zeros, pa.array(counts, pa.int32()), pa.array(digests, pa.int64()), pa.array(keys, pa.list_(pa.int64()))]
-            yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "doc", "kind", "start", "n", "digest", "bands"])
+            cols = [b["doc_id"], b["doc"], zeros, zeros, pa.array(counts, pa.int32()), pa.array(digests, pa.int64()), pa.array(keys, pa.list_(pa.int64())), pa.array(prints, pa.int64())]
+            yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "doc", "kind", "start", "n", "digest", "bands", "_print"])
 
     kind = rows.schema["doc_id"].dataType.simpleString()
-    return rows.mapInArrow(run, f"doc_id {kind}, doc long, kind int, start int, n int, digest long, bands array<long>").withColumn("kind", F.lit(LINE))
+    return rows.mapInArrow(run, f"doc_id {kind}, doc long, kind int, start int, n int, digest long, bands array<long>, _print long").withColumn("kind", F.lit(LINE))
+
+
+def close_texts(units: DataFrame, cap: int = CAP) -> DataFrame:
+    """Pairs u, v of digests of different texts with words whose fingerprints are equal or linked by the pigeonring filter, still to verify.
+
+    The texts of one fingerprint are held against that of the least digest, which stands for
+    the fingerprint in its links.
+    """
+    texts = materialise(units.where("n > 0").select("_print", "digest").distinct())
+    nodes = materialise(texts.groupBy("_print").agg(F.min("digest").alias("least")))
+    equal = texts.join(nodes, "_print").where("digest <> least").select(F.col("digest").alias("u"), F.col("least").alias("v"))
+    end = lambda c: nodes.select(F.col("_print").alias(c), F.col("least").alias(f"{c}_digest"))
+    # a crowd's links meet in u, which is put where the verification expects what many pairs share
+    near = links(nodes.select("_print"), cap).join(end("u"), "u").join(end("v"), "v").select(F.col("v_digest").alias("u"), F.col("u_digest").alias("v"))
+    return materialise(equal.unionByName(near).distinct())
 
 
 def keep_dissimilar(docs: DataFrame, similarity: float = SIMILARITY, cap: int = CAP) -> DataFrame:
@@ -169,7 +193,7 @@ def keep_dissimilar(docs: DataFrame, similarity: float = SIMILARITY, cap: int =
     (name,) = unused(docs, "key")
     texts = docs.select(key.alias("doc"), "doc_id", F.translate("text", string.ascii_uppercase, string.ascii_lowercase).alias("text"))
     units = materialise(whole_texts(texts, similarity))
-    found = components(similar_lines(texts.select(F.col("doc").alias("doc_id"), "text"), units, similarity, cap))
+    found = components(similar_lines(texts.select(F.col("doc").alias("doc_id"), "text"), units, similarity, cap, also=close_texts(units, cap)))
     heads = units.groupBy("digest").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "doc")).alias("head"))
     groups = heads.join(found, heads["digest"] == found["node"], "left").groupBy(F.coalesce("root", "digest").alias("root")).agg(F.min("head").alias("head"))
     stay = materialise(groups.select(F.col("head.doc").alias(name)))

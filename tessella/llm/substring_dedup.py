@@ -181,8 +181,8 @@ def _similar(pairs: DataFrame, sets: DataFrame, similarity: float, salts: int =
     return both.where(common >= similarity * (F.size("a") + F.size("b") - common)).select("u", "v")
 
 
-def similar_lines(docs: DataFrame, units: DataFrame, similarity: float = SIMILARITY, cap: int = CAP, turns: int = 4) -> DataFrame:
-    """Edges u, v between digests of different lines, with the components of all edges of that Jaccard similarity or more between lines that a band brings together.
+def similar_lines(docs: DataFrame, units: DataFrame, similarity: float = SIMILARITY, cap: int = CAP, turns: int = 4, also: DataFrame | None = None) -> DataFrame:
+    """Edges u, v between digests of different lines, with the components of all edges of that Jaccard similarity or more between lines that a band brings together, or that the pairs u, v of `also` name.
 
     A link whose ends are connected by other links may be left out: the lines of a crowded
     bucket are first held against one of them, and only lines of different
@@ -198,11 +198,16 @@ def similar_lines(docs: DataFrame, units: DataFrame, similarity: float = SIMILAR
     crowded = materialise(met.join(sizes.where(F.col("n") > cap).select("key", "pivot"), "key"))
     held = crowded.where("digest <> pivot").select(F.col("digest").alias("u"), F.col("pivot").alias("v"))
     crowd = crowded.select("digest").distinct()
-    spots = lines.join(met.select("digest").distinct(), "digest", "left_semi").groupBy("digest").agg(F.min(F.struct("doc", "start", "n")).alias("w"))
+    candidates = few.union(held)
+    some = met.select("digest")
+    if also is not None:
+        candidates = candidates.union(also.select("u", "v"))
+        some = some.union(also.select("u")).union(also.select("v"))
+    spots = lines.join(some.distinct(), "digest", "left_semi").groupBy("digest").agg(F.min(F.struct("doc", "start", "n")).alias("w"))
     spots = materialise(spots.select("digest", "w.*"))
     texts = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc"), "text")
     sets = materialise(_shingle_sets(texts.join(spots, "doc")).groupBy("digest").agg(F.first("s").alias("s")))
-    edges = materialise(_similar(materialise(few.union(held).distinct()), sets, similarity))
+    edges = materialise(_similar(materialise(candidates.distinct()), sets, similarity))
     if crowded.isEmpty():
         return edges
     heads = materialise(_heads(sets.join(crowd, "digest", "left_semi"), similarity))
