@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import sys
 import types
 from collections.abc import Callable, Iterator
@@ -14,7 +16,7 @@ from pyspark.sql import functions as F
 
 from ..store import materialise, release, shared_dir
 
-__all__ = ["WordHasher", "byte_texts", "digest", "labelled_ids", "materialise", "partitions", "release", "shared_dir", "slices", "str_texts", "table", "unused", "worker_cache"]
+__all__ = ["WordHasher", "byte_texts", "digest", "forget", "labelled_ids", "materialise", "partitions", "release", "shared_dir", "slices", "str_texts", "table", "unused", "worker_cache"]
 
 #: Bytes of text that a Python worker handles at once.
 SLICE_BYTES = 4 << 20
@@ -33,9 +35,28 @@ def unused(df: DataFrame, *names: str) -> list[str]:
     return out
 
 
+def _held() -> dict:
+    """What the Python worker keeps between tasks; functions sent by value have no lasting globals."""
+    return sys.modules.setdefault("tessella_worker_cache", types.ModuleType("tessella_worker_cache")).__dict__.setdefault("held", {})
+
+
+def forget(but: Any = None) -> None:
+    """Drop what this worker keeps for other work, and give the memory back: a worker serves one stage after the other, and a tokenizer with its words would stay through all of them."""
+    held = _held()
+    others = [k for k in held if k != but]
+    for k in others:
+        del held[k]
+    if others:
+        gc.collect()
+        trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+        if trim:
+            trim(0)
+
+
 def worker_cache(key: Any, make: Callable[[], Any]) -> Any:
-    """What `make` returns, kept as long as the Python worker lives; functions sent by value have no lasting globals."""
-    held = sys.modules.setdefault("tessella_worker_cache", types.ModuleType("tessella_worker_cache")).__dict__
+    """What `make` returns, kept until this worker asks for another key or forgets it."""
+    forget(key)
+    held = _held()
     if key not in held:
         held[key] = make()
     return held[key]

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import byte_texts, labelled_ids, slices
+from .common import byte_texts, forget, labelled_ids, slices
 
 WHITE = b" \t\n\r\x0b\x0c"
 SYMBOLS = b"#*$%&|<>"
@@ -208,6 +208,7 @@ def text_statistics(docs: DataFrame, keep: list[str], text: str = "text") -> Dat
     """The columns of `keep` and STATS of each row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forget()
         for b in slices(batches, "_text"):
             s = _stats_of(b, "_text")
             yield pa.RecordBatch.from_arrays([*(b[k] for k in keep), *(pa.array(s[:, i]) for i in range(len(STATS)))], names=[*keep, *STATS])
@@ -250,6 +251,7 @@ def quality_rules(docs: DataFrame, labels: DataFrame, rules: Rules | None = None
     rules = rules or fit_rules(docs, labels)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forget()
         for b in slices(batches, "text"):
             s = _stats_of(b, "text")
             score, kept = rules.verdict(s)
@@ -263,6 +265,7 @@ def keep_good(docs: DataFrame, labels: DataFrame, rules: Rules | None = None) ->
     rules = rules or fit_rules(docs, labels, spare_short=True)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forget()
         for b in slices(batches, "text"):
             yield b.filter(pa.array(rules.verdict(_stats_of(b, "text"))[1]))
 

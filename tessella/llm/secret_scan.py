@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import labelled_ids, slices, str_texts
+from .common import forget, labelled_ids, slices, str_texts
 
 # The base patterns and their least lengths.
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.IGNORECASE | re.ASCII)
@@ -212,6 +212,7 @@ def fit_grammars(docs: DataFrame, labels: DataFrame, sample: int = 2048, most: i
     some = labelled_ids(labels, ["quality"], sample).select("doc_id")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forget()
         for b in slices(batches, "text"):
             values, words = set(), set()
             for text in str_texts(b, "text"):
@@ -252,6 +253,7 @@ def scan(docs: DataFrame, labels: DataFrame, grammars: Grammars | None = None) -
     grammars = grammars or fit_grammars(docs, labels)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forget()
         told = lambda spans: ",".join(f"{KINDS[k]}:{s}:{e}" for s, k, e in spans)
         for b in slices(batches, "text"):
             found = [find_secrets(t, grammars) for t in str_texts(b, "text")]
@@ -276,6 +278,7 @@ def redact(docs: DataFrame, labels: DataFrame, grammars: Grammars | None = None,
         return "".join([*out, text[at:]]) if at else text
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forget()
         for b in slices(batches, "text"):
             texts = [None if t is None else clean(t) for t in b["text"].to_pylist()]
             column = b.schema.get_field_index("text")
