@@ -18,7 +18,7 @@ without an id come last.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..store import discard, together
@@ -167,7 +167,7 @@ def _listed(met: DataFrame) -> DataFrame:
 
 
 def _repairs(rows: DataFrame, edits: int) -> DataFrame:
-    """The rows (h1, grp, pivot, form, cost, blanks) with `at`, where they leave their pivot, the character `own` there, and the forms that edits there make of them.
+    """The rows (h1, who, grp, pivot, form, cost, blanks) with `at`, where they leave their pivot, the character `own` there, and the forms that edits there make of them.
 
     Costs are in halves of an edit. A form is repaired towards its pivot in three ways, each for
     one edit: its character is replaced by the pivot's, left out, or the pivot's put before it.
@@ -189,12 +189,12 @@ def _repairs(rows: DataFrame, edits: int) -> DataFrame:
         allowed = [(own != "\n") & (aim != "\n") & ~again, (own != "\n") & ~after_in, (aim != "\n") & ~after_out]
         ways = [F.when(ok, F.struct(F.lit(k).alias("way"), x.alias("form"))) for k, (ok, x) in enumerate(zip(allowed, (F.concat(head, aim, tail), F.concat(head, tail), F.concat(head, aim, own, tail)), strict=True))]
         able = rows.where(leaves & (F.col("cost") + 2 + F.col("blanks") <= 2 * edits))
-        made = able.select("h1", "grp", "pivot", F.explode(F.array_compact(F.array(*ways))).alias("x"), (F.col("cost") + 2).alias("cost"), "blanks", F.col("at").alias("was"))
-        rows = made.select("h1", "grp", "pivot", "x.form", "cost", "blanks", "x.way", "was").withColumn("at", _shared(F.col("form"), F.col("pivot")))
+        made = able.select("h1", "who", "grp", "pivot", F.explode(F.array_compact(F.array(*ways))).alias("x"), (F.col("cost") + 2).alias("cost"), "blanks", F.col("at").alias("was"))
+        rows = made.select("h1", "who", "grp", "pivot", "x.form", "cost", "blanks", "x.way", "was").withColumn("at", _shared(F.col("form"), F.col("pivot")))
         kept = kept.unionByName(rows)
     able = leaves & (own != "\n") & (F.col("cost") + 2 + F.col("blanks") <= 2 * edits)
     both = F.array(F.struct("form", "cost", "blanks", "at", own.alias("own")), F.when(able, F.struct(F.concat(head, F.lit("\n"), tail).alias("form"), (F.col("cost") + 1).alias("cost"), (F.col("blanks") + 1).alias("blanks"), (F.col("at") + 1).alias("at"), F.lit("").alias("own"))))
-    return kept.select("h1", "grp", "pivot", F.explode(F.array_compact(both)).alias("x")).select("h1", "grp", "pivot", "x.*")
+    return kept.select("h1", "who", "grp", "pivot", F.explode(F.array_compact(both)).alias("x")).select("h1", "who", "grp", "pivot", "x.*")
 
 
 def _pivoted(rows: DataFrame, edits: int) -> DataFrame:
@@ -220,8 +220,8 @@ def _groups(hot: DataFrame) -> DataFrame:
     The head of a bucket is its line with the most company. Heads that stand in buckets of
     more sociable heads hand their lines on to these, two times.
     """
-    company = hot.groupBy("h1").agg(F.sum("n").alias("company"))
-    members = materialise(hot.select("h1", "key").join(company, "h1"))
+    # a line has no more rows here than keys, so that a window over them is small
+    members = materialise(hot.select("h1", "key", F.sum("n").over(Window.partitionBy("h1")).alias("company")))
     pivots = materialise(members.groupBy("key").agg(F.max(F.struct("company", "h1")).alias("top")))
     heads = pivots.select(F.col("top.h1").alias("h1")).distinct()
     above = materialise(members.join(heads, "h1", "left_semi").join(pivots, "key").groupBy("h1").agg(F.max("top").alias("up")))
@@ -246,7 +246,8 @@ def _crowded(met: DataFrame, texts: DataFrame, cap: int, edits: int) -> tuple[Da
     with the most, these groups are small parts of their group, and the rounds are few.
     What the rounds find is read as one table.
     """
-    closed = texts.select("h1", F.concat("line", F.lit("\n")).alias("form"))
+    # who: what the answer tells of a line, carried along so that forms need not look it up
+    closed = texts.select("h1", F.struct("doc", "at", "h2").alias("who"), F.concat("line", F.lit("\n")).alias("form"))
     rows = _groups(met.where(F.col("n") > cap)).join(closed, "h1").withColumns({"cost": F.lit(0), "blanks": F.lit(0), "at": F.lit(0)})
     rows = _pivoted(rows, edits)
     light = F.col("cost") < edits
@@ -255,7 +256,7 @@ def _crowded(met: DataFrame, texts: DataFrame, cap: int, edits: int) -> tuple[Da
         made = materialise(_repairs(rows, edits).withColumns({"f1": F.xxhash64("form"), "f2": F.xxhash64(F.lit(1), "form")}))
         seen.append(made)
         more = (F.col("form") != F.col("pivot")) & (F.col("own") != "\n") & (F.col("cost") + F.col("blanks") < 2 * edits)
-        left = made.where(more).select("h1", F.xxhash64("grp", "at", "own").alias("grp"), "form", "cost", "blanks", "at")
+        left = made.where(more).select("h1", "who", F.xxhash64("grp", "at", "own").alias("grp"), "form", "cost", "blanks", "at")
         sizes = left.groupBy("grp").agg(F.count_if(light).alias("n"), F.min("h1").alias("u"), F.max("h1").alias("v")).where("u <> v and n > 0").select("grp", "n")
         alike = materialise(left.join(sizes, "grp"))
         few = alike.where(F.col("n") <= cap)
@@ -268,8 +269,8 @@ def _crowded(met: DataFrame, texts: DataFrame, cap: int, edits: int) -> tuple[Da
             break
         rows = _pivoted(many, edits)
         discard(alike)
-    every = together(seen).select("h1", "cost", "f1", "f2")
-    forms = every.groupBy("f1", "f2", "h1").agg(F.min("cost").alias("cost")).join(texts.select("h1", "h2", F.struct("doc", "at").alias("place")), "h1")
+    every = together(seen).select("h1", "who.*", "cost", "f1", "f2")
+    forms = every.groupBy("f1", "f2", "h1", "h2", "doc", "at").agg(F.min("cost").alias("cost")).withColumn("place", F.struct("doc", "at"))
     halves = range(2 * edits + 1)
     least = [F.min(F.when(F.col("cost") <= c, F.col("place"))).alias(f"m{c}") for c in halves]
     firsts = forms.groupBy("f1", "f2").agg(F.count("*").alias("n"), *least).where("n > 1").drop("n")
