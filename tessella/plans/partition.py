@@ -146,25 +146,34 @@ def tile_costs(view: View, size: Sizes, density: DataFrame, f_coarse: float = 12
 
 
 def split_dp(costs: Sequence[float], n: int) -> tuple[list[int], float]:
-    """Separators of the contiguous split into n nonempty parts with the least greatest sum, and that sum."""
+    """Separators of the contiguous split into n nonempty parts with the least greatest sum, and that sum; of equally good cuts the first.
+
+    Costs are not negative. The best split before a cut grows with the cut and the part after it shrinks,
+    so the optimum is where they cross: n searches in sorted sums for each tile, whatever their number.
+    """
     m = len(costs)
     n = max(1, min(n, m))
     s = np.concatenate([[0], np.cumsum(costs)])
-    best, back = s[1:].astype(float), []
+    best, back = s.astype(float), []  # best[e]: of the first e tiles, for e >= k
     for k in range(2, n + 1):
-        new, from_ = np.full(m, np.inf), np.zeros(m, int)
-        for e in range(k, m + 1):
-            cuts = np.arange(k - 1, e)
-            worst = np.maximum(best[cuts - 1], s[e] - s[cuts])
-            at = int(np.argmin(worst))
-            new[e - 1], from_[e - 1] = worst[at], cuts[at]
+        ends = np.arange(k, m + 1)
+        low = k - 1  # the first cut that leaves each earlier part a tile
+        cross = np.minimum(low + np.searchsorted(best[low:m] + s[low:m], s[ends]), ends - 1)
+        before = np.maximum(cross - 1, low)
+        worst = np.minimum(np.maximum(best[cross], s[ends] - s[cross]), np.maximum(best[before], s[ends] - s[before]))
+        # the first cut whose last part is no greater: sums of fractions are rounded, so the place before is tried too
+        at = np.maximum(low, np.searchsorted(s, s[ends] - worst) - 1)
+        for _ in range(2):
+            at += np.maximum(best[at], s[ends] - s[at]) > worst
+        from_ = np.zeros(m + 1, int)
+        from_[ends] = at
         back.append(from_)
-        best = new
+        best = np.concatenate([np.full(k, np.inf), worst])
     out, e = [], m
     for from_ in reversed(back):
-        e = int(from_[e - 1])
+        e = int(from_[e])
         out.append(e)
-    return out[::-1], float(best[m - 1]) if m else 0.0
+    return out[::-1], float(best[m]) if m else 0.0
 
 
 def split_greedy(costs: Sequence[float], n: int) -> list[int]:
@@ -218,12 +227,12 @@ def choose_solver(m: int, n: int, budget: float = 5e7) -> str:
     return "dp" if n * m * m <= budget else "greedy"
 
 
-def auto(view: View, size: Sizes, n: int, where: Column, *, every: int = 100, work: float = 1.0, budget: float = 5e7, most: int = 1_000_000) -> list[int]:
-    """Separators from sampled costs. Costs of up to `most` tiles are split on the driver; of more, only the n separators get there."""
+def auto(view: View, size: Sizes, n: int, where: Column, *, every: int = 100, work: float = 1.0, budget: float | None = None, most: int = 1_000_000) -> list[int]:
+    """Separators from sampled costs. Costs of up to `most` tiles are split on the driver, by the optimum unless a `budget` is given that `choose_solver` finds too small; of more, only the n separators get there."""
     m = int(np.prod(tiles(view.slab, spread(size, view.rank))))
     costs = tile_costs(view, size, tile_density(view, size, where, every), work=work)
     if m > most:
         firsts = split_greedy_rows(costs, n).groupBy("part").agg(F.min("g_ord").alias("g")).orderBy("part").collect()
         return [r.g for r in firsts[1:]]
     listed = [r.cost_milli for r in costs.orderBy("g_ord").collect()]
-    return split_dp(listed, n)[0] if choose_solver(m, n, budget) == "dp" else split_greedy(listed, n)
+    return split_dp(listed, n)[0] if budget is None or choose_solver(m, n, budget) == "dp" else split_greedy(listed, n)
