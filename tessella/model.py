@@ -41,13 +41,15 @@ class View:
     """An array in cell form: one row a cell, a column for each dimension.
 
     `stored` gives the range of the stored key for a slab, so that a restriction of
-    computed coordinates also reaches the scan.
+    computed coordinates also reaches the scan. `scattered` tells about how many cells there are
+    if they come in no order, out of a shuffle, say: two reads may then give them differently.
     """
 
     df: DataFrame
     dims: tuple[str, ...]
     slab: Slab
     stored: Callable[[Slab], Column] | None = None
+    scattered: int | None = None
 
     @property
     def rank(self) -> int:

@@ -18,6 +18,10 @@ import pyarrow.compute as pc
 PORTION = 1 << 18
 #: A portion is made dense if its hull has at most this many times its cells.
 SPARSE = 8
+#: Groups of fewer cells than LOOSE don't each get a block where a portion has more than FEW of them.
+LOOSE, FEW = 64, 64
+#: Rows of boxes that are sorted at once.
+SORTED = 1 << 22
 
 
 def empty_value(kind: str, dtype: np.dtype) -> float | int:
@@ -154,51 +158,81 @@ class Boxes:
         anchors = [p * s + a for p, s, a in zip(places, self.stride, starts, strict=True)]
         return [*(a.astype(np.int64) for a in anchors), *out]
 
-    def of_cells(self, at: list[np.ndarray], values: np.ndarray, kinds: Sequence[str], kernel: str, whole: bool) -> Iterator[list[np.ndarray]]:
-        """Anchors and parts of the boxes that these cells lie in: those that need no other cell, or those that other cells may lie in too.
+    def of_cells(self, at: list[np.ndarray], values: np.ndarray, kinds: Sequence[str], kernel: str, whole: bool | None) -> Iterator[list[np.ndarray]]:
+        """Anchors and parts of the boxes that these cells lie in: those that need no other cell, those that other cells may lie in too, or all (None).
 
         Cells too sparse for a block, or given more than once, only make boxes of the second kind.
         """
         if not len(values):
             return
-        for part in self._apart(at):
-            yield from self._of_hull([a[part] for a in at], values[part], kinds, kernel, whole)
+        for part, loose in self._apart(at):
+            some, held = [a[part] for a in at], values[part]
+            yield from self._of_loose(some, held, kinds, whole) if loose else self._of_hull(some, held, kinds, kernel, whole)
+
+    def of_region(self, at: list[np.ndarray], values: np.ndarray, kinds: Sequence[str], kernel: str, lo: Sequence[int], side: Sequence[int]) -> list[np.ndarray] | None:
+        """Anchors and parts of the boxes anchored in a region of these sides, given all cells that these boxes hold."""
+        ways = int(np.prod([-(-g // s) for g, s in zip(self.size, self.stride, strict=True)]))
+        hull = self._dense(at, values, np.inf if len(values) * ways > SORTED else SPARSE)
+        rows = self._scattered(at, values, kinds) if hull is None else self.of_block(*hull, kinds, kernel)
+        if rows is None:
+            return None
+        own = np.logical_and.reduce([(a >= l) & (a < l + n) for a, l, n in zip(rows, lo, side)])
+        return [r[own] for r in rows]
+
+    def _apart(self, at: list[np.ndarray]) -> Iterator[tuple[np.ndarray, bool]]:
+        """The cells in groups between which a dimension has a gap: pieces of several files, say.
 
-    def _apart(self, at: list[np.ndarray]) -> Iterator[np.ndarray]:
-        """The cells in groups between which a dimension has a gap: pieces of several files, say."""
+        Many small groups are given as one that is loose: a visit to each would take far longer than their cells.
+        """
         todo = [(np.arange(len(at[0])), 0)]
         while todo:
             rows, tried = todo.pop()
             if tried == len(at):
-                yield rows
+                yield rows, False
                 continue
             for k in range(tried, len(at)):
                 seen, spot = np.unique(at[k][rows], return_inverse=True)
                 if len(seen) < seen[-1] - seen[0] + 1:
                     group = np.cumsum(np.r_[0, np.diff(seen) > 1])[spot]
+                    small = np.bincount(group) < LOOSE
+                    if small.sum() > FEW:
+                        loose = small[group]
+                        yield rows[loose], True
+                        rows, group = rows[~loose], group[~loose]
                     order = np.argsort(group, kind="stable")
                     cuts = np.flatnonzero(np.diff(group[order])) + 1
-                    todo += [(part, k + 1) for part in np.split(rows[order], cuts)]
+                    todo += [(part, k + 1) for part in np.split(rows[order], cuts) if len(part)]
                     break
             else:
+                yield rows, False
+
+    def _of_hull(self, at: list[np.ndarray], values: np.ndarray, kinds: Sequence[str], kernel: str, whole: bool | None) -> Iterator[list[np.ndarray]]:
+        hull = self._dense(at, values, SPARSE)
+        if hull is None:
+            yield from self._of_loose(at, values, kinds, whole)
+        else:
+            rows = self.of_block(*hull, kinds, kernel, whole=whole)
+            if rows is not None:
                 yield rows
 
-    def _of_hull(self, at: list[np.ndarray], values: np.ndarray, kinds: Sequence[str], kernel: str, whole: bool) -> Iterator[list[np.ndarray]]:
+    def _dense(self, at: list[np.ndarray], values: np.ndarray, most: float) -> tuple[np.ndarray, np.ndarray, list[int]] | None:
+        """The cells as a block, which of them are present, and its corner, if it has at most so many times the cells and no cell twice."""
         low = [int(a.min()) for a in at]
         shape = [int(a.max()) - l + 1 for a, l in zip(at, low, strict=True)]
-        if np.prod([float(n) for n in shape]) <= SPARSE * len(values) + 1024:
-            spots = np.ravel_multi_index([a - l for a, l in zip(at, low, strict=True)], shape)
-            seen = np.bincount(spots, minlength=int(np.prod(shape)))
-            if seen.max() == 1:
-                block = np.zeros(len(seen), values.dtype)
-                block[spots] = values
-                rows = self.of_block(block.reshape(shape), (seen > 0).reshape(shape), low, kinds, kernel, whole=whole)
-                if rows is not None:
-                    yield rows
-                return
+        if np.prod([float(n) for n in shape]) > most * len(values) + 1024:
+            return None
+        spots = np.ravel_multi_index([a - l for a, l in zip(at, low, strict=True)], shape)
+        seen = np.bincount(spots, minlength=int(np.prod(shape)))
+        if seen.max() > 1:
+            return None
+        block = np.zeros(len(seen), values.dtype)
+        block[spots] = values
+        return block.reshape(shape), (seen > 0).reshape(shape), low
+
+    def _of_loose(self, at: list[np.ndarray], values: np.ndarray, kinds: Sequence[str], whole: bool | None) -> Iterator[list[np.ndarray]]:
         if whole:
             return
-        step = max(1, (1 << 22) // int(np.prod([-(-g // s) for g, s in zip(self.size, self.stride, strict=True)])))
+        step = max(1, SORTED // int(np.prod([-(-g // s) for g, s in zip(self.size, self.stride, strict=True)])))
         for i in range(0, len(values), step):
             rows = self._scattered([a[i : i + step] for a in at], values[i : i + step], kinds)
             if rows is not None:

@@ -5,7 +5,8 @@ updates the boxes that cover it); data_reuse (portions are loaded once, and the
 box in it visited again); frame and prefix (as all_reuse, with a pass for each dimension or with
 running sums inside a portion); halo (overlapping chunks, each on its own) and stitch (chunks
 without overlap, joined with their neighbours at query time). Of all but naive, halo and
-stitch only rows of boxes that several portions hold cells of move, to be merged.
+stitch only rows of boxes that several portions hold cells of move, to be merged; but of an array
+whose cells come in no order the cells move, each to the regions whose boxes hold it.
 Groups without a present cell have no row; sparse arrays need no filling.
 """
 
@@ -21,9 +22,11 @@ from pyspark.sql import functions as F
 from ..functions.aggs import AggSpec, StrategyNotSupported, block_schema, need_mergeable
 from ..model import Slab, View, div, spread
 from . import chunked
-from .blocks import Boxes, batch, portions
+from .blocks import Boxes, batch, numbers, portions
 
 Sizes = int | Sequence[int]
+#: Cells that a region of a scattered array should have, the fewest, and the most positions it may have.
+REGION, FEWEST, WIDEST = 1 << 16, 64, 1 << 22
 
 
 def anchor_counts(slab: Slab, size: Sequence[int], stride: Sequence[int], edge: str = "valid") -> tuple[int, ...]:
@@ -66,21 +69,31 @@ def _two_kinds(rows: DataFrame, made: Callable[[bool], Callable], keys: Sequence
 
     The rows are read for each of the two kinds, which is far less than moving a row for every box.
     """
-    done = [a.finish() for a in aggs]
-    alone = rows.mapInArrow(made(True), schema).select(*keys, *done)
-    shared = rows.mapInArrow(made(False), schema).groupBy(*keys).agg(*[c for a in aggs for c in a.merge()]).select(*keys, *done)
-    return alone.unionByName(shared)
+    alone = rows.mapInArrow(made(True), schema).select(*keys, *[a.finish() for a in aggs])
+    return alone.unionByName(_merged(rows.mapInArrow(made(False), schema), keys, aggs))
+
+
+def _merged(parts: DataFrame, keys: Sequence[str], aggs: Sequence[AggSpec]) -> DataFrame:
+    return parts.groupBy(*keys).agg(*[c for a in aggs for c in a.merge()]).select(*keys, *[a.finish() for a in aggs])
 
 
 def _streamed(v: View, boxes: Boxes, aggs: Sequence[AggSpec], value: str, method: str) -> DataFrame:
-    """Portions of cells in the order in which they are stored; a cell stands in one row."""
+    """Portions of cells in the order in which they are stored; a cell stands in one row.
+
+    Cells in no order go to regions, or, too thin for these, are read once and all boxes merged: other portions
+    at a second read would give other boxes as whole.
+    """
     parts = block_schema(tuple(aggs), v.df.schema[value].dataType, method)
     names, kinds, types = zip(*parts, strict=True)
     keys = [f"a{k}" for k in range(v.rank)]
     kernel = STREAMED[method]
     columns, out, kept = [*v.dims, value], [*keys, *names], ["long"] * v.rank + list(types)
+    schema = ", ".join(f"{n} {t}" for n, t in zip(out, kept, strict=True))
+    side = None if v.scattered is None else _regions(v.slab, boxes, v.scattered)
+    if side is not None:
+        return _by_region(v, boxes, value, kernel, side, kinds, out, kept, schema).select(*keys, *[a.finish() for a in aggs])
 
-    def made(whole: bool) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    def made(whole: bool | None) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for at, values in portions(batches, columns):
                 for rows in boxes.of_cells(at, values, kinds, kernel if whole else "frame", whole):
@@ -88,10 +101,41 @@ def _streamed(v: View, boxes: Boxes, aggs: Sequence[AggSpec], value: str, method
 
         return run
 
-    schema = ", ".join(f"{n} {t}" for n, t in zip(out, kept, strict=True))
+    if v.scattered is not None:
+        return _merged(v.df.select(*columns).mapInArrow(made(None), schema), keys, aggs)
     return _two_kinds(v.df.select(*columns), made, keys, schema, aggs)
 
 
+def _regions(slab: Slab, boxes: Boxes, cells: int) -> list[int] | None:
+    """Sides of regions with enough cells at the mean density, or None if such regions, with what their boxes hold beyond them, were too wide."""
+    share = min(1.0, cells / max(1, slab.cells))
+    side = list(slab.extent)
+    while np.prod([float(n) for n in side]) * share > REGION or np.prod([float(n + g - 1) for n, g in zip(side, boxes.size, strict=True)]) > WIDEST:
+        k = max(range(len(side)), key=lambda i: side[i] / boxes.size[i])
+        if side[k] < 2 * boxes.size[k]:
+            break
+        side[k] = -(-side[k] // 2)
+    wide = np.prod([float(n + g - 1) for n, g in zip(side, boxes.size, strict=True)])
+    thin = side != list(slab.extent) and np.prod([float(n) for n in side]) * share < FEWEST
+    return None if thin or wide > WIDEST else side
+
+
+def _by_region(v: View, boxes: Boxes, value: str, kernel: str, side: Sequence[int], kinds: Sequence[str], out: Sequence[str], kept: Sequence[str], schema: str) -> DataFrame:
+    """Each cell goes to the regions in which boxes that hold it are anchored, so that these are whole there."""
+    dims, homes, corner = v.dims, [f"t{k}" for k in range(v.rank)], v.slab.lo
+    sent = v.df.where(F.col(value).isNotNull() & v.slab.predicate(dims)).select(*dims, value)
+    for h, d, l, g, n in zip(homes, dims, corner, boxes.size, side, strict=True):
+        far = F.col(d) - l
+        sent = sent.withColumn(h, F.explode(F.sequence(div(F.greatest(F.lit(0).cast("long"), far - (g - 1)), n), div(far, n))))
+
+    def run(t: pa.Table) -> pa.Table:
+        lo = [t[h][0].as_py() * n + l for h, n, l in zip(homes, side, corner, strict=True)]
+        rows = boxes.of_region([numbers(t[d]) for d in dims], numbers(t[value]), kinds, kernel, lo, side)
+        return pa.Table.from_batches([batch(rows if rows is not None else [np.empty(0)] * len(out), out, kept)])
+
+    return sent.groupBy(*homes).applyInArrow(run, schema)
+
+
 def sliding_agg(view: View, size: Sizes, aggs: Sequence[AggSpec], value: str = "c", *, stride: Sizes = 1, method: str = "auto", edge: str = "valid", chunk: Sizes = 64, where: Column | None = None, slab: Slab | None = None) -> DataFrame:
     """One row for each box with a present cell: its anchor a0.. and the aggregates.
 
