@@ -31,6 +31,11 @@ LEAST = 24
 CAP = 16
 
 
+def _stored(df: DataFrame) -> DataFrame:
+    """The table written once. What its steps shuffle is over four times the input in all, so none of it outlasts its step."""
+    return materialise(df, free=True)
+
+
 def _places(edits: int) -> list[tuple[int, int, int]]:
     """(length difference, segment, shift) of the substrings that a line must probe."""
     out = []
@@ -211,7 +216,7 @@ def _pivoted(rows: DataFrame, edits: int) -> DataFrame:
     scores = votes.join(counts, "start").groupBy("grp", "own").agg(F.sum("n").alias("n"))
     top = scores.groupBy("grp").agg(F.max(F.struct("n", "own")).alias("top")).select("grp", F.col("top.own").alias("own"))
     pivots = light.join(top, ["grp", "own"]).groupBy("grp").agg(F.min("form").alias("pivot"))
-    return materialise(rows.drop("at").join(pivots, "grp"))
+    return _stored(rows.drop("at").join(pivots, "grp"))
 
 
 def _groups(hot: DataFrame) -> DataFrame:
@@ -221,10 +226,10 @@ def _groups(hot: DataFrame) -> DataFrame:
     more sociable heads hand their lines on to these, two times.
     """
     # a line has no more rows here than keys, so that a window over them is small
-    members = materialise(hot.select("h1", "key", F.sum("n").over(Window.partitionBy("h1")).alias("company")))
-    pivots = materialise(members.groupBy("key").agg(F.max(F.struct("company", "h1")).alias("top")))
+    members = _stored(hot.select("h1", "key", F.sum("n").over(Window.partitionBy("h1")).alias("company")))
+    pivots = _stored(members.groupBy("key").agg(F.max(F.struct("company", "h1")).alias("top")))
     heads = pivots.select(F.col("top.h1").alias("h1")).distinct()
-    above = materialise(members.join(heads, "h1", "left_semi").join(pivots, "key").groupBy("h1").agg(F.max("top").alias("up")))
+    above = _stored(members.join(heads, "h1", "left_semi").join(pivots, "key").groupBy("h1").agg(F.max("top").alias("up")))
     hop = lambda x, i: above.select(F.col("h1").alias(f"h{i}"), F.col("up.h1").alias(x))
     ends = pivots.select("key", F.col("top.h1").alias("h2")).join(hop("h3", 2), "h2").join(hop("grp", 3), "h3").select("key", "grp")
     return members.join(ends, "key").select("h1", "grp").distinct()
@@ -253,16 +258,16 @@ def _crowded(met: DataFrame, texts: DataFrame, cap: int, edits: int) -> tuple[Da
     light = F.col("cost") < edits
     seen, pairs = [], []
     while True:
-        made = materialise(_repairs(rows, edits).withColumns({"f1": F.xxhash64("form"), "f2": F.xxhash64(F.lit(1), "form")}))
+        made = _stored(_repairs(rows, edits).withColumns({"f1": F.xxhash64("form"), "f2": F.xxhash64(F.lit(1), "form")}))
         seen.append(made)
         more = (F.col("form") != F.col("pivot")) & (F.col("own") != "\n") & (F.col("cost") + F.col("blanks") < 2 * edits)
         left = made.where(more).select("h1", "who", F.xxhash64("grp", "at", "own").alias("grp"), "form", "cost", "blanks", "at")
         sizes = left.groupBy("grp").agg(F.count_if(light).alias("n"), F.min("h1").alias("u"), F.max("h1").alias("v")).where("u <> v and n > 0").select("grp", "n")
-        alike = materialise(left.join(sizes, "grp"))
+        alike = _stored(left.join(sizes, "grp"))
         few = alike.where(F.col("n") <= cap)
         lists = few.where(light).groupBy("grp").agg(F.collect_list(F.struct("h1", "cost")).alias("p"))
         fit = F.filter("p", lambda y: (y["h1"] != F.col("h1")) & (y["cost"] + F.col("cost") < 2 * edits))
-        pairs.append(materialise(few.join(lists, "grp").select(F.col("h1").alias("u"), F.explode(fit).alias("y")).select(F.least("u", "y.h1").alias("u"), F.greatest("u", "y.h1").alias("v")).distinct()))
+        pairs.append(_stored(few.join(lists, "grp").select(F.col("h1").alias("u"), F.explode(fit).alias("y")).select(F.least("u", "y.h1").alias("u"), F.greatest("u", "y.h1").alias("v")).distinct()))
         discard(rows)
         many = alike.where(F.col("n") > cap).drop("n")
         if many.isEmpty():
@@ -281,18 +286,19 @@ def _crowded(met: DataFrame, texts: DataFrame, cap: int, edits: int) -> tuple[Da
 def near_lines(docs: DataFrame, known: DataFrame, edits: int = EDITS, cap: int = CAP) -> DataFrame:
     """h1, h2 of the distinct lines with an earlier line within the edits."""
     keyed = known.select("h1", F.explode("keys").alias("key"))
-    shared = materialise(keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("h1").alias("u"), F.max("h1").alias("v")).where("u <> v"))
-    met = materialise(keyed.join(shared.where("n > 2").select("key", "n"), "key").distinct())
+    shared = _stored(keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("h1").alias("u"), F.max("h1").alias("v")).where("u <> v"))
+    met = _stored(keyed.join(shared.where("n > 2").select("key", "n"), "key").distinct())
     some = _listed(met.where(F.col("n") <= cap))
     few = shared.where("n = 2").select("u", "v").unionByName(some).select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
-    crowd = met.where(F.col("n") > cap).select("h1").distinct()
+    crowded = met.where(F.col("n") > cap)
+    crowd = crowded.select("h1").distinct()
     wanted = few.select(F.col("u").alias("h1")).union(few.select("v")).union(crowd).distinct()
-    spots = materialise(known.join(wanted, "h1", "left_semi").select("h1", "h2", "doc", "at"))
+    spots = _stored(known.join(wanted, "h1", "left_semi").select("h1", "h2", "doc", "at"))
     where = docs.select(place_of().alias("doc"), "text")
     # a merge join at every size: what it moves is in proportion to the input
     found = where.join(spots.hint("merge"), "doc").select("h1", "h2", "doc", "at", F.get(F.split("text", "\n"), F.col("at").cast("int")).alias("line"))
-    texts = materialise(found.where((F.xxhash64("line") == F.col("h1")) & (F.xxhash64(F.lit(1), "line") == F.col("h2"))))
-    if crowd.isEmpty():
+    texts = _stored(found.where((F.xxhash64("line") == F.col("h1")) & (F.xxhash64(F.lit(1), "line") == F.col("h2"))))
+    if crowded.isEmpty():
         return _verified(few, texts, edits).distinct()
     near, more = _crowded(met, texts, cap, edits)
     return _verified(few.union(more).distinct(), texts, edits).union(near).distinct()
@@ -300,8 +306,8 @@ def near_lines(docs: DataFrame, known: DataFrame, edits: int = EDITS, cap: int =
 
 def removals(docs: DataFrame, edits: int = EDITS, least: int = LEAST, cap: int = CAP) -> DataFrame:
     """doc, body, the numbers of the lines that go, and how many of them are exact and near repeats."""
-    known = materialise(distinct_lines(docs, edits, least))
-    near = materialise(near_lines(docs, known, edits, cap)).withColumn("near", F.lit(True))
+    known = _stored(distinct_lines(docs, edits, least))
+    near = _stored(near_lines(docs, known, edits, cap)).withColumn("near", F.lit(True))
     marked = known.select("h1", "h2", "n", F.col("doc").alias("first"), F.col("at").alias("first_at")).join(near, ["h1", "h2"], "left").where("n > 1 or near")
     rows = lines(docs).select("doc", "body", "at", "h1", "h2").join(marked, ["h1", "h2"])
     repeated = (F.col("doc") != F.col("first")) | (F.col("at") != F.col("first_at"))

@@ -5,10 +5,14 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager, nullcontext
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: Under this setting Spark deletes the shuffle files of a query when it ends, else when the driver happens to collect its garbage.
+FREES = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
 _written: dict[str, SparkSession] = {}
 _once: dict[tuple, str] = {}
 
@@ -35,11 +39,29 @@ def fresh_path(spark: SparkSession, name: str = "tessella") -> str:
     return path
 
 
-def materialise(df: DataFrame) -> DataFrame:
-    """Write df as Parquet in the shared folder and read it back: cuts lineage, survives lost executors."""
+@contextmanager
+def _freeing(spark: SparkSession) -> Iterator[None]:
+    """Queries that run inside leave no shuffle files."""
+    before = spark.conf.get(FREES, None)
+    spark.conf.set(FREES, "true")
+    try:
+        yield
+    finally:
+        if before is None:
+            spark.conf.unset(FREES)
+        else:
+            spark.conf.set(FREES, before)
+
+
+def materialise(df: DataFrame, free: bool = False) -> DataFrame:
+    """Write df as Parquet in the shared folder and read it back: cuts lineage, survives lost executors.
+
+    With `free`, the shuffle files of the write go with it, as nothing reads them again.
+    """
     spark = df.sparkSession
     path = fresh_path(spark)
-    df.write.parquet(path)
+    with _freeing(spark) if free else nullcontext():
+        df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._tessella_path = path
     return out
