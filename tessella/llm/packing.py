@@ -12,6 +12,8 @@ they occur.
 
 from __future__ import annotations
 
+import re
+import struct
 import zlib
 from collections.abc import Iterator
 
@@ -28,7 +30,9 @@ from .common import byte_texts, slices, worker_cache
 WINDOW = 2048
 OPEN_BINS = 512
 END = 0
-CACHE = 500_000
+#: Bytes of runs and their ids that a worker remembers before they are forgotten, with the bytes that an entry takes besides.
+CACHE = 64 << 20
+ENTRY = 160
 #: What the vocabulary's pre-tokenizer keeps, a fixed value.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 
@@ -36,8 +40,10 @@ PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 class WordTokenizer:
     """Token ids of texts; runs between ASCII white space are encoded once and remembered.
 
-    Runs of plain Latin characters go straight to the library's merge model; any
-    other run goes through the whole library, since its normaliser may change it.
+    Runs of plain Latin characters go straight to the library's merge model, word by word;
+    any other run goes through the whole library, since its normaliser may change it. In a
+    text of plain Latin characters case goes first and a mark that ends a run is a run of
+    its own, so that few runs have to be remembered.
     """
 
     def __init__(self, path: str) -> None:
@@ -47,35 +53,53 @@ class WordTokenizer:
         self.model = self.library.model
         self.find = regex.compile(PATTERN).findall
         self.plain = regex.compile(r"[!-~À-ÖØ-öø-ÿ]+").fullmatch
+        self.other = re.compile(r"[^\t-\r -~À-ÖØ-öø-ÿ]").search
+        self.ends = re.compile(rb"(?<=[a-z])([!,.:;?])(?![^\t-\r ])").sub
         self.chars = [c for c, _ in sorted(byte_alphabet().items(), key=lambda x: x[1])]
-        self.words: dict[str, bytes] = {}
-        self.runs: dict[bytes, bytes] = {}
+        #: The ids of runs, and of the words in them, which are runs too; their bytes.
+        self.known: dict[bytes, bytes] = {}
+        self.held = 0
+
+    def _keep(self, run: bytes, ids: bytes) -> bytes:
+        self.known[run] = ids
+        self.held += len(run) + len(ids) + ENTRY
+        return ids
+
+    def _model(self, word: str) -> bytes:
+        ids = [t.id for t in self.model.tokenize(word)]
+        return struct.pack(f"<{len(ids)}I", *ids)
 
     def _word(self, word: str) -> bytes:
-        out = self.words.get(word)
-        if out is None:
-            mapped = word if word.isascii() else "".join(map(self.chars.__getitem__, word.encode()))
-            out = self.words[word] = np.array([t.id for t in self.model.tokenize(mapped)], "<u4").tobytes()
-        return out
+        key = word.encode()
+        out = self.known.get(key)
+        return self._keep(key, self._model(word if word.isascii() else "".join(map(self.chars.__getitem__, key)))) if out is None else out
 
     def _run(self, run: bytes) -> bytes:
         text = run.decode()
         if "<|" not in text and self.plain(text):
             low = text.lower()
             if low.isascii() and low.isalpha():
-                return self._word(low)
+                return self._model(low) if low == text else self._word(low)
             return b"".join(map(self._word, self.find(low)))
         return np.array(self.library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
+    def _runs(self, text: bytes) -> list[bytes]:
+        if b"<|" not in text:
+            low = text.decode()
+            if not self.other(low):
+                text = self.ends(rb" \1", low.lower().encode())
+        return text.split()
+
     def encode(self, text: bytes) -> bytes:
         """The ids as little-endian unsigned 32-bit numbers."""
-        runs = text.split()
-        known = self.runs
+        runs = self._runs(text)
+        known = self.known
         for r in set(runs).difference(known):
-            known[r] = self._run(r)
+            if r not in known:  # as a word of another run
+                self._keep(r, self._run(r))
         out = b"".join(map(known.__getitem__, runs))
-        if len(known) > CACHE:
-            self.runs, self.words = {}, {}
+        if self.held > CACHE:
+            self.known, self.held = {}, 0
         return out
 
 
